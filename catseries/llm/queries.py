@@ -5,10 +5,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from catseries.llm import chat_format, exact_dedup
+from catseries.llm import chat_format, exact_dedup, mixing
 from catseries.session import table
 
 
+def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
+
+
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = exact_dedup.refine(table(spark, sf_dir, "documents"), with_digest=True)
     return found.select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
@@ -30,9 +34,28 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES = {"op8_exact_dedup": op8_exact_dedup, "op9_chat_format": op9_chat_format}
+QUERIES = {"op5_source_mixing": op5_source_mixing, "op8_exact_dedup": op8_exact_dedup, "op9_chat_format": op9_chat_format}
 
 ORACLES = {
+    "op5_source_mixing": r"""
+        WITH d AS (
+            SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS size, length(coalesce(text, '')) AS chars,
+                (CAST('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '') || ':1'), 1, 12) AS BIGINT) + 0.5) / 281474976710656.0 AS u FROM documents),
+        k AS (SELECT doc_id, source, size, -ln(u) / CASE WHEN chars BETWEEN 3 * size AND 12 * size THEN 1.0 ELSE 0.5 END AS key FROM d),
+        s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM k GROUP BY source),
+        w AS (SELECT *, (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1 AS w, 3 * source_size AS cap FROM s),
+        l AS (SELECT a.source, (SELECT CAST(sum(source_size) AS DOUBLE) FROM s) AS whole,
+                sum(CASE WHEN b.cap / b.w < a.cap / a.w THEN b.cap ELSE 0 END) AS before, sum(CASE WHEN b.cap / b.w < a.cap / a.w THEN 0 ELSE b.w END) AS ahead,
+                any_value(a.cap / a.w) AS r FROM w a CROSS JOIN w b GROUP BY a.source),
+        v AS (SELECT min_by((whole - before) / ahead, r) AS level FROM l WHERE (whole - before) / ahead <= r),
+        t AS (SELECT source, source_size, least(w * level, CAST(cap AS DOUBLE)) AS target FROM w, v),
+        e AS (SELECT *, CASE WHEN source_size > 0 THEN CAST(floor(target / source_size) AS BIGINT) ELSE 0 END AS epochs FROM t),
+        o AS (SELECT k.*, source_size, target, epochs, target - epochs * source_size AS rest,
+                sum(size) OVER (PARTITION BY k.source ORDER BY key, doc_id, size ROWS UNBOUNDED PRECEDING) - size AS before
+            FROM k JOIN e ON k.source IS NOT DISTINCT FROM e.source)
+        SELECT doc_id, CAST(size AS BIGINT) AS size, source_size, target,
+            CAST(size * (epochs + CASE WHEN before + size / 2 <= rest AND (size > 0 OR rest > 0) THEN 1 ELSE 0 END) AS BIGINT) AS taken
+        FROM o""",
     "op8_exact_dedup": r"""
         WITH d AS (SELECT doc_id, regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]+', ' ', 'g') AS norm FROM documents),
              g AS (SELECT norm, min(doc_id) AS keep_id, count(*) AS group_size FROM d GROUP BY norm)
