@@ -5,10 +5,29 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from catseries.llm import chat_format, exact_dedup, mixing
+from catseries.llm import chat_format, exact_dedup, license_scan, mixing
 from catseries.session import table
 
 
+def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    both = license_scan.scan(table(spark, sf_dir, "documents"))
+    labels = lambda found: F.array_sort(F.array_distinct(F.transform(found, lambda d: d["label"])))
+    every = F.array_sort(F.array_union(labels("base"), labels("found")))
+    score = F.array_max(F.transform(F.concat("base", "found"), lambda d: d["confidence"]))
+    starts = F.transform("base", lambda d: d["first"])
+    return both.select(
+        "doc_id",
+        "n_words",
+        F.size("base").cast("long").alias("n_base"),
+        F.array_min(starts).cast("long").alias("first_word"),
+        F.array_max(starts).cast("long").alias("last_word"),
+        F.array_join(labels("base"), ",").alias("base_labels"),
+        F.array_join(every, ",").alias("labels"),
+        F.coalesce(score, F.lit(0.0)).alias("score"),
+        F.size("found").cast("long").alias("n_found"),
+    )
+
+
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
@@ -34,7 +53,7 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES = {"op5_source_mixing": op5_source_mixing, "op8_exact_dedup": op8_exact_dedup, "op9_chat_format": op9_chat_format}
+QUERIES = {"op1_license_scan": op1_license_scan, "op5_source_mixing": op5_source_mixing, "op8_exact_dedup": op8_exact_dedup, "op9_chat_format": op9_chat_format}
 
 ORACLES = {
     "op5_source_mixing": r"""
