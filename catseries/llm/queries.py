@@ -5,7 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from catseries.llm import chat_format, exact_dedup, license_scan, mixing
+from catseries import _tokenizer_assets
+
+from catseries.llm import bpe, chat_format, exact_dedup, lang_id, license_scan, mixing
 from catseries.session import table
 
 
@@ -28,6 +30,24 @@ def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    held_out = lang_id.fold(F.col("doc_id"), 4) == 2
+    model = lang_id.fit(docs.where(~held_out))
+    return lang_id.predict(docs, model).select("doc_id", held_out.alias("held_out"), "lang_pred", "score")
+
+
+def op4_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
+    back = bpe.decode(bpe.encode(table(spark, sf_dir, "documents"), path, _tokenizer_assets.PATTERN), path)
+    return back.select(
+        "doc_id",
+        F.size("ids").cast("long").alias("n_tokens"),
+        F.sha2(F.array_join(F.col("ids").cast("array<string>"), ",").cast("binary"), 256).alias("ids_sha256"),
+        F.sha2("decoded", 256).alias("decoded_sha256"),
+    )
+
+
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
@@ -53,7 +73,11 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES = {"op1_license_scan": op1_license_scan, "op5_source_mixing": op5_source_mixing, "op8_exact_dedup": op8_exact_dedup, "op9_chat_format": op9_chat_format}
+QUERIES = {
+    "op1_license_scan": op1_license_scan,
+    "op3_language_id": op3_language_id,
+    "op4_byte_bpe": op4_byte_bpe,
+    "op5_source_mixing": op5_source_mixing, "op8_exact_dedup": op8_exact_dedup, "op9_chat_format": op9_chat_format}
 
 ORACLES = {
     "op5_source_mixing": r"""
