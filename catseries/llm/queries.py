@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from catseries import _tokenizer_assets
 
-from catseries.llm import bpe, chat_format, exact_dedup, lang_id, license_scan, mixing
+from catseries.llm import bpe, chat_format, exact_dedup, lang_id, license_scan, mixing, near_dedup
 from catseries.session import table
 
 
@@ -30,6 +30,11 @@ def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op2_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = near_dedup.near_duplicates(table(spark, sf_dir, "documents"), near_dedup.Settings(shingle=3, percent=85))
+    return found.select("doc_id", "n_shingles", "component_id", "kept")
+
+
 def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     held_out = lang_id.fold(F.col("doc_id"), 4) == 2
@@ -75,6 +80,7 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_license_scan": op1_license_scan,
+    "op2_minhash_near_dedup": op2_minhash_near_dedup,
     "op3_language_id": op3_language_id,
     "op4_byte_bpe": op4_byte_bpe,
     "op5_source_mixing": op5_source_mixing, "op8_exact_dedup": op8_exact_dedup, "op9_chat_format": op9_chat_format}
