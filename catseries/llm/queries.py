@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from catseries import _tokenizer_assets
 
-from catseries.llm import bpe, chat_format, exact_dedup, html_extract, lang_id, license_scan, mixing, near_dedup
+from catseries.llm import ann, bpe, chat_format, exact_dedup, html_extract, lang_id, license_scan, mixing, near_dedup
 from catseries.session import table
 
 
@@ -57,6 +57,11 @@ def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op6_tree_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = table(spark, sf_dir, "embeddings")
+    return ann.search(vectors, vectors.where("vec_id % 50 = 0"))
+
+
 def op7_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_extract.extract(table(spark, sf_dir, "pages")).withColumn("n_chars", F.length("text").cast("long"))
 
@@ -83,6 +88,7 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op6_tree_ann": op6_tree_ann,
     "op7_html_extract": op7_html_extract,
     "op1_license_scan": op1_license_scan,
     "op2_minhash_near_dedup": op2_minhash_near_dedup,
