@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from catseries import _tokenizer_assets
 
-from catseries.llm import ann, bpe, chat_format, exact_dedup, html_extract, lang_id, license_scan, mixing, near_dedup
+from catseries.llm import ann, bpe, chat_format, exact_dedup, html_extract, lang_id, license_scan, lm_score, mixing, near_dedup
 from catseries.session import table
 
 
@@ -87,7 +87,16 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op10_maxent_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    held_out = lang_id.fold(F.col("doc_id"), 10) == 0
+    model, counts = lm_score.train(docs.where(~held_out))
+    scored = lm_score.score(docs, model, counts)
+    return scored.select("doc_id", held_out.alias("held_out"), "n_tokens", "n_known", F.lit(model.total).cast("long").alias("train_tokens"), "base_score", "score")
+
+
 QUERIES = {
+    "op10_maxent_lm": op10_maxent_lm,
     "op6_tree_ann": op6_tree_ann,
     "op7_html_extract": op7_html_extract,
     "op1_license_scan": op1_license_scan,
