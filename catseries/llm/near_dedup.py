@@ -34,7 +34,8 @@ class Settings:
     rows: int = 4
     batch: int = 32
     miss: float = 1e-7
-    block: int = 256  # documents of a crowded bucket that one task compares with as many others
+    block: int = 2048  # documents that one task compares with as many others
+    block_bytes: int = 1 << 25  # and bytes of their sets
     seed: int = 11
 
     @property
@@ -206,9 +207,9 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def _links_of_blocks(rows: DataFrame, s: Settings) -> DataFrame:
-    """Links between the documents of a bucket that no link joins yet, from rows (bucket, pair, side, node, label, sig, items).
+    """Links between documents of a unit that no link joins yet, from rows (unit, pair, side, node, label, sig, items).
 
-    A task gets two blocks of one bucket. It links with a forest: pairs go from most
+    A task gets two blocks of one unit. It links with a forest: pairs go from most
     to least equal hashes, a pair already joined is skipped, every other one that
     the Bayesian test keeps is held against the full sets.
     """
@@ -239,17 +240,39 @@ def _links_of_blocks(rows: DataFrame, s: Settings) -> DataFrame:
                 found.append((nodes[i], nodes[j]))
         return pa.table({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
 
-    return rows.groupBy("bucket", "pair").applyInArrow(run, "a long, b long")
+    return rows.groupBy("unit", "pair").applyInArrow(run, "a long, b long")
 
 
-def _blocks(crowded: DataFrame, s: Settings) -> DataFrame:
-    """(bucket, node, label) -> (bucket, pair, side, node, label): every two blocks of a bucket meet in one pair."""
-    spread = F.pmod(F.xxhash64("node"), F.lit(1 << 30))
-    counted = crowded.groupBy("bucket").agg(F.ceil(F.count("*") / s.block).cast("int").alias("parts"))
-    own = crowded.join(counted, "bucket").withColumn("part", (spread % F.col("parts")).cast("int"))
-    meets = F.explode(F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda other: F.struct(F.least("part", other).alias("low"), F.greatest("part", other).alias("high"))))
-    own = own.withColumn("meets", meets)
-    return own.select("bucket", (F.col("meets.low").cast("long") * (1 << 31) + F.col("meets.high")).alias("pair"), F.when(F.col("part") == F.col("meets.low"), 0).otherwise(1).alias("side"), "node", "label")
+def _units(crowded: DataFrame) -> DataFrame:
+    """(bucket, node, label) -> (unit, node, label): buckets that share most of their nodes become one unit.
+
+    The bands of a group repeat its buckets. All buckets that hang together are compared
+    as one unit if that takes no more comparisons than bucket by bucket; a unit's pairs
+    include those of its buckets. Otherwise each bucket is a unit.
+    """
+    counted = stage(crowded.groupBy("bucket").agg(F.min("node").alias("first"), F.count("*").alias("rows")), "bucket-sizes")
+    hung = components(crowded.join(counted, "bucket").select(F.col("first").alias("a"), F.col("node").alias("b")))
+    together = hung.groupBy("label").agg(F.count("*").alias("nodes"))
+    apart = counted.join(hung, F.col("first") == F.col("node")).groupBy("label").agg(F.sum(F.col("rows") * F.col("rows")).alias("squares"))
+    whole = together.join(apart, "label").where("nodes * nodes <= squares").select(F.col("label").alias("unit"))
+    merged = stage(hung.join(whole, F.col("label") == F.col("unit")).select(F.col("node").alias("unit_node"), "unit"), "units")
+    rows = crowded.join(sized(merged), F.col("node") == F.col("unit_node"), "left")
+    return rows.select(F.coalesce("unit", "bucket").alias("unit"), "node", "label").distinct()
+
+
+def _blocks(rows: DataFrame, s: Settings) -> DataFrame:
+    """(unit, node, label, items, ...) -> also pair and side: every two blocks of a unit meet in one pair.
+
+    A block holds about s.block documents and s.block_bytes of sets at most.
+    """
+    size = F.greatest(F.count("*") / s.block, F.sum(F.octet_length("items")) / s.block_bytes)
+    counted = rows.groupBy("unit").agg(F.ceil(size).cast("int").alias("parts"))
+    part = F.pmod(F.xxhash64("node", F.lit("part")), F.col("parts")).cast("int")
+    own = rows.join(sized(stage(counted, "unit-parts")), "unit").withColumn("part", part)
+    other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other")
+    own = own.select("*", other)
+    low, high = F.least("part", "other"), F.greatest("part", "other")
+    return own.select("unit", (low.cast("long") * (1 << 31) + high).alias("pair"), (F.col("part") > low).cast("int").alias("side"), "node", "label", "sig", "items")
 
 
 def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
@@ -276,7 +299,7 @@ def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
     in_band = single.select("node", F.explode("bands").alias("bucket"))
     buckets = in_band.groupBy("bucket").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
     buckets = stage(buckets, "buckets")
-    members = stage(in_band.join(buckets, "bucket").select("bucket", "node", "low", "high").distinct(), "members")
+    members = stage(in_band.join(buckets, "bucket").select("bucket", "node", "low", "high"), "members")
     pairs = members.select("node", F.explode(F.array("low", "high")).alias("other")).where("node != other")
     pairs = stage(pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct(), "pairs")
     sigs = stage(single.select("node", "sig").join(sized(stage(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "pair-nodes")), "node", "left_semi").dropDuplicates(["node"]), "sigs")
@@ -297,9 +320,9 @@ def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
     apart = labelled.groupBy("bucket").agg(F.min("label").alias("l"), F.max("label").alias("h")).where("l < h").select("bucket")
     crowded = stage(labelled.join(apart, "bucket").select("bucket", "node", "label"), "crowded")
     if crowded.limit(1).count():
-        blocks = _blocks(crowded, s)
-        own_sets = sets_of(crowded.select("node").distinct())
-        more = _links_of_blocks(blocks.join(sigs, "node").join(own_sets, "node"), s)
+        units = stage(_units(crowded), "unit-rows")
+        own_sets = sets_of(units.select("node").distinct())
+        more = _links_of_blocks(_blocks(units.join(sigs, "node").join(own_sets, "node"), s), s)
         links = stage(links.union(more), "links-2")
         labels = components(links)
 
