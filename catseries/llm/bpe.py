@@ -36,13 +36,13 @@ class Merger:
         found = self.merged.get((left, right))
         if found is None:
             found = self.ranks.get(self.token[left] + self.token[right], -1)
-            if len(self.merged) > 2_000_000:
+            if len(self.merged) > 200_000:
                 self.merged.clear()
             self.merged[left, right] = found
         return found
 
-    def encode_words(self, words: list[bytes]) -> list[tuple[int, ...]]:
-        """The ids of each word, as merging the lowest rank (leftmost first) of each word again and again gives them.
+    def encode_words(self, words: list[bytes]) -> list[bytes]:
+        """The ids of each word (bytes of int32), as merging the lowest rank (leftmost first) of each word again and again gives them.
 
         ``places`` is an inverted index from what a pair merges to, to the positions of
         all its pairs in all words. Ranks are taken up in ascending order; a merge
@@ -129,9 +129,9 @@ class Merger:
                     stopped_until = int(ends[np.searchsorted(ends, i, "right")])
         flat = np.array(tokens, np.int64)
         alive = flat >= 0
-        kept = flat[alive].tolist()
-        stops = np.concatenate([[0], np.cumsum(alive)[ends - 1]]).tolist()
-        return [tuple(kept[a:b]) for a, b in zip(stops, stops[1:], strict=False)]
+        kept = flat[alive].astype(np.int32).tobytes()
+        stops = (4 * np.concatenate([[0], np.cumsum(alive)[ends - 1]])).tolist()
+        return [kept[a:b] for a, b in zip(stops, stops[1:], strict=False)]
 
     def _byte_pairs(self) -> np.ndarray:
         if not hasattr(self, "_pairs"):
@@ -142,19 +142,43 @@ class Merger:
         return self._pairs
 
 
-def encode_texts(texts: Iterable[str], merger: Merger, split: regex.Pattern, known: dict[str, tuple[int, ...]]) -> Iterator[list[int]]:
-    """The ids of each text, as lists. ``known`` remembers words from one call to the next."""
+class Memory:
+    """Words and their ids (as bytes of int32), in two generations: what the younger one lacks is taken over from the older."""
+
+    def __init__(self, most: int = MOST_WORDS) -> None:
+        self.young: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
+        self.most = most
+
+    def lookup(self, words: set[str], merger: Merger) -> dict[str, bytes]:
+        """A mapping that holds all of ``words``."""
+        if len(self.young) + len(words) > self.most:
+            self.old, self.young = self.young, {}
+        young, old = self.young, self.old
+        new = []
+        for word in words.difference(young):
+            ids = old.get(word)
+            if ids is None:
+                new.append(word)
+            else:
+                young[word] = ids
+        raw = [w.encode("utf-8", "surrogatepass") for w in new]
+        whole = [merger.ranks.get(r) for r in raw]
+        parts = [r for r, w in zip(raw, whole, strict=True) if w is None]
+        merged = iter(merger.encode_words(parts)) if parts else iter(())
+        for word, single in zip(new, whole, strict=True):
+            young[word] = next(merged) if single is None else single.to_bytes(4, "little")
+        return young
+
+
+def encode_texts(texts: Iterable[str], merger: Merger, split: regex.Pattern, memory: Memory) -> Iterator[np.ndarray]:
+    """The ids of each text. ``memory`` remembers words from one call to the next."""
     find, group, size = split.findall, [], 0
 
-    def flush() -> Iterator[list[int]]:
-        if len(known) > MOST_WORDS:
-            known.clear()
-        new = list(set(chain.from_iterable(group)).difference(known))
-        if new:
-            known.update(zip(new, merger.encode_words([w.encode("utf-8", "surrogatepass") for w in new]), strict=True))
-        get = known.__getitem__
+    def flush() -> Iterator[np.ndarray]:
+        get = memory.lookup(set(chain.from_iterable(group)), merger).__getitem__
         for pieces in group:
-            yield list(chain.from_iterable(map(get, pieces)))
+            yield np.frombuffer(b"".join(map(get, pieces)), np.int32)
 
     for text in texts:
         group.append(find(text))
@@ -165,16 +189,19 @@ def encode_texts(texts: Iterable[str], merger: Merger, split: regex.Pattern, kno
     yield from flush()
 
 
-def _batch(first: pa.Array, lists: list[list[int]]) -> pa.RecordBatch:
-    sizes = np.fromiter(map(len, lists), np.int64, len(lists))
-    values = np.fromiter(chain.from_iterable(lists), np.int32, int(sizes.sum()))
-    offsets = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)
-    return pa.RecordBatch.from_arrays([first, pa.ListArray.from_arrays(pa.array(offsets), pa.array(values))], names=["doc_id", "ids"])
+def _batch(first: pa.Array, lists: list[np.ndarray]) -> pa.RecordBatch:
+    offsets = np.concatenate([[0], np.cumsum([len(x) for x in lists])]).astype(np.int32)
+    return pa.RecordBatch.from_arrays([first, pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(lists)))], names=["doc_id", "ids"])
 
 
-def encode(docs: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
+_SHARED: dict[str, tuple[Merger, Memory]] = {}  # of a Python worker, which serves many tasks
+
+
+def encode(docs: DataFrame, ranks_path: str, pattern: str, with_decoded: bool = False) -> DataFrame:
     """doc_id and ids (array of int) of every whole text of ``docs`` (doc_id, text), without special tokens.
 
+    ``with_decoded`` adds what ``decode`` makes of the ids, in the same Python task.
+
     Each match of ``pattern`` is a word. A task takes the distinct words of many texts
     and merges them together; nothing is shuffled. Null or empty text: no ids. Repeated
     rows and null ids stay as they are; no rows give no rows; other columns are not read.
@@ -183,20 +210,31 @@ def encode(docs: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
     ranks = docs.sparkSession.sparkContext.broadcast(load_ranks(ranks_path))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        merger, split, known = Merger(ranks.value), regex.compile(pattern), {}
+        if ranks_path not in _SHARED:
+            _SHARED[ranks_path] = Merger(ranks.value), Memory()
+        merger, memory = _SHARED[ranks_path]
+        made = lambda first, lists: _with_decoded(_batch(first, lists), merger.token) if with_decoded else _batch(first, lists)
+        split = regex.compile(pattern)
         for batch in batches:
-            ids, texts = batch.column("doc_id"), [t or "" for t in batch.column("text").to_pylist()]
-            done, lists, size = 0, [], 0
-            for one in encode_texts(texts, merger, split, known):
+            texts, done = (x.as_py() or "" for x in batch.column("text")), 0
+            lists, size = [], 0
+            for one in encode_texts(texts, merger, split, memory):
                 lists.append(one)
                 size += len(one)
                 if size > GROUP_CHARS:
-                    yield _batch(ids.slice(done, len(lists)), lists)
+                    yield made(batch.column("doc_id").slice(done, len(lists)), lists)
                     done, lists, size = done + len(lists), [], 0
             if lists:
-                yield _batch(ids.slice(done, len(lists)), lists)
+                yield made(batch.column("doc_id").slice(done, len(lists)), lists)
+
+    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text")).mapInArrow(run, "doc_id long, ids array<int>" + ", decoded binary" * with_decoded)
+
 
-    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text")).mapInArrow(run, "doc_id long, ids array<int>")
+def _with_decoded(batch: pa.RecordBatch, token: dict[int, bytes]) -> pa.RecordBatch:
+    column, get = batch.column("ids"), token.__getitem__
+    flat, offsets = column.flatten().to_numpy(), np.concatenate([[0], np.cumsum(column.value_lengths().fill_null(0))]).tolist()
+    raw = pa.array((b"".join(map(get, flat[a:b].tolist())) for a, b in zip(offsets, offsets[1:], strict=False)), pa.binary())
+    return pa.RecordBatch.from_arrays([batch.column("doc_id"), column, raw], names=["doc_id", "ids", "decoded"])
 
 
 def decode(encoded: DataFrame, ranks_path: str) -> DataFrame:
@@ -206,10 +244,6 @@ def decode(encoded: DataFrame, ranks_path: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         token = {rank: raw for raw, rank in ranks.value.items()}
         for batch in batches:
-            column = batch.column("ids")
-            flat, offsets = column.flatten().to_pylist(), np.concatenate([[0], np.cumsum(column.value_lengths().fill_null(0))]).tolist()
-            get = token.__getitem__
-            raw = [b"".join(map(get, flat[a:b])) for a, b in zip(offsets, offsets[1:], strict=False)]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), column, pa.array(raw, pa.binary())], names=["doc_id", "ids", "decoded"])
+            yield _with_decoded(batch, token)
 
     return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, ids array<int>, decoded binary")

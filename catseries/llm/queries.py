@@ -44,7 +44,7 @@ def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
-    back = bpe.decode(bpe.encode(table(spark, sf_dir, "documents"), path, _tokenizer_assets.PATTERN), path)
+    back = bpe.encode(table(spark, sf_dir, "documents"), path, _tokenizer_assets.PATTERN, with_decoded=True)
     return back.select(
         "doc_id",
         F.size("ids").cast("long").alias("n_tokens"),
