@@ -98,8 +98,13 @@ class FeatureCodec:
         return tuple(words)
 
     def pack(self, df: DataFrame, prefix: str = "f_", keep: Sequence[str] = ("series_id", "t")) -> DataFrame:
-        """Feature columns ``f_<name>`` to words, beside the columns ``keep``."""
-        return df.select(*keep, *(self.packed(w, lambda n: F.col(prefix + n)).alias(self.words[w]) for w in range(self.n_words)))
+        """Feature columns ``f_<name>`` to words, beside the columns ``keep``.
+
+        The words come out of a generator: Spark then computes them once a row, and does
+        not write the expressions of all features into every place where a word is used.
+        """
+        words = F.struct(*(self.packed(w, lambda n: F.col(prefix + n)).alias(self.words[w]) for w in range(self.n_words)))
+        return df.select(*keep, F.inline(F.array(words)))
 
     def packed(self, word: int, column) -> Column:
         parts = [F.shiftleft(column(n).cast("long"), s.offset) if s.offset else column(n).cast("long") for n, s in self.slots.items() if s.word == word]

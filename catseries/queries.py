@@ -1,6 +1,587 @@
-"""Registry of the engine's own queries and their SQL."""
+"""Registry: one query for each method, variant, baseline and measure, and its SQL for DuckDB."""
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from collections.abc import Callable
+
+import numpy as np
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from catseries import oracles as O
+from catseries.functions import distance as dist
+from catseries.functions import sqlfuncs
+from catseries.functions.predicates import Sketch, SketchQuery
+from catseries.operators import clip, envelope, frame_match, measures, rawscan
+from catseries.operators import sketch as sketches
+from catseries.plans import planner
+from catseries.sources import series as S
+from catseries.sources.series import SETS
+from catseries.session import stage, table
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+ORACLES: dict[str, str] = {}
+
+
+def query(name: str, sql: str | None = None):
+    def register(make: Callable[[SparkSession, str], DataFrame]):
+        QUERIES[name] = make
+        if sql is not None:
+            ORACLES[name] = sql
+        return make
+
+    return register
+
+
+USAGE, SUPPLY, ORDERS, TOKENS, VECTORS = (SETS[n] for n in ("usage_grid", "supply_line", "order_book", "token_stream", "vector_tracks"))
+SEEN = frozenset(n for n in USAGE.codec.names if n.startswith("seen_"))
+THREE = frozenset(s.name for s in USAGE.codec.specs if s.states == 3)
+BUSY = {"weekend": [1], "count_24": [1, 2]}
+ONE_STATE = {"weekend": [1], "hour": [2]}
+#: The frame that single sketches point at, and the positions of the chain query.
+POINT, CHAIN = (7, 200), (100, 112, 124, 136, 148)
+
+
+def _point(frames: DataFrame, codec, at: tuple[int, int] = POINT, **rest) -> Sketch:
+    return Sketch.from_frame(frames, codec, *at, **rest)
+
+
+# --- series sets ----------------------------------------------------------------------------------
+
+for _name in SETS:
+    query(f"pack_{_name}", O.pack(_name))(lambda spark, sf_dir, s=SETS[_name]: s.frames(spark, sf_dir))
+
+
+def _usage_sql(body: str, name: str = "usage_grid", point: tuple[int, int] = POINT) -> str:
+    return f"WITH f AS MATERIALIZED ({O.FEATURES[name]()}), {O.example_row(name, *point)} {body}"
+
+
+def _found_sql(sketch: Sketch, with_example: bool) -> str:
+    where, d = O.sketch_value(USAGE.codec, sketch, "x" if with_example else None)
+    return _usage_sql(f"SELECT f.series_id, f.t, CAST({d} AS BIGINT) AS distance FROM f, x WHERE {where}")
+
+
+# --- frame distances and predicates ---------------------------------------------------------------
+
+
+@query("hamming_to_example", _usage_sql(f"SELECT f.series_id, f.t, {O.differs(USAGE.codec, None, None, 'f', 'x')} AS distance FROM f, x"))
+def hamming_to_example(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    example = _point(frames, USAGE.codec).example
+    return frames.select("series_id", "t", dist.hamming(USAGE.codec, USAGE.codec.columns(), dist.literal(example)).alias("distance"))
+
+
+@query("masked_hamming_to_example", _usage_sql(f"SELECT f.series_id, f.t, {O.differs(USAGE.codec, None, SEEN, 'f', 'x')} AS distance FROM f, x"))
+def masked_hamming_to_example(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    example = _point(frames, USAGE.codec).example
+    return frames.select("series_id", "t", dist.masked_hamming(USAGE.codec, USAGE.codec.columns(), dist.literal(example), SEEN).alias("distance"))
+
+
+@query("masked_hamming_arrow", ORACLES["masked_hamming_to_example"])
+def masked_hamming_arrow(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    (example,) = _point(frames, USAGE.codec).example
+    return frames.select("series_id", "t", sqlfuncs.arrow_hamming(USAGE.codec, SEEN)(F.col("w0"), F.lit(example)).alias("distance"))
+
+
+@query("masked_hamming_sql", ORACLES["masked_hamming_to_example"])
+def masked_hamming_sql(spark, sf_dir):
+    sqlfuncs.install(spark, USAGE.codec, "usage")
+    frames = USAGE.frames(spark, sf_dir)
+    (example,) = _point(frames, USAGE.codec).example
+    mask = sum(USAGE.codec.slot(n).bits for n in SEEN)
+    return frames.selectExpr("series_id", "t", f"usage_masked_hamming(w0, {example}L, {mask}L) AS distance")
+
+
+_MULTI = frozenset({f"x{i}" for i in range(0, 64, 3)})
+
+
+@query("masked_hamming_words", _usage_sql(f"SELECT f.series_id, f.t, {O.differs(VECTORS.codec, None, _MULTI, 'f', 'x')} AS distance FROM f, x", "vector_tracks", (1000, 1)))
+def masked_hamming_words(spark, sf_dir):
+    """Frames of several words."""
+    frames = VECTORS.frames(spark, sf_dir)
+    example = _point(frames, VECTORS.codec, (1000, 1)).example
+    return frames.select("series_id", "t", dist.masked_hamming(VECTORS.codec, VECTORS.codec.columns(), dist.literal(example), _MULTI).alias("distance"))
+
+
+#: Variants of a sketch: what of it is given.
+_SKETCHES: dict[str, tuple[Sketch, bool]] = {
+    "perfect_match": (Sketch(tol=0, subspace=THREE), True),
+    "tolerance_match": (Sketch(tol=6), True),
+    "clause_match_one": (Sketch(clause=ONE_STATE), False),
+    "clause_match_many": (Sketch(clause=BUSY), False),
+    "sketch_match_full": (Sketch(tol=12, subspace=THREE | SEEN, clause=BUSY), True),
+    "sketch_clause_only": (Sketch(clause={"count_72": [2], "seen_error_24": [1]}), False),
+    "sketch_no_tolerance": (Sketch(clause=ONE_STATE, subspace=SEEN), True),
+    "sketch_no_clause": (Sketch(tol=4, subspace=SEEN), True),
+}
+
+
+def _with_point(frames: DataFrame, sketch: Sketch, with_example: bool) -> Sketch:
+    return _point(frames, USAGE.codec, subspace=sketch.subspace, tol=sketch.tol, clause=sketch.clause) if with_example else sketch
+
+
+for _name, (_sketch, _has) in _SKETCHES.items():
+
+    @query(_name, _found_sql(_sketch, _has))
+    def _match(spark, sf_dir, sketch=_sketch, has=_has):
+        frames = USAGE.frames(spark, sf_dir)
+        return frame_match.scan(frames, USAGE.codec, _with_point(frames, sketch, has))
+
+
+# --- envelopes ------------------------------------------------------------------------------------
+
+_RUN = "series_id, seg_id, CAST(t_from AS BIGINT) AS t_from, CAST(t_to AS BIGINT) AS t_to, CAST(n AS BIGINT) AS n"
+_USED = USAGE.codec.used[0]
+
+for _flex, _engine in ((0, "lag"), (2, "native"), (4, "arrow"), (8, "native"), (8, "arrow")):
+
+    @query(f"segment_flex_{_flex}_{_engine}", f"WITH RECURSIVE {O.runs('usage_grid', _flex)} SELECT {_RUN}, CAST(bit_count(xor(m0, {_USED})) AS BIGINT) AS flex, p0, m0 FROM runs")
+    def _segment(spark, sf_dir, flex=_flex, engine=_engine):
+        return envelope.segment(USAGE.frames(spark, sf_dir), USAGE.codec, flex, engine)
+
+
+_AGREE = " + ".join(f"CASE WHEN min((w0 >> {b}) & 1) = max((w0 >> {b}) & 1) THEN {1 << b} ELSE 0 END" for b in range(sum(s.width for s in ORDERS.codec.slots.values())))
+
+
+@query("envelope_groups", f"WITH f AS ({O.order()}), w AS (SELECT series_id, t, {O.words(ORDERS.codec)[0]} FROM f) SELECT series_id, count(*) AS n, arg_min(w0, t) AS p0, CAST({_AGREE} AS BIGINT) AS m0, CAST({ORDERS.codec.used[0].bit_count()} - bit_count(CAST({_AGREE} AS BIGINT)) AS BIGINT) AS flex FROM w GROUP BY series_id")
+def envelope_groups(spark, sf_dir):
+    return envelope.of_group(ORDERS.frames(spark, sf_dir), ORDERS.codec, ["series_id"])
+
+
+def _fixed_hits(codec, mask: str, a: str, b: str) -> str:
+    """Features of which some fixed bit differs, one feature at a time."""
+    return "(" + " + ".join(f"CAST(((xor({a}, {b}) & {mask}) >> {s.offset}) & {(1 << s.width) - 1} <> 0 AS BIGINT)" for s in codec.slots.values()) + ")"
+
+
+@query("envelope_bounds", f"WITH RECURSIVE {O.runs('usage_grid', 8)}, x AS (SELECT w0 FROM w WHERE series_id = {POINT[0]} AND t = {POINT[1]}) SELECT series_id, seg_id, {_fixed_hits(USAGE.codec, 'm0', 'p0', 'x.w0')} AS bound FROM runs, x")
+def envelope_bounds(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    example = _point(frames, USAGE.codec).example
+    return envelope.segment(frames, USAGE.codec, 8).select("series_id", "seg_id", envelope.bound(USAGE.codec, example).alias("bound"))
+
+
+def _state_agrees(name: str, states, loose: bool) -> str:
+    s = USAGE.codec.slot(name)
+    width = (1 << s.width) - 1
+    m, p = f"((m0 >> {s.offset}) & {width})", f"((p0 >> {s.offset}) & {width})"
+    if loose:
+        return f"({m} <> {width} OR {p} IN ({', '.join(map(str, states))}))"
+    return "(" + " OR ".join(f"xor({p}, {x}) & {m} = 0" for x in states) + ")"
+
+
+for _mode in ("loose", "tight"):
+
+    @query(f"envelope_clause_{_mode}", f"WITH RECURSIVE {O.runs('usage_grid', 8)} SELECT series_id, seg_id FROM runs WHERE " + " AND ".join(_state_agrees(n, s, _mode == "loose") for n, s in BUSY.items()))
+    def _clause(spark, sf_dir, mode=_mode):
+        return envelope.segment(USAGE.frames(spark, sf_dir), USAGE.codec, 8).where(envelope.may_match(USAGE.codec, BUSY, mode)).select("series_id", "seg_id")
+
+
+@query("envelope_block_distance", f"WITH RECURSIVE {O.runs('order_book', 4)} SELECT a.series_id, a.seg_id, b.seg_id AS next_id, {_fixed_hits(ORDERS.codec, 'a.m0 & b.m0', 'a.p0', 'b.p0')} AS distance FROM runs a JOIN runs b ON a.series_id = b.series_id AND b.seg_id = a.seg_id + 1")
+def envelope_block_distance(spark, sf_dir):
+    """Distance of each run to the next of its series."""
+    runs = stage(envelope.segment(ORDERS.frames(spark, sf_dir), ORDERS.codec, 4), "runs")
+    a, b = (runs.select(*(F.col(c).alias(f"{side}_{c}") for c in ("series_id", "seg_id", "p0", "m0"))) for side in "ab")
+    joined = a.join(b, (F.col("a_series_id") == F.col("b_series_id")) & (F.col("b_seg_id") == F.col("a_seg_id") + 1))
+    return joined.select(F.col("a_series_id").alias("series_id"), F.col("a_seg_id").alias("seg_id"), F.col("b_seg_id").alias("next_id"), envelope.block_distance(ORDERS.codec).alias("distance"))
+
+
+@query("segment_stats", f"WITH RECURSIVE {O.runs('usage_grid', 8)} SELECT CAST(bit_count(xor(m0, {_USED})) AS BIGINT) AS flex, count(*) AS segments, CAST(sum(n) AS BIGINT) AS frames, round(avg(n), 6) AS mean_run FROM runs GROUP BY 1")
+def segment_stats(spark, sf_dir):
+    runs = envelope.segment(USAGE.frames(spark, sf_dir), USAGE.codec, 8)
+    return runs.groupBy("flex").agg(F.count("*").alias("segments"), F.sum("n").alias("frames"), F.round(F.avg("n"), 6).alias("mean_run"))
+
+
+# --- single-sketch search -------------------------------------------------------------------------
+
+_SEARCH = Sketch(tol=8, clause={"count_24": [1, 2]})
+_SEARCH_SQL = _found_sql(_SEARCH, True)
+
+
+@query("match_scan", _SEARCH_SQL)
+def match_scan(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    return frame_match.scan(frames, USAGE.codec, _with_point(frames, _SEARCH, True))
+
+
+@query("match_pruned", _SEARCH_SQL)
+def match_pruned(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    runs = stage(envelope.segment(frames, USAGE.codec, 8), "runs")
+    return frame_match.pruned(runs, envelope.with_segments(frames, runs), USAGE.codec, _with_point(frames, _SEARCH, True))
+
+
+@query("match_nested", _SEARCH_SQL)
+def match_nested(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    runs = stage(envelope.segment(frames, USAGE.codec, 8), "runs")
+    return frame_match.in_nested(envelope.nested(frames, runs, USAGE.codec), USAGE.codec, _with_point(frames, _SEARCH, True))
+
+
+@query("match_dictionary", _SEARCH_SQL)
+def match_dictionary(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    return frame_match.by_dictionary(frame_match.dictionary(frames, USAGE.codec), USAGE.codec, _with_point(frames, _SEARCH, True))
+
+
+@query("match_planned", _SEARCH_SQL)
+def match_planned(spark, sf_dir):
+    """Scan or pruned search, as sampled bounds say."""
+    frames = USAGE.frames(spark, sf_dir)
+    runs = stage(envelope.segment(frames, USAGE.codec, 8), "runs")
+    sketch = _with_point(frames, _SEARCH, True)
+    if planner.choose_frame_plan(runs, USAGE.codec, sketch).name == "scan":
+        return frame_match.scan(frames, USAGE.codec, sketch)
+    return frame_match.pruned(runs, envelope.with_segments(frames, runs), USAGE.codec, sketch)
+
+
+@query("match_nearest", _found_sql(Sketch(), True) + " ORDER BY distance, f.series_id, f.t LIMIT 25")
+def match_nearest(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    return frame_match.nearest(frames, USAGE.codec, _point(frames, USAGE.codec), 25)
+
+
+_PRICE = frozenset({"status", "price", "gap", "quarter"})
+_SAME = " AND ".join(f"a.f_{n} = b.f_{n}" for n in sorted(_PRICE))
+
+
+@query("identical_pairs", f"WITH f AS ({O.order()}), w AS (SELECT {O.words(ORDERS.codec)[0]}, count(*) AS frames, {', '.join(f'any_value(f_{n}) AS f_{n}' for n in ORDERS.codec.names)} FROM f GROUP BY 1) SELECT a.w0 AS a_w0, a.frames AS a_frames, b.w0 AS b_w0, b.frames AS b_frames FROM w a JOIN w b ON a.w0 < b.w0 AND {_SAME}")
+def identical_pairs(spark, sf_dir):
+    return frame_match.identical_pairs(ORDERS.frames(spark, sf_dir), ORDERS.codec, _PRICE)
+
+
+@query("identical_groups", f"WITH f AS ({O.usage()}), k AS (SELECT CAST({' + '.join(f'f_{n} * {1 << USAGE.codec.slot(n).offset}' for n in sorted(THREE))} AS BIGINT) AS k0 FROM f) SELECT k0, count(*) AS frames, CAST(count(*) * (count(*) - 1) // 2 AS BIGINT) AS pairs FROM k GROUP BY k0")
+def identical_groups(spark, sf_dir):
+    return frame_match.identical_groups(USAGE.frames(spark, sf_dir), USAGE.codec, THREE)
+
+
+# --- sketch queries -------------------------------------------------------------------------------
+
+
+def _chain_query(frames: DataFrame, tol: int = 12, max_gap: int | None = 24) -> SketchQuery:
+    return SketchQuery(tuple(_point(frames, USAGE.codec, (7, t), tol=tol) for t in CHAIN), max_gap)
+
+
+def _chain_sql(tol: int, max_gap: int | None, tail: str, chosen: bool = False, halo: str = "") -> str:
+    """All chains by an m-way self join, the cheapest of each series (brute force)."""
+    steps = [f"m{j} AS MATERIALIZED (SELECT f.series_id, f.t, {O.differs(USAGE.codec, None, None, 'f', 'x')} AS d FROM f, f x WHERE x.series_id = 7 AND x.t = {t} AND {O.differs(USAGE.codec, None, None, 'f', 'x')} <= {tol})" for j, t in enumerate(CHAIN)]
+    joins = "m0" + "".join(f" JOIN m{j} ON m{j}.series_id = m{j - 1}.series_id AND m{j}.t > m{j - 1}.t" + (f" AND m{j}.t <= m{j - 1}.t + {max_gap}" if max_gap else "") for j in range(1, len(CHAIN)))
+    cum = " + ".join(f"m{j}.d" for j in range(len(CHAIN)))
+    picks = "[" + ", ".join(f"m{j}.t" for j in range(len(CHAIN))) + "]"
+    ends = f"ends AS (SELECT m0.series_id, {cum} AS cum, {picks} AS picks FROM {joins})"
+    best = f"best AS (SELECT series_id, CAST(min(cum) AS BIGINT) AS distance{', arg_min(picks, (cum, picks)) AS picks' if chosen else ''} FROM ends GROUP BY series_id)"
+    return f"WITH f AS MATERIALIZED ({O.usage()}), {', '.join(steps)}, {ends}, {best} {tail}"
+
+
+for _plan in ("window", "join", "incremental"):
+
+    @query(f"sketch_{_plan}", _chain_sql(12, 24, "SELECT series_id, distance FROM best"))
+    def _sketch(spark, sf_dir, plan=_plan):
+        frames = USAGE.frames(spark, sf_dir)
+        frames = frames if plan == "window" else stage(frames, "frames")
+        return sketches.distances(frames, USAGE.codec, _chain_query(frames), plan)
+
+
+@query("sketch_segments", _chain_sql(12, 24, "SELECT series_id, distance FROM best"))
+def sketch_segments(spark, sf_dir):
+    """Incremental, the first scan pruned by envelopes."""
+    frames = stage(USAGE.frames(spark, sf_dir), "frames")
+    runs = stage(envelope.segment(frames, USAGE.codec, 8), "runs")
+    return sketches.distances(envelope.with_segments(frames, runs), USAGE.codec, _chain_query(frames), "incremental", segments=runs)
+
+
+@query("sketch_chunked", _chain_sql(12, 24, "SELECT series_id, distance FROM best"))
+def sketch_chunked(spark, sf_dir):
+    """Window plan over chunks of long series."""
+    frames = USAGE.frames(spark, sf_dir)
+    ends = planner.chunked_chains(frames, USAGE.codec, _chain_query(frames), 200)
+    return ends.groupBy("series_id").agg(F.min("cum").alias("distance"))
+
+
+@query("sketch_knn", _chain_sql(12, 24, "SELECT series_id, distance, row_number() OVER (ORDER BY distance, series_id) AS rank FROM best WHERE series_id <> 7 ORDER BY distance, series_id LIMIT 10"))
+def sketch_knn(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    return sketches.nearest(frames, USAGE.codec, _chain_query(frames), 10, exclude=[7])
+
+
+@query("sketch_picks", _chain_sql(12, 24, "SELECT series_id, distance, array_to_string(picks, ',') AS picks FROM best", chosen=True))
+def sketch_picks(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    found = sketches.distances(frames, USAGE.codec, _chain_query(frames), with_picks=True)
+    return found.select("series_id", "distance", F.array_join(F.col("picks").cast("array<string>"), ",").alias("picks"))
+
+
+@query("sketch_within", _chain_sql(12, 24, "SELECT series_id, distance FROM best WHERE distance <= 45"))
+def sketch_within(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    return sketches.within(frames, USAGE.codec, _chain_query(frames), 45)
+
+
+@query("sketch_unlimited_gap", _chain_sql(8, None, "SELECT series_id, distance FROM best"))
+def sketch_unlimited_gap(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    return sketches.distances(frames, USAGE.codec, _chain_query(frames, 8, None))
+
+
+@query("sketch_keep_unmatched", _chain_sql(8, 24, "SELECT series_id, distance FROM (SELECT DISTINCT series_id FROM f) LEFT JOIN best USING (series_id)"))
+def sketch_keep_unmatched(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    return sketches.distances(frames, USAGE.codec, _chain_query(frames, 8), keep_unmatched=True)
+
+
+_TWO = [Sketch(clause={"priority": [0, 1], "status": [0]}), Sketch(clause={"price": [2]})]
+_DAY = 86_400
+
+
+@query(
+    "sketch_gap_seconds",
+    f"""WITH f AS ({O.order()}), d AS (SELECT f.*, epoch(o_orderdate) AS s FROM f JOIN (SELECT o_custkey, o_orderdate, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS t FROM orders) o ON o.o_custkey = series_id AND o.t = f.t)
+        SELECT DISTINCT a.series_id, CAST(0 AS BIGINT) AS distance FROM d a JOIN d b ON a.series_id = b.series_id AND b.s > a.s AND b.s <= a.s + {90 * _DAY} WHERE a.f_priority IN (0, 1) AND a.f_status = 0 AND b.f_price = 2""",
+)
+def sketch_gap_seconds(spark, sf_dir):
+    """Gaps in wall time: a failed urgent order, then a dear one within 90 days."""
+    at = F.row_number().over(sketches.Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")).cast("long")
+    when = table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("series_id"), at.alias("t"), F.unix_seconds(F.col("o_orderdate").cast("timestamp")).alias("seconds"))
+    frames = ORDERS.frames(spark, sf_dir).join(when, ["series_id", "t"])
+    return sketches.distances(frames, ORDERS.codec, SketchQuery(tuple(_TWO), 90 * _DAY), time="seconds")
+
+
+# --- clip queries ---------------------------------------------------------------------------------
+
+CLIP_SERIES = 7
+
+
+def _clip_sql(max_flex: int | None, tail: str, name: str = "order_book") -> str:
+    """Alignment columns by recursion; operands are frames, or runs of the recursive segmentation."""
+    codec = SETS[name].codec
+    if max_flex is None:
+        head = f"f AS ({O.FEATURES[name]()}), b AS (SELECT series_id, t AS i, {O.words(codec)[0].replace(' AS w0', ' AS p0')}, CAST({codec.used[0]} AS BIGINT) AS m0 FROM f)"
+    else:
+        head = f"{O.runs(name, max_flex)}, b AS (SELECT series_id, seg_id AS i, p0, m0 FROM runs)"
+    hits = _fixed_hits(codec, "a.m0 & q.m0", "a.p0", "q.p0")
+    return f"""WITH RECURSIVE {head}, q AS (SELECT i AS j, p0, m0 FROM b WHERE series_id = {CLIP_SERIES}),
+        a AS MATERIALIZED (SELECT a.series_id AS key, a.i AS t, list({hits} ORDER BY q.j) AS c FROM b a, q GROUP BY a.series_id, a.i),
+        {O.warp_columns('a', '(SELECT count(*) FROM q)')} {tail}"""
+
+
+_SUB = "SELECT key AS series_id, CAST(min(v[-1]) AS BIGINT) AS distance FROM col GROUP BY key"
+
+
+def _orders_clip(spark, sf_dir, max_flex: int | None):
+    frames = ORDERS.frames(spark, sf_dir)
+    return clip.packed(frames, ORDERS.codec, max_flex), clip.Clip.of_series(frames, ORDERS.codec, CLIP_SERIES, max_flex=max_flex)
+
+
+@query("clip_sub_frame", _clip_sql(None, _SUB))
+def clip_sub_frame(spark, sf_dir):
+    db, example = _orders_clip(spark, sf_dir, None)
+    return clip.sub_distance(db, ORDERS.codec, example).select("series_id", "distance")
+
+
+for _flex in (0, 4, 8):
+
+    @query(f"clip_sub_block_{_flex}", _clip_sql(_flex, _SUB))
+    def _block(spark, sf_dir, flex=_flex):
+        db, example = _orders_clip(spark, sf_dir, flex)
+        return clip.sub_distance(db, ORDERS.codec, example).select("series_id", "distance")
+
+
+@query("clip_sub_native", _clip_sql(4, _SUB))
+def clip_sub_native(spark, sf_dir):
+    db, example = _orders_clip(spark, sf_dir, 4)
+    return clip.native_distance(db, ORDERS.codec, example)
+
+
+@query("clip_sub_chunked", _clip_sql(None, _SUB))
+def clip_sub_chunked(spark, sf_dir):
+    frames = ORDERS.frames(spark, sf_dir)
+    return clip.chunked_distance(frames, ORDERS.codec, clip.Clip.of_series(frames, ORDERS.codec, CLIP_SERIES), 5)
+
+
+@query("clip_sub_cutoff", _clip_sql(4, "SELECT key AS series_id, CASE WHEN min(v[-1]) <= 20 THEN CAST(min(v[-1]) AS BIGINT) END AS distance FROM col GROUP BY key"))
+def clip_sub_cutoff(spark, sf_dir):
+    db, example = _orders_clip(spark, sf_dir, 4)
+    return clip.sub_distance(db, ORDERS.codec, example, cutoff=20).select("series_id", "distance")
+
+
+_TOP4 = f"SELECT *, row_number() OVER (ORDER BY distance, series_id) AS rank FROM ({_SUB}) WHERE series_id <> {CLIP_SERIES} ORDER BY distance, series_id LIMIT 4"
+
+for _abandon in (True, False):
+
+    @query(f"clip_knn_{'abandoning' if _abandon else 'complete'}", _clip_sql(4, _TOP4))
+    def _knn(spark, sf_dir, abandon=_abandon):
+        db, example = _orders_clip(spark, sf_dir, 4)
+        return clip.nearest(stage(db, "packed"), ORDERS.codec, example, 4, exclude=[CLIP_SERIES], abandon=abandon)
+
+
+@query("clip_knn_refined", _clip_sql(None, f"SELECT *, row_number() OVER (ORDER BY distance, series_id) AS rank FROM ({_SUB}) ORDER BY distance, series_id LIMIT 4"))
+def clip_knn_refined(spark, sf_dir):
+    frames = ORDERS.frames(spark, sf_dir)
+    words = np.array([tuple(r) for r in frames.where(F.col("series_id") == CLIP_SERIES).orderBy("t").select(*ORDERS.codec.words).collect()])
+    blocks, single = (stage(clip.packed(frames, ORDERS.codec, flex), "packed") for flex in (4, None))
+    return clip.nearest_refined(blocks, single, ORDERS.codec, words, 4, 4)
+
+
+@query(
+    "clip_full_knn",
+    f"""WITH RECURSIVE f AS ({O.order()}), q AS (SELECT row_number() OVER (ORDER BY t) AS j, * FROM f WHERE series_id = {CLIP_SERIES}),
+        c AS MATERIALIZED (SELECT f.series_id, CAST(f.t AS BIGINT) AS i, q.j, {O.differs(ORDERS.codec, None, None, 'f', 'q')} AS d FROM f, q),
+        a AS MATERIALIZED (SELECT series_id AS key, i AS t, list(d ORDER BY j) AS c FROM c GROUP BY series_id, i),
+        col AS (SELECT key, t, list_transform(range(1, len(c) + 1), lambda j: list_sum(c[1:j])) AS v FROM a WHERE t = 1
+            UNION ALL SELECT a.key, a.t, [list_sum(c[1:j]) + list_min([CASE WHEN k = 1 THEN col.v[1] ELSE least(col.v[k], col.v[k - 1]) - list_sum(c[1:k - 1]) END FOR k IN range(1, j + 1)]) FOR j IN range(1, len(c) + 1)]
+            FROM col JOIN a ON a.key = col.key AND a.t = col.t + 1),
+        best AS (SELECT key AS series_id, CAST(arg_max(v, t)[-1] AS BIGINT) AS distance FROM col GROUP BY key)
+        SELECT series_id, distance, row_number() OVER (ORDER BY distance, series_id) AS rank FROM best ORDER BY distance, series_id LIMIT 10""",
+)
+def clip_full_knn(spark, sf_dir):
+    db, example = _orders_clip(spark, sf_dir, None)
+    return clip.nearest(db, ORDERS.codec, example, 10, mode="full")
+
+
+@query(
+    "clip_lockstep",
+    f"""WITH f AS ({O.order()}), q AS (SELECT *, row_number() OVER (ORDER BY t) AS j FROM f WHERE series_id = {CLIP_SERIES}),
+        p AS (SELECT f.series_id, f.t - q.j AS at, sum({O.differs(ORDERS.codec, None, None, 'f', 'q')}) AS d, count(*) AS n FROM f, q GROUP BY 1, 2)
+        SELECT s.series_id, CAST(min(d) AS BIGINT) AS distance FROM (SELECT DISTINCT series_id FROM f) s LEFT JOIN p ON p.series_id = s.series_id AND n = (SELECT count(*) FROM q) GROUP BY s.series_id""",
+)
+def clip_lockstep(spark, sf_dir):
+    db, example = _orders_clip(spark, sf_dir, None)
+    return clip.lockstep(db, ORDERS.codec, example)
+
+
+@query("clip_bound", _clip_sql(4, "SELECT key AS series_id, CAST(sum(least_cost) AS BIGINT) AS bound FROM (SELECT key, j, min(c[j]) AS least_cost FROM a, (SELECT unnest(range(1, (SELECT count(*) + 1 FROM q))) AS j) GROUP BY key, j) GROUP BY key"))
+def clip_bound(spark, sf_dir):
+    db, example = _orders_clip(spark, sf_dir, 4)
+    return clip.cheap_bound(db, ORDERS.codec, example)
+
+
+@query("clip_spans")
+def clip_spans(spark, sf_dir):
+    """Where the best part lies: first and last block (ties to the earliest start)."""
+    db, example = _orders_clip(spark, sf_dir, None)
+    return clip.sub_distance(db, ORDERS.codec, example, with_span=True)
+
+
+# --- numeric baselines ----------------------------------------------------------------------------
+
+_RAW_POINT = "(SELECT embedding FROM embeddings WHERE vec_id = 3)"
+
+
+def _raw_point(spark, sf_dir) -> list[float]:
+    return list(table(spark, sf_dir, "embeddings").where("vec_id = 3").first()["embedding"])
+
+
+_TRACKS = "SELECT CAST(label * 1000 + (row_number() OVER (PARTITION BY label ORDER BY vec_id) - 1) // 10 AS BIGINT) AS series_id, CAST((row_number() OVER (PARTITION BY label ORDER BY vec_id) - 1) % 10 + 1 AS BIGINT) AS t, CAST(embedding AS DOUBLE[]) AS v FROM embeddings"
+
+
+@query("raw_range", f"SELECT series_id, t, round(list_distance(v, CAST({_RAW_POINT} AS DOUBLE[])), 4) AS distance FROM ({_TRACKS}) WHERE list_distance(v, CAST({_RAW_POINT} AS DOUBLE[])) <= (SELECT max(d) + 1e-9 FROM (SELECT list_distance(CAST(embedding AS DOUBLE[]), CAST({_RAW_POINT} AS DOUBLE[])) AS d FROM embeddings ORDER BY d LIMIT 40))")
+def raw_range(spark, sf_dir):
+    raw, point = S.vector_raw(spark, sf_dir), _raw_point(spark, sf_dir)
+    radius = rawscan.calibrate_radius(raw, point, 40)
+    return rawscan.range_query(raw, point, radius + 1e-9).withColumn("distance", F.round("distance", 4))
+
+
+@query(
+    "raw_clip_knn",
+    f"""WITH RECURSIVE r AS ({_TRACKS}), q AS (SELECT t AS j, v FROM r WHERE series_id = 2001),
+        a AS MATERIALIZED (SELECT r.series_id AS key, r.t, list(list_distance(r.v, q.v) ORDER BY q.j) AS c FROM r, q GROUP BY r.series_id, r.t),
+        {O.warp_columns('a', '(SELECT count(*) FROM q)')}
+        SELECT series_id, round(d, 4) AS distance, row_number() OVER (ORDER BY round(d, 4), series_id) AS rank FROM (SELECT key AS series_id, min(v[-1]) AS d FROM col GROUP BY key) ORDER BY d, series_id LIMIT 4""",
+)
+def raw_clip_knn(spark, sf_dir):
+    raw = S.vector_raw(spark, sf_dir)
+    example = np.array([r["v"] for r in raw.where("series_id = 2001").orderBy("t").collect()], float)
+    return rawscan.clip_nearest(rawscan.pack_raw(raw), example, 4).withColumn("distance", F.round("distance", 4))
+
+
+# --- measures -------------------------------------------------------------------------------------
+
+
+@query(
+    "one_nn_error",
+    f"""WITH RECURSIVE f AS ({O.vector()}), l AS MATERIALIZED (SELECT series_id, t, [{', '.join(f'f_{n}' for n in VECTORS.codec.names)}] AS s FROM f),
+        a AS MATERIALIZED (SELECT a.series_id * 1000000 + q.series_id AS key, a.t, list(list_sum(list_transform(range(1, 65), lambda i: CAST(a.s[i] <> q.s[i] AS INT))) ORDER BY q.t) AS c FROM l a JOIN l q ON a.series_id <> q.series_id GROUP BY 1, 2),
+        {O.warp_columns('a', 'len(c)')},
+        d AS (SELECT key // 1000000 AS series_id, key % 1000000 AS query_id, min(v[-1]) AS d FROM col GROUP BY key),
+        n AS (SELECT query_id, arg_min(series_id, (d, series_id)) AS series_id FROM d GROUP BY query_id)
+        SELECT count(*) AS queries, CAST(sum(CAST(query_id // 1000 <> series_id // 1000 AS INT)) AS BIGINT) AS wrong, sum(CAST(query_id // 1000 <> series_id // 1000 AS INT)) / count(*) AS error_rate FROM n""",
+)
+def one_nn_error(spark, sf_dir):
+    """Each track against all others; its label is that of the nearest."""
+    db = stage(clip.packed(VECTORS.frames(spark, sf_dir), VECTORS.codec), "packed")
+    given = db.select(F.col("series_id").alias("query_id"), F.col("series_id").alias("own_id"), "pat", "fixed")
+    found = clip.classify_1nn(db, VECTORS.codec, given).select("query_id", F.floor(F.col("series_id") / 1000).alias("label"))
+    return measures.error_rate(found, db.select(F.col("series_id").alias("query_id"), F.floor(F.col("series_id") / 1000).alias("label")))
+
+
+@query("separation", _chain_sql(12, 24, "SELECT max(distance) FILTER (series_id IN (146, 91)) AS farthest_relevant, min(distance) FILTER (series_id NOT IN (146, 91)) AS nearest_other, min(distance) FILTER (series_id NOT IN (146, 91)) - max(distance) FILTER (series_id IN (146, 91)) AS gap FROM best WHERE series_id <> 7"))
+def separation(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    ranked = sketches.distances(frames, USAGE.codec, _chain_query(frames), exclude=[7])
+    return measures.separation(ranked, spark.createDataFrame([(146,), (91,)], "series_id long"))
+
+
+@query("storage_bits", f"SELECT count(*) AS frames, CAST(count(*) * {sum(u.bit_count() for u in VECTORS.codec.used)} AS BIGINT) AS packed_bits, CAST(count(*) * 4096 AS BIGINT) AS original_bits, 32.0 AS ratio FROM embeddings")
+def storage_bits(spark, sf_dir):
+    return measures.storage_bits(VECTORS.codec, VECTORS.frames(spark, sf_dir), 64)
+
+
+_TOLERANCES = list(range(0, 13))
+
+
+@query("selectivity_by_tolerance", _usage_sql(f", d AS (SELECT {O.differs(USAGE.codec, None, None, 'f', 'x')} AS d FROM f, x) SELECT tolerance, count(*) FILTER (d <= tolerance) AS matches, count(*) AS frames, count(*) FILTER (d <= tolerance) / count(*) AS selectivity FROM d, (SELECT unnest(range(0, 13)) AS tolerance) GROUP BY tolerance"))
+def selectivity_by_tolerance(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    return measures.selectivity(frames, USAGE.codec, _point(frames, USAGE.codec), _TOLERANCES)
+
+
+@query(
+    "pruning_by_tolerance",
+    f"""WITH RECURSIVE {O.runs('usage_grid', 8)}, x AS (SELECT w0 FROM w WHERE series_id = {POINT[0]} AND t = {POINT[1]}),
+        d AS (SELECT {_fixed_hits(USAGE.codec, 'm0', 'p0', 'x.w0')} AS b, n, bit_count(xor(m0, {_USED})) AS flex FROM runs, x)
+        SELECT tolerance, count(*) AS runs, count(*) FILTER (b <= tolerance) AS runs_kept, CAST(coalesce(sum(n) FILTER (b <= tolerance AND flex > 0), 0) AS BIGINT) AS members_tested FROM d, (SELECT unnest(range(0, 13)) AS tolerance) GROUP BY tolerance""",
+)
+def pruning_by_tolerance(spark, sf_dir):
+    frames = USAGE.frames(spark, sf_dir)
+    return measures.pruning(envelope.segment(frames, USAGE.codec, 8), USAGE.codec, _point(frames, USAGE.codec), _TOLERANCES)
+
+
+@query(
+    "match_rollup",
+    f"""WITH f AS ({O.order()}), m AS (SELECT series_id, 0 AS distance FROM f WHERE {O.clause(ORDERS.codec, {'price': [2], 'urgent': [1]})})
+        SELECT c_mktsegment, n_name, count(*) AS matches, CAST(min(distance) AS BIGINT) AS least, CAST(grouping(c_mktsegment, n_name) AS BIGINT) AS level
+        FROM m JOIN customer ON c_custkey = series_id JOIN nation ON n_nationkey = c_nationkey GROUP BY ROLLUP (c_mktsegment, n_name)""",
+)
+def match_rollup(spark, sf_dir):
+    matches = frame_match.scan(ORDERS.frames(spark, sf_dir), ORDERS.codec, Sketch(clause={"price": [2], "urgent": [1]}))
+    customers, nations = table(spark, sf_dir, "customer"), table(spark, sf_dir, "nation")
+    dimension = customers.join(nations, customers["c_nationkey"] == nations["n_nationkey"]).select("c_custkey", "c_mktsegment", "n_name")
+    return measures.match_rollup(matches, dimension, "c_custkey", ["c_mktsegment", "n_name"])
+
+
+# --- passages -------------------------------------------------------------------------------------
+
+
+def passage_clips(spark, sf_dir) -> dict[int, clip.Clip]:
+    """Benchmark items coded as clips."""
+    frames = TOKENS.codec.pack(S.token_features(table(spark, sf_dir, "benchmark"), "item_id"))
+    out: dict[int, list] = {}
+    for r in frames.orderBy("series_id", "t").collect():
+        out.setdefault(r["series_id"], []).append((r["w0"],))
+    return {item: clip.Clip.of_words(TOKENS.codec, np.array(words)) for item, words in out.items()}
+
+
+@query("passage_search")
+def passage_search(spark, sf_dir):
+    """Documents nearest to one benchmark item, frame by frame: an aligned verbatim copy is at distance 0."""
+    item, example = min(passage_clips(spark, sf_dir).items())
+    db = stage(clip.packed(TOKENS.frames(spark, sf_dir), TOKENS.codec), "packed")
+    return clip.nearest(db, TOKENS.codec, example, 10).withColumn("item_id", F.lit(item).cast("long"))
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 10 series that best follow five key frames of one, itself left out."""
+    return sketch_knn(spark, sf_dir)
+
+
