@@ -362,7 +362,7 @@ def _clip_sql(max_flex: int | None, tail: str, name: str = "order_book") -> str:
     hits = _fixed_hits(codec, "a.m0 & q.m0", "a.p0", "q.p0")
     return f"""WITH RECURSIVE {head}, q AS (SELECT i AS j, p0, m0 FROM b WHERE series_id = {CLIP_SERIES}),
         a AS MATERIALIZED (SELECT a.series_id AS key, a.i AS t, list({hits} ORDER BY q.j) AS c FROM b a, q GROUP BY a.series_id, a.i),
-        {O.warp_columns('a', '(SELECT count(*) FROM q)')} {tail}"""
+        {O.warp_columns('a', 'len(c)')} {tail}"""
 
 
 _SUB = "SELECT key AS series_id, CAST(min(v[-1]) AS BIGINT) AS distance FROM col GROUP BY key"
@@ -486,7 +486,7 @@ def raw_range(spark, sf_dir):
     "raw_clip_knn",
     f"""WITH RECURSIVE r AS ({_TRACKS}), q AS (SELECT t AS j, v FROM r WHERE series_id = 2001),
         a AS MATERIALIZED (SELECT r.series_id AS key, r.t, list(list_distance(r.v, q.v) ORDER BY q.j) AS c FROM r, q GROUP BY r.series_id, r.t),
-        {O.warp_columns('a', '(SELECT count(*) FROM q)')}
+        {O.warp_columns('a', 'len(c)')}
         SELECT series_id, round(d, 4) AS distance, row_number() OVER (ORDER BY round(d, 4), series_id) AS rank FROM (SELECT key AS series_id, min(v[-1]) AS d FROM col GROUP BY key) ORDER BY d, series_id LIMIT 4""",
 )
 def raw_clip_knn(spark, sf_dir):
@@ -522,7 +522,7 @@ def separation(spark, sf_dir):
     return measures.separation(ranked, spark.createDataFrame([(146,), (91,)], "series_id long"))
 
 
-@query("storage_bits", f"SELECT count(*) AS frames, CAST(count(*) * {sum(u.bit_count() for u in VECTORS.codec.used)} AS BIGINT) AS packed_bits, CAST(count(*) * 4096 AS BIGINT) AS original_bits, 32.0 AS ratio FROM embeddings")
+@query("storage_bits", f"SELECT count(*) AS frames, CAST(count(*) * {sum(u.bit_count() for u in VECTORS.codec.used)} AS BIGINT) AS packed_bits, CAST(count(*) * 4096 AS BIGINT) AS original_bits, CAST(32.0 AS DOUBLE) AS ratio FROM embeddings")
 def storage_bits(spark, sf_dir):
     return measures.storage_bits(VECTORS.codec, VECTORS.frames(spark, sf_dir), 64)
 
