@@ -59,12 +59,12 @@ def hash_words(data: np.ndarray, edges: np.ndarray) -> tuple[np.ndarray, np.ndar
 
 def text_groups(column: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """(first row, bytes, edges) of runs of rows with about GROUP_BYTES bytes; null rows are empty. A longer text is a group by itself."""
-    column = column.cast(pa.large_string())
     rows = len(column)
     if not rows:
         return
     _, offsets, data = column.buffers()
-    offsets = np.frombuffer(offsets, np.int64)[column.offset : column.offset + rows + 1]
+    wide = np.int64 if pa.types.is_large_string(column.type) else np.int32
+    offsets = np.frombuffer(offsets, wide)[column.offset : column.offset + rows + 1].astype(np.int64)
     raw = np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8)
     start = 0
     while start < rows:
