@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 WORD = "[0-9A-Za-z\\x{80}-\\x{10FFFF}]+"
 _SEPARATORS = "[^0-9A-Za-z\\x{80}-\\x{10FFFF}]+"
 #: No rule can match a text that lacks all of these (case ignored).
-GATE = "(?i)licen[cs]e|copyleft|copyright|public[^0-9a-z]{1,9}domain|spdx|rights[^0-9a-z]{1,9}reserved|cc0|cc[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+by|gpl"
+_GAP = "[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
+GATE = f"(?i)licen[cs]e|copyleft|copyright|public{_GAP}domain|spdx|rights{_GAP}reserved|cc0|cc{_GAP}by|creative{_GAP}commons|gpl"
 
 #: Phrases whose places are counted, with their labels: fixed values.
 BASE = [("under the mit license", "mit"), ("apache license version 2", "apache-2"), ("cc by nc", "cc-by-nc")]

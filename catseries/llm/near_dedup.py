@@ -100,7 +100,7 @@ def _signatures(elements: np.ndarray, counts: np.ndarray, s: Settings) -> np.nda
     by = rng.integers(0, 1 << 32, s.hashes, dtype=np.uint32) | np.uint32(1)
     plus = rng.integers(0, 1 << 32, s.hashes, dtype=np.uint32)
     x = (mix(elements) >> np.uint64(32)).astype(np.uint32)
-    starts = np.concatenate([[0], np.cumsum(counts[counts > 0])[:-1]])
+    starts = (np.cumsum(counts) - counts)[counts > 0]
     out = np.empty((len(starts), s.hashes), np.uint32)
     work = np.empty_like(x)
     for k in range(s.hashes if len(starts) else 0):

@@ -106,6 +106,20 @@ QUERIES = {
     "op5_source_mixing": op5_source_mixing, "op8_exact_dedup": op8_exact_dedup, "op9_chat_format": op9_chat_format}
 
 ORACLES = {
+    "op2_minhash_near_dedup": r"""
+        WITH RECURSIVE w AS (
+            SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+        s AS MATERIALIZED (
+            SELECT DISTINCT doc_id, unnest(CASE WHEN len(ws) >= 3 THEN list_transform(range(1, len(ws) - 1), lambda i: ws[i] || ' ' || ws[i + 1] || ' ' || ws[i + 2])
+                WHEN len(ws) > 0 THEN [array_to_string(ws, ' ')] ELSE [] END) AS g FROM w),
+        n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+        p AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS i FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY a.doc_id, b.doc_id),
+        l AS MATERIALIZED (SELECT x, y FROM p JOIN n a ON a.doc_id = x JOIN n b ON b.doc_id = y WHERE 100 * i >= 85 * (a.n + b.n - i)),
+        b AS MATERIALIZED (SELECT x, y FROM l UNION ALL SELECT y, x FROM l),
+        r AS (SELECT x AS doc_id, x AS far FROM b UNION SELECT r.doc_id, b.y FROM r JOIN b ON r.far = b.x),
+        c AS (SELECT doc_id, min(far) AS least FROM r GROUP BY doc_id)
+        SELECT doc_id, coalesce(n.n, 0) AS n_shingles, coalesce(c.least, doc_id) AS component_id, coalesce(c.least, doc_id) = doc_id AS kept
+        FROM documents LEFT JOIN n USING (doc_id) LEFT JOIN c USING (doc_id)""",
     "op5_source_mixing": r"""
         WITH d AS (
             SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS size, length(coalesce(text, '')) AS chars,
