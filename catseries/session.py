@@ -50,3 +50,15 @@ def unstage(df: DataFrame) -> None:
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of the given Parquet tables."""
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+def small_batches(df: DataFrame, size: str = "8m", rows: int = 2000) -> DataFrame:
+    """``df``, after asking its session for small Arrow batches, which bounds what a Python worker holds of long texts.
+
+    Both are runtime settings; a session that already asks for less keeps its own.
+    """
+    conf = df.sparkSession.conf
+    if int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")) > rows:
+        conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+        conf.set("spark.sql.execution.arrow.maxBytesPerBatch", size)
+    return df
