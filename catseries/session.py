@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import atexit
+import os
 import shutil
 import tempfile
 import uuid
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -27,6 +29,16 @@ def shared_folder(spark: SparkSession) -> str:
     return f"file://{_OWN_FOLDER[0]}"
 
 
+def reachable(spark: SparkSession) -> None:
+    """Lets Python workers that share this file system import the package, wherever the driver was started.
+
+    Elsewhere the package comes with the job (``--py-files``) or is installed.
+    """
+    root, known = str(Path(__file__).resolve().parents[1]), spark.sparkContext.environment
+    if root not in known.get("PYTHONPATH", "").split(os.pathsep):
+        known["PYTHONPATH"] = os.pathsep.join(filter(None, [root, known.get("PYTHONPATH")]))
+
+
 def stage(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` as Parquet into the shared folder and read it back.
 
@@ -34,6 +46,7 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     The reread table has a known size, so Spark sizes later joins by it.
     """
     spark = df.sparkSession
+    reachable(spark)
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
@@ -49,6 +62,7 @@ def unstage(df: DataFrame) -> None:
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of the given Parquet tables."""
+    reachable(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -57,6 +71,7 @@ def small_batches(df: DataFrame, size: str = "8m", rows: int = 2000) -> DataFram
 
     Both are runtime settings; a session that already asks for less keeps its own.
     """
+    reachable(df.sparkSession)
     conf = df.sparkSession.conf
     if int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")) > rows:
         conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
