@@ -103,8 +103,10 @@ def _copies(bins: int) -> Column:
 
 
 def _measured(docs: DataFrame, seed: int) -> DataFrame:
+    """``docs`` with size and key. The generator keeps Spark from computing them anew wherever they are used."""
     text, size = F.col("text"), F.col("size")
-    return docs.withColumn("size", words(text)).withColumn("key", sampling_key(F.col("doc_id"), quality(text, size), seed))
+    sized_docs = docs.select("*", F.explode(F.array(words(text))).alias("size"))
+    return sized_docs.select("*", F.explode(F.array(sampling_key(F.col("doc_id"), quality(text, size), seed))).alias("key"))
 
 
 def mix(docs: DataFrame, seed: int = 1) -> DataFrame:
