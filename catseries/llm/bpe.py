@@ -12,8 +12,11 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-GROUP_CHARS = 1 << 21  # characters whose distinct words are merged together
-MOST_WORDS = 300_000  # words a task remembers; beyond it the memory starts anew
+from catseries.session import small_batches
+
+GROUP_CHARS = 1 << 20  # characters whose distinct words are merged together
+MOST_PAIRS = 4_000  # right tokens remembered of one left token
+MOST_WORDS = 300_000  # words in each of two generations that a Python worker remembers (about 65 MB); it serves many tasks
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -29,16 +32,15 @@ class Merger:
         self.ranks = ranks
         self.token = {rank: token for token, rank in ranks.items()}
         self.of_byte = np.array([ranks[bytes([b])] for b in range(256)], np.int64)
-        self.merged: dict[tuple[int, int], int] = {}
+        self.after: list[dict[int, int]] = [{} for _ in range(max(ranks.values()) + 1)]  # left token -> right token -> what they merge to, or -1
 
     def pair(self, left: int, right: int) -> int:
         """The id of what two tokens merge to, or -1."""
-        found = self.merged.get((left, right))
-        if found is None:
-            found = self.ranks.get(self.token[left] + self.token[right], -1)
-            if len(self.merged) > 200_000:
-                self.merged.clear()
-            self.merged[left, right] = found
+        found = self.ranks.get(self.token[left] + self.token[right], -1)
+        row = self.after[left]
+        if len(row) > MOST_PAIRS:
+            row.clear()
+        row[right] = found
         return found
 
     def encode_words(self, words: list[bytes]) -> list[bytes]:
@@ -71,15 +73,16 @@ class Merger:
         before = before_first.tolist()
         queue = list(places)
         heapq.heapify(queue)
-        pair, merged_get = self.pair, self.merged.get
+        pair, pairs, push = self.pair, self.after, heapq.heappush
         while queue:
             rank = heapq.heappop(queue)
             todo = places.pop(rank, None)
             if not todo:
                 continue
             todo.sort()
+            own = pairs[rank]
             stopped_until = -1  # a lower rank came up in this word: the rest of it waits
-            for n, i in enumerate(todo):
+            for i in todo:
                 left = tokens[i]
                 j = after[i]
                 if left < 0 or j < 0:
@@ -89,10 +92,10 @@ class Merger:
                         places[rank].append(i)
                     else:
                         places[rank] = [i]
-                        heapq.heappush(queue, rank)
+                        push(queue, rank)
                     continue
                 right = tokens[j]
-                found = merged_get((left, right))
+                found = pairs[left].get(right)
                 if (pair(left, right) if found is None else found) != rank:
                     continue
                 tokens[i] = rank
@@ -102,7 +105,7 @@ class Merger:
                 if k >= 0:
                     before[k] = i
                     right = tokens[k]
-                    new = merged_get((rank, right))
+                    new = own.get(right)
                     if new is None:
                         new = pair(rank, right)
                     if new >= 0:
@@ -110,12 +113,12 @@ class Merger:
                             places[new].append(i)
                         else:
                             places[new] = [i]
-                            heapq.heappush(queue, new)
+                            push(queue, new)
                         lower = new <= rank
                 h = before[i]
                 if h >= 0:
                     left = tokens[h]
-                    new = merged_get((left, rank))
+                    new = pairs[left].get(rank)
                     if new is None:
                         new = pair(left, rank)
                     if new >= 0:
@@ -123,7 +126,7 @@ class Merger:
                             places[new].append(h)
                         else:
                             places[new] = [h]
-                            heapq.heappush(queue, new)
+                            push(queue, new)
                         lower = lower or new <= rank
                 if lower:
                     stopped_until = int(ends[np.searchsorted(ends, i, "right")])
@@ -227,7 +230,8 @@ def encode(docs: DataFrame, ranks_path: str, pattern: str, with_decoded: bool =
             if lists:
                 yield made(batch.column("doc_id").slice(done, len(lists)), lists)
 
-    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text")).mapInArrow(run, "doc_id long, ids array<int>" + ", decoded binary" * with_decoded)
+    slim = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text"))
+    return small_batches(slim).mapInArrow(run, "doc_id long, ids array<int>" + ", decoded binary" * with_decoded)
 
 
 def _with_decoded(batch: pa.RecordBatch, token: dict[int, bytes]) -> pa.RecordBatch:
@@ -246,4 +250,4 @@ def decode(encoded: DataFrame, ranks_path: str) -> DataFrame:
         for batch in batches:
             yield _with_decoded(batch, token)
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, ids array<int>, decoded binary")
+    return small_batches(encoded.select("doc_id", "ids")).mapInArrow(run, "doc_id long, ids array<int>, decoded binary")

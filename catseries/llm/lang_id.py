@@ -10,6 +10,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 
+from catseries.session import small_batches
+
 ORDERS = (2, 3)
 BUCKET_BITS = 16  # of all orders together
 FIT_ROWS = 20_000  # most labelled documents to fit on, chosen by a hash of their ids
@@ -22,6 +24,13 @@ def fold(doc_id: Column, folds: int) -> Column:
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit(""))) % folds
 
 
+def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
+    """The batches in parts of a few rows, so that no more texts than these are Python objects at once."""
+    for batch in batches:
+        for start in range(0, len(batch), rows):
+            yield batch.slice(start, rows)
+
+
 def _groups(texts: list[str]) -> Iterator[tuple[int, list[str]]]:
     """Runs of texts with about GROUP_CHARS characters; a longer text is a group by itself."""
     start = size = 0
@@ -65,7 +74,7 @@ def _buckets(texts: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
 def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(lang, text) -> (lang, bucket, n) of one task."""
     total: dict[str, np.ndarray] = {}
-    for batch in batches:
+    for batch in slices(batches):
         langs = np.array(batch.column("lang").to_pylist(), object)
         texts = np.array(batch.column("text").to_pylist(), object)
         for lang in set(langs):
@@ -91,7 +100,7 @@ def fit(labelled: DataFrame, fit_rows: int = FIT_ROWS) -> tuple[list[str], np.nd
     if rows > fit_rows:
         part = 1_000_000
         known = known.where(F.pmod(F.xxhash64(F.col("doc_id"), F.lit("fit")), F.lit(part)) < part * fit_rows // rows)
-    grams = known.select("lang", "text").mapInArrow(_counts, "lang string, bucket int, n long")
+    grams = small_batches(known.select("lang", "text")).mapInArrow(_counts, "lang string, bucket int, n long")
     found = grams.groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toPandas()
     langs = sorted(found["lang"].unique())
     counts = np.full((1 << BUCKET_BITS, max(1, len(langs))), SMOOTH)
@@ -124,7 +133,7 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray, np.ndarray], ex
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         langs, prior, weights = shared.value
-        for batch in batches:
+        for batch in slices(batches):
             texts = [t or "" for t in batch.column("text").to_pylist()]
             joint = score_texts(texts, prior, weights)
             best = joint.argmax(1)
@@ -137,7 +146,7 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray, np.ndarray], ex
     chosen = docs.select(*(F.col(c).alias(f"e{i}") for i, c in enumerate(extra)), F.col("text").alias("text"))
     out = chosen.drop("text").withColumn("lang_pred", F.lit("")).withColumn("score", F.lit(0.0)).schema
     schema = to_arrow_schema(out)
-    return chosen.mapInArrow(run, out).withColumnsRenamed({f"e{i}": c for i, c in enumerate(extra)})
+    return small_batches(chosen).mapInArrow(run, out).withColumnsRenamed({f"e{i}": c for i, c in enumerate(extra)})
 
 
 def keep_known(docs: DataFrame) -> DataFrame:

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from catseries.llm.components import components
 from catseries.llm.rows import sized, without
 from catseries.llm.wordhash import hash_words, mix, text_groups
-from catseries.session import stage
+from catseries.session import small_batches, stage
 
 SET_BITS = 52  # of a shingle's hash; the texts of a group are told apart by the other 12 bits
 _GROUP_TEXTS = 1 << 12
@@ -133,7 +133,7 @@ def sketch(docs: DataFrame, s: Settings) -> DataFrame:
                     names=["doc_id", "n_shingles", "node", "sig", "bands"],
                 )
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_shingles long, node long, sig binary, bands array<long>")
+    return small_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")).mapInArrow(run, "doc_id long, n_shingles long, node long, sig binary, bands array<long>")
 
 
 def full_sets(docs: DataFrame, s: Settings) -> DataFrame:
@@ -146,7 +146,7 @@ def full_sets(docs: DataFrame, s: Settings) -> DataFrame:
                 items = [elements[a:b].tobytes() for a, b in zip(stops, stops[1:], strict=False)]
                 yield pa.RecordBatch.from_arrays([pa.array(_node(elements, counts)), pa.array(items, pa.binary())], names=["node", "items"])
 
-    return docs.select("text").mapInArrow(run, "node long, items binary").where("node != 0")
+    return small_batches(docs.select("text")).mapInArrow(run, "node long, items binary").where("node != 0")
 
 
 def least_matches(s: Settings) -> list[tuple[int, int]]:
