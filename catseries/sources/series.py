@@ -45,10 +45,12 @@ USAGE_CODEC = _specs(
 )
 
 
-def usage_features(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events are summed by (user, hour) first; the grid of a user then needs windows over 720 rows, however many events there are."""
+def _usage_numbers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The numbers behind the features, by user and grid hour.
+
+    Events are summed by (user, hour) first; the grid of a user then needs windows over 720 rows, however many events there are.
+    """
     start = F.lit(GRID_START).cast("timestamp_ntz")
-    seconds = lambda c: F.floor(F.unix_micros(c.cast("timestamp")) / 1_000_000)
     micros = F.unix_micros(F.col("ts").cast("timestamp"))
     hour = F.ceil((micros - F.unix_micros(start.cast("timestamp"))) / 3_600_000_000).cast("long") + 1
     events = table(spark, sf_dir, "events").select("user_id", "event_id", "event_type", "value", micros.alias("us"), F.greatest(hour, F.lit(1)).alias("t"))
@@ -66,7 +68,7 @@ def usage_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     by_user = Window.partitionBy("user_id").orderBy("t")
     trail = lambda c, h: F.coalesce(F.sum(c).over(by_user.rowsBetween(1 - h, 0)), F.lit(0))
     so_far = by_user.rowsBetween(Window.unboundedPreceding, 0)
-    rows = rows.select(
+    return rows.select(
         "user_id", "t",
         *(trail(f"n_{x}", h).alias(f"c_{x}_{h}") for x in EVENT_TYPES for h in (6, 24, 72)),
         *(F.max(f"us_{x}").over(so_far).alias(f"us_{x}") for x in EVENT_TYPES),
@@ -75,7 +77,21 @@ def usage_features(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.coalesce(F.max("top").over(by_user.rowsBetween(-71, 0)), F.lit(0)).alias("top"),
         F.last("last", ignorenulls=True).over(so_far).alias("last"),
     )
-    at = F.timestamp_add("HOUR", F.col("t") - 1, start.cast("timestamp"))
+
+
+def usage_raw(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """series_id, t and v: 30 numbers for each frame of usage_grid, its original motion (hours since an event, at most 720 where there was none)."""
+    at = F.unix_micros(F.lit(GRID_START).cast("timestamp")) + (F.col("t") - 1) * 3_600_000_000
+    counts = [F.col(f"c_{x}_{h}") for x in EVENT_TYPES for h in (6, 24, 72)] + [F.col(f"c_{h}") for h in (6, 24, 48, 72)]
+    since = [F.coalesce((at - F.col(f"us_{x}")) / 3_600_000_000, F.lit(720.0)) for x in EVENT_TYPES]
+    money = [F.col(c) / 100 for c in ("s_24", "s_72", "top", "last.cents", "last.before")]
+    numbers = [*counts, *since, *money, (F.col("t") % 24)]
+    return _usage_numbers(spark, sf_dir).select(F.col("user_id").alias("series_id"), "t", F.array(*(F.coalesce(c.cast("double"), F.lit(0.0)) for c in numbers)).alias("v"))
+
+
+def usage_features(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = _usage_numbers(spark, sf_dir)
+    at = F.timestamp_add("HOUR", F.col("t") - 1, F.lit(GRID_START).cast("timestamp"))
     us = lambda x: F.col(f"us_{x}")
     now, before = F.coalesce(F.col("last.cents"), F.lit(0)), F.col("last.before")
     made = {f"seen_{x}_{h}": _flag(F.col(f"c_{x}_{h}") > 0) for x in EVENT_TYPES for h in (6, 24, 72)}

@@ -66,28 +66,31 @@ def planted(frames: DataFrame, codec: FeatureCodec, series_id: int, copies: int
     return rows.select((F.col("copy") - 1 + first_id).alias("series_id"), F.row_number().over(order).cast("long").alias("t"), *codec.words)
 
 
-def w1_snapshot(spark: SparkSession, sf_dir: str, features: int = 16) -> DataFrame:
+def w1_snapshot(spark: SparkSession, sf_dir: str, sets: Sequence[str] = ("usage_grid", "vector_tracks")) -> DataFrame:
     """Snapshot search: categorical at tolerance 0, and range queries of like selectivity on the numbers, from disk and in memory."""
-    raw_path = f"{shared_folder(spark)}/raw-{abs(hash(sf_dir)) & 0xFFFFFF:x}-{time.time_ns()}"
-    S.vector_raw(spark, sf_dir).write.parquet(raw_path)
-    raw = spark.read.parquet(raw_path)
-    packed = stage(VECTORS.codec.pack(S.vector_features(spark, sf_dir)), "vectors").persist()
-    packed.count()
-    subspace = frozenset(VECTORS.codec.names[:features // 4])
-    sketch = Sketch.from_frame(packed, VECTORS.codec, 1000, 1, tol=0, subspace=subspace)
-    matches = frame_match.scan(packed, VECTORS.codec, sketch).count()
-    point = list(raw.where("series_id = 1000 AND t = 1").first()["v"])
-    radius = rawscan.calibrate_radius(raw, point, max(1, matches))
-    memory = raw.persist()
-    memory.count()
-    cold = spark.read.parquet(raw_path)
-    rows = [
-        {"method": "categorical", "matches": matches, "seconds": measures.timed(lambda: frame_match.scan(packed, VECTORS.codec, sketch)), "bytes_per_frame": sum(u.bit_count() for u in VECTORS.codec.used) // 8},
-        {"method": "raw, memory", "matches": rawscan.range_query(memory, point, radius).count(), "seconds": measures.timed(lambda: rawscan.range_query(memory, point, radius)), "bytes_per_frame": 8 * S.VECTOR_DIMS},
-    ]
-    memory.unpersist()
-    rows.append({"method": "raw, disk", "matches": rawscan.range_query(cold, point, radius).count(), "seconds": measures.timed(lambda: rawscan.range_query(cold, point, radius)), "bytes_per_frame": 8 * S.VECTOR_DIMS})
-    packed.unpersist()
+    rows = []
+    for name in sets:
+        codec = SETS[name].codec
+        at = {"usage_grid": (7, 200), "vector_tracks": (1000, 1)}[name]
+        subspace = {"usage_grid": frozenset(n for n in codec.names if n.startswith("seen_")), "vector_tracks": frozenset(codec.names[:4])}[name]
+        path = f"{shared_folder(spark)}/raw-{time.time_ns()}"
+        (S.usage_raw if name == "usage_grid" else S.vector_raw)(spark, sf_dir).select("series_id", "t", "v").write.parquet(path)
+        packed = stage(SETS[name].frames(spark, sf_dir), "packed").persist()
+        frames = packed.count()
+        sketch = Sketch.from_frame(packed, codec, *at, tol=0, subspace=subspace)
+        matches = frame_match.scan(packed, codec, sketch).count()
+        raw = spark.read.parquet(path)
+        point = list(raw.where(f"series_id = {at[0]} AND t = {at[1]}").first()["v"])
+        radius = rawscan.calibrate_radius(raw, point, max(1, matches))
+        bits = sum(u.bit_count() for u in codec.used)
+        shared = {"set": name, "frames": frames}
+        rows.append(shared | {"method": "raw, disk", "matches": rawscan.range_query(raw, point, radius).count(), "seconds": measures.timed(lambda: rawscan.range_query(raw, point, radius)), "bytes_per_frame": 8 * len(point)})
+        memory = spark.read.parquet(path).persist()
+        memory.count()
+        rows.append(shared | {"method": "raw, memory", "matches": rawscan.range_query(memory, point, radius).count(), "seconds": measures.timed(lambda: rawscan.range_query(memory, point, radius)), "bytes_per_frame": 8 * len(point)})
+        memory.unpersist()
+        rows.append(shared | {"method": "categorical", "matches": matches, "seconds": measures.timed(lambda: frame_match.scan(packed, codec, sketch)), "bytes_per_frame": -(-bits // 8)})
+        packed.unpersist()
     return _rows(spark, rows)
 
 
@@ -202,16 +205,19 @@ def w8_abandoning(spark: SparkSession, sf_dir: str, ks: Sequence[int] = (1, 2, 4
     return _rows(spark, rows)
 
 
-def w9_raw_clip(spark: SparkSession, sf_dir: str, k: int = 4) -> DataFrame:
-    """4-NN clip search on the numbers against blocks of categories, same tracks; seconds of either."""
-    raw = stage(rawscan.pack_raw(S.vector_raw(spark, sf_dir)), "raw")
-    frames = stage(VECTORS.frames(spark, sf_dir), "vectors")
-    db = stage(clip.packed(frames, VECTORS.codec, 4), "db")
-    example = clip.Clip.of_series(frames, VECTORS.codec, 2001, max_flex=4)
-    numbers = np.array([r["v"] for r in S.vector_raw(spark, sf_dir).where("series_id = 2001").orderBy("t").collect()], float)
+def w9_raw_clip(spark: SparkSession, sf_dir: str, k: int = 4, length: int = 100, max_flex: int = 4) -> DataFrame:
+    """4-NN clip search on the numbers of usage_grid, frame by frame, against blocks of categories; seconds and cells of either."""
+    numbers = stage(S.usage_raw(spark, sf_dir), "numbers")
+    raw = stage(rawscan.pack_raw(numbers), "raw")
+    frames = _usage(spark, sf_dir)
+    db = stage(clip.packed(frames, USAGE.codec, max_flex), "db")
+    example = clip.Clip.of_series(frames, USAGE.codec, CHAIN_SERIES, 100, 99 + length, max_flex)
+    given = np.array([r["v"] for r in numbers.where(f"series_id = {CHAIN_SERIES} AND t BETWEEN 100 AND {99 + length}").orderBy("t").collect()], float)
+    total, blocks = numbers.count(), db.agg(F.sum("n")).first()[0]
     rows = [
-        {"method": "raw", "seconds": measures.timed(lambda: rawscan.clip_nearest(raw, numbers, k), 1), "bytes_per_frame": 8 * S.VECTOR_DIMS},
-        {"method": "blocks", "seconds": measures.timed(lambda: clip.nearest(db, VECTORS.codec, example, k), 1), "bytes_per_frame": sum(u.bit_count() for u in VECTORS.codec.used) // 8},
+        {"method": "raw", "seconds": measures.timed(lambda: rawscan.clip_nearest(raw, given, k), 1), "cells": total * length, "bytes_per_frame": 8 * given.shape[1]},
+        {"method": "blocks", "seconds": measures.timed(lambda: clip.nearest(db, USAGE.codec, example, k), 1), "cells": blocks * len(example.pattern), "bytes_per_frame": 7},
+        {"method": "blocks, complete", "seconds": measures.timed(lambda: clip.nearest(db, USAGE.codec, example, k, abandon=False), 1), "cells": blocks * len(example.pattern), "bytes_per_frame": 7},
     ]
     return _rows(spark, rows)
 

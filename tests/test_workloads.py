@@ -43,6 +43,6 @@ def test_passages_are_found(spark, sf):
 
 def test_other_tables(spark, sf):
     assert {r["method"] for r in W.w1_snapshot(spark, sf).collect()} == {"categorical", "raw, memory", "raw, disk"}
-    assert W.w2_zero_pairs(spark, sf).count() == 2 and W.w9_raw_clip(spark, sf).count() == 2
+    assert W.w2_zero_pairs(spark, sf).count() == 2 and W.w9_raw_clip(spark, sf).count() == 3
     assert W.w10_compression(spark, sf).where("ratio > 30").count() == 2
     assert len({r["matches"] for r in W.w11_layouts(spark, sf).collect()}) == 1
