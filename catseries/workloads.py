@@ -130,7 +130,7 @@ def w3_tolerance(spark: SparkSession, sf_dir: str, tolerances: Sequence[int] = r
     return _rows(spark, rows)
 
 
-def w4_max_flex(spark: SparkSession, sf_dir: str, candidates: Sequence[int] = range(1, 17), tolerance: int = 2, queries: int = 8) -> DataFrame:
+def w4_max_flex(spark: SparkSession, sf_dir: str, candidates: Sequence[int] = (1, 2, 4, 6, 7, 8, 9, 10, 12, 14, 16, 20, 24, 28), tolerance: int = 8, queries: int = 8) -> DataFrame:
     """Work of the pruned search over the cap of flexible bits, mean of several sketches: few long loose runs or many short tight ones."""
     frames = _usage(spark, sf_dir)
     given = [Sketch.from_frame(frames, USAGE.codec, 7, 60 + 80 * q, tol=tolerance) for q in range(queries)]
@@ -242,7 +242,7 @@ def w11_layouts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _rows(spark, [{"layout": n, "rows": df.count(), "matches": run().count(), "seconds": measures.timed(run, 1)} for n, (df, run) in plans.items()])
 
 
-def w12_passages(spark: SparkSession, sf_dir: str, items: int = 20) -> DataFrame:
+def w12_passages(spark: SparkSession, sf_dir: str, items: int | None = None) -> DataFrame:
     """Benchmark items as clips over the documents: how many of the documents that hold an item verbatim are at distance 0?"""
     db = stage(clip.packed(TOKENS.frames(spark, sf_dir), TOKENS.codec), "db")
     docs, bench = table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")
@@ -252,7 +252,7 @@ def w12_passages(spark: SparkSession, sf_dir: str, items: int = 20) -> DataFrame
         truth.setdefault(r["item_id"], set()).add(r["doc_id"])
     rows = []
     for item, example in sorted(passage_clips(spark, sf_dir).items()):
-        if item in truth and len(rows) < items:
+        if item in truth and (items is None or len(rows) < items):
             zero = {r[0] for r in clip.sub_distance(db, TOKENS.codec, example, cutoff=0).where("distance = 0").select("series_id").collect()}
             rows.append({"item_id": item, "holding": len(truth[item]), "found": len(truth[item] & zero), "others_at_0": len(zero - truth[item])})
     return _rows(spark, rows)
