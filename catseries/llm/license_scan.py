@@ -9,9 +9,11 @@ from pyspark.sql import functions as F
 
 WORD = "[0-9A-Za-z\\x{80}-\\x{10FFFF}]+"
 _SEPARATORS = "[^0-9A-Za-z\\x{80}-\\x{10FFFF}]+"
-#: No rule can match a text that lacks all of these (case ignored).
 _GAP = "[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
-GATE = f"(?i)licen[cs]e|copyleft|copyright|public{_GAP}domain|spdx|rights{_GAP}reserved|cc0|cc{_GAP}by|creative{_GAP}commons|gpl"
+#: What a grant says before 'under' or 'by'; the name after it need not hold the word license.
+GRANTS = "licensed|licenced|released|distributed|available|published|provided|covered|offered|used|shared"
+#: No rule can match a text that lacks all of these (case ignored).
+GATE = f"(?i)licen[cs]e|copyleft|copyright|public{_GAP}domain|spdx|rights{_GAP}reserved|cc0|cc{_GAP}by|creative{_GAP}commons|gpl|apache|(?:{GRANTS}){_GAP}(?:under|by)|subject{_GAP}to"
 
 #: Phrases whose places are counted, with their labels: fixed values.
 BASE = [("under the mit license", "mit"), ("apache license version 2", "apache-2"), ("cc by nc", "cc-by-nc")]
@@ -67,7 +69,8 @@ FAMILIES = [
     ("public-domain", "domain", "public domain"),
     ("ofl-1.1", "font", "(?:sil )?open font licen[cs]e(?:(?: version| v)? ?1 1)?"),
     ("odbl", "database", "open database licen[cs]e"),
-    ("python-2.0", "python", "python software foundation|psf"),
+    ("python-2.0", "python", "python software foundation"),
+    ("python-2.0", "psf", "psf"),
     ("php-3.0", "php", "php(?: version)? 3(?: 0)?"),
     ("ruby", "ruby", "ruby"),
     ("eupl-1.2", "european", "european union public licen[cs]e(?:(?: version| v)? ?1 2)?"),
@@ -80,7 +83,7 @@ FAMILIES = [
 #: What stands around a name: kind, priority, confidence, pattern with %s for the name.
 FORMS = [
     ("identifier", 50, 1.0, "spdx licen[cs]e identifier (?:%s)"),
-    ("grant", 40, 0.95, "(?:licensed|licenced|released|distributed|available|published|provided|covered|offered|used|shared) (?:under|by) (?:the )?(?:terms (?:and conditions )?of )?(?:the |an? )?(?:%s)(?: licen[cs]e)?"),
+    ("grant", 40, 0.95, f"(?:{GRANTS}) (?:under|by) (?:the )?(?:terms (?:and conditions )?of )?(?:the |an? )?(?:%s)(?: licen[cs]e)?"),
     ("subject", 35, 0.9, "subject to (?:the )?(?:terms (?:and conditions )?of )?(?:the |an? )?(?:%s)(?: licen[cs]e)?"),
     ("under", 30, 0.9, "under (?:the )?(?:terms (?:and conditions )?of )?(?:the |an? )?(?:%s) licen[cs]e"),
     ("title", 20, 0.8, "(?:%s) (?:licen[cs]e(?: agreement)?|international licen[cs]e)"),

@@ -56,6 +56,45 @@ def test_license_rules_are_many_and_all_gated():
     assert all(gate.search(r["regex"].replace("[cs]", "s").replace("(?:", "")) for r in rules)
 
 
+def shortest(regex):
+    """The strings a rule matches with every optional part left out, one for each branch."""
+    import itertools
+
+    def strings(parsed):
+        return ["".join(p) for p in itertools.product(*(part(op, given) for op, given in parsed))]
+
+    def part(op, given):
+        match str(op):
+            case "LITERAL":
+                return [chr(given)]
+            case "IN":
+                return [chr(given[0][1])]
+            case "SUBPATTERN":
+                return strings(given[3])
+            case "BRANCH":
+                return [s for branch in given[1] for s in strings(branch)]
+            case "MAX_REPEAT":
+                return strings(given[2]) if given[0] else [""]
+            case "ASSERT":
+                return [""]
+        raise ValueError(op)
+
+    return strings(re._parser.parse(regex))
+
+
+def test_license_gate_passes_what_the_rules_match():
+    gate = re.compile(license_scan.GATE)
+    for r in license_scan.rules():
+        for s in shortest(r["regex"]):
+            assert re.search(r["regex"], f" {s} ") and r["keyword"] in s and gate.search(s.replace(" ", "\n- ").upper()), (r["rule"], s)
+
+
+def test_license_grants_without_the_word_license(spark):
+    rows = [(1, "Released under the Apache 2.0."), (2, "distributed under the MIT terms"), (3, "available under BSD 3-Clause"), (4, "Subject to the terms of the ISC"), (5, "used by many"), (6, "Apache 2.0"), (7, "provided under the PSF terms; offered by the PSF")]
+    got = {r["doc_id"]: [f["label"] for f in r["found"]] for r in license_scan.scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: ["apache-2"], 2: ["mit"], 3: ["bsd-3"], 4: ["isc"], 5: [], 6: ["apache-2"], 7: ["python-2.0"] * 2}
+
+
 def test_license_base_places(spark, sf, texts):
     got = {r["doc_id"]: r for r in queries.op1_license_scan(spark, sf).collect()}
     assert len(got) == len(texts)
