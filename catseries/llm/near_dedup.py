@@ -111,7 +111,7 @@ def _signatures(elements: np.ndarray, counts: np.ndarray, s: Settings) -> np.nda
 
 
 def sketch(docs: DataFrame, s: Settings) -> DataFrame:
-    """doc_id, n_shingles, node (name of the set), sig (minima, 4 bytes each), bands; node 0 and nulls for empty sets."""
+    """doc_id, fingerprint (hash of the text), n_shingles, node (name of the set), sig (minima, 4 bytes each), bands; node 0 and nulls for empty sets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         salt = mix(np.arange(1, s.bands + 1, dtype=np.uint64) * np.uint64(0x8CB92BA72F3D8DD7))
@@ -129,11 +129,11 @@ def sketch(docs: DataFrame, s: Settings) -> DataFrame:
                 sizes = np.where(full, s.bands, 0)
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)), pa.array(bands.view(np.int64).ravel()))
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column("doc_id").slice(start, len(counts)), pa.array(counts.astype(np.int64)), pa.array(_node(elements, counts)), pa.array(sigs, pa.binary()), lists],
-                    names=["doc_id", "n_shingles", "node", "sig", "bands"],
+                    [*(batch.column(c).slice(start, len(counts)) for c in ("doc_id", "fingerprint")), pa.array(counts.astype(np.int64)), pa.array(_node(elements, counts)), pa.array(sigs, pa.binary()), lists],
+                    names=["doc_id", "fingerprint", "n_shingles", "node", "sig", "bands"],
                 )
 
-    return small_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")).mapInArrow(run, "doc_id long, n_shingles long, node long, sig binary, bands array<long>")
+    return small_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("fingerprint"), "text")).mapInArrow(run, "doc_id long, fingerprint long, n_shingles long, node long, sig binary, bands array<long>")
 
 
 def full_sets(docs: DataFrame, s: Settings) -> DataFrame:
@@ -276,7 +276,7 @@ def _blocks(rows: DataFrame, s: Settings) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
-    """Per row of ``docs`` (doc_id, text): doc_id, n_shingles, component_id, kept.
+    """Per row of ``docs`` (doc_id, text): doc_id, fingerprint, n_shingles, component_id, kept.
 
     1. Texts with equal sets become one node. 2. Nodes that share a band are
     candidates: every node of a bucket is held against two of them, its least and its
@@ -286,7 +286,8 @@ def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
 
     A text without words has an empty set and links with nothing. A null doc_id is
     never a component_id unless no row of the component has an id; such rows are kept
-    only then. Rows that repeat a doc_id stand or fall together. No rows give no rows.
+    only then. Rows that repeat a doc_id and its text stand or fall
+    together. No rows give no rows.
     """
     every = stage(sketch(docs, s), "sketch")
     named = every.where("node != 0").groupBy("node").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"))
@@ -332,12 +333,12 @@ def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
     moved = joined.join(firsts, "label").select("node", "component")
     alone = whole.join(labels, "node", "left_anti").select("node", F.col("first_id").alias("component"))
     told = stage(moved.union(alone).withColumnRenamed("node", "told_node"), "told")
-    out = every.select("doc_id", "n_shingles", "node").join(sized(told), F.col("node") == F.col("told_node"), "left")
-    out = out.select("doc_id", "n_shingles", F.when(F.col("told_node").isNull(), F.col("doc_id")).otherwise(F.col("component")).alias("component_id"), "node")
+    out = every.select("doc_id", "fingerprint", "n_shingles", "node").join(sized(told), F.col("node") == F.col("told_node"), "left")
+    out = out.select("doc_id", "fingerprint", "n_shingles", F.when(F.col("told_node").isNull(), F.col("doc_id")).otherwise(F.col("component")).alias("component_id"), "node")
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
 def drop_near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
     """The rows of ``docs``, all columns, of which each component keeps the one with the smallest doc_id."""
-    lost = near_duplicates(docs, s).where("not kept").select("doc_id", F.lit(0).alias("fingerprint"))
-    return without(docs, lost, F.lit(0))
+    lost = near_duplicates(docs, s).where("not kept").select("doc_id", "fingerprint")
+    return without(docs, lost, F.xxhash64("text"))

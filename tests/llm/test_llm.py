@@ -204,6 +204,19 @@ def test_near_duplicates_odd(odd, empty):
     assert near_dedup.drop_near_duplicates(odd).columns == odd.columns
 
 
+def near_texts(name):
+    """A text and two near copies of it."""
+    words = [f"{name}{i}" for i in range(60)]
+    return [" ".join(words), " ".join([*words[:-1], "x"]), " ".join(["y", *words[1:]])]
+
+
+def test_near_duplicates_drop_rows_not_ids(spark):
+    a, b, c = near_texts("a"), near_texts("b"), near_texts("c")
+    rows = [(1, a[0]), (None, a[1]), (None, "a text of its own without an id"), (2, b[0]), (3, b[1]), (3, "another text under the same id"), (4, c[0]), (5, None)]
+    got = near_dedup.drop_near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert collections.Counter(map(tuple, got)) == collections.Counter(r for r in rows if r[1] not in (a[1], b[1]))
+
+
 def test_components(spark):
     rng = random.Random(1)
     links = [(i, i + 1) for i in range(100, 160)] + [(rng.randrange(40), rng.randrange(40)) for _ in range(25)] + [(None, 3), (5, 5)]
