@@ -80,3 +80,17 @@ def drop_duplicates(docs: DataFrame) -> DataFrame:
 
     lost = refine(docs).where("not kept").select("doc_id", "fingerprint")
     return without(docs, lost, F.xxhash64(normalised(F.col("text"))))
+
+
+def keep_one(docs: DataFrame) -> DataFrame:
+    """The rows of ``docs``, all columns, exactly one of each group of equal texts: one with the smallest doc_id.
+
+    Unlike ``drop_duplicates`` this also thins rows that repeat a doc_id and its text,
+    and groups whose ids are all null.
+    """
+    from catseries.llm.rows import one_of, without
+
+    found = stage(refine(docs), "exact-found")
+    left = without(docs, found.where("not kept").select("doc_id", "fingerprint"), F.xxhash64(normalised(F.col("text"))))
+    tied = found.where("kept AND group_size > 1").groupBy("doc_id", "fingerprint").agg(F.count("*").alias("n")).where("n > 1")
+    return one_of(left, tied.select("doc_id", "fingerprint"), F.xxhash64(normalised(F.col("text"))))

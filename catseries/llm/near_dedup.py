@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from catseries.llm.components import components
-from catseries.llm.rows import sized, without
+from catseries.llm.rows import one_of, sized, without
 from catseries.llm.wordhash import hash_words, mix, text_groups
 from catseries.session import small_batches, stage
 
@@ -276,7 +276,7 @@ def _blocks(rows: DataFrame, s: Settings) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
-    """Per row of ``docs`` (doc_id, text): doc_id, fingerprint, n_shingles, component_id, kept.
+    """Per row of ``docs`` (doc_id, text): doc_id, fingerprint, n_shingles, component_id, linked, kept.
 
     1. Texts with equal sets become one node. 2. Nodes that share a band are
     candidates: every node of a bucket is held against two of them, its least and its
@@ -287,7 +287,8 @@ def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
     A text without words has an empty set and links with nothing. A null doc_id is
     never a component_id unless no row of the component has an id; such rows are kept
     only then. Rows that repeat a doc_id and its text stand or fall
-    together. No rows give no rows.
+    together. ``linked`` names the component of a text that is not alone, also where
+    component_id is null; it is null for others. No rows give no rows.
     """
     every = stage(sketch(docs, s), "sketch")
     named = every.where("node != 0").groupBy("node").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"))
@@ -330,15 +331,21 @@ def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
     # the smallest doc_id of each component, then of each node that is not alone
     joined = labels.join(named.select("node", "first_id"), "node")
     firsts = stage(joined.groupBy("label").agg(F.min("first_id").alias("component")), "firsts")
-    moved = joined.join(firsts, "label").select("node", "component")
-    alone = whole.join(labels, "node", "left_anti").select("node", F.col("first_id").alias("component"))
+    moved = joined.join(firsts, "label").select("node", "component", F.col("label").alias("linked"))
+    alone = whole.join(labels, "node", "left_anti").select("node", F.col("first_id").alias("component"), F.col("node").alias("linked"))
     told = stage(moved.union(alone).withColumnRenamed("node", "told_node"), "told")
     out = every.select("doc_id", "fingerprint", "n_shingles", "node").join(sized(told), F.col("node") == F.col("told_node"), "left")
-    out = out.select("doc_id", "fingerprint", "n_shingles", F.when(F.col("told_node").isNull(), F.col("doc_id")).otherwise(F.col("component")).alias("component_id"), "node")
+    out = out.select("doc_id", "fingerprint", "n_shingles", F.when(F.col("told_node").isNull(), F.col("doc_id")).otherwise(F.col("component")).alias("component_id"), "linked")
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
 def drop_near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
-    """The rows of ``docs``, all columns, of which each component keeps the one with the smallest doc_id."""
-    lost = near_duplicates(docs, s).where("not kept").select("doc_id", "fingerprint")
-    return without(docs, lost, F.xxhash64("text"))
+    """The rows of ``docs``, all columns, of which each component keeps exactly one: of those with the smallest doc_id the one with the least text hash."""
+    found = stage(near_duplicates(docs, s).where("linked IS NOT NULL").select("doc_id", "fingerprint", "linked", "kept"), "near-found")
+    # rows that tie on the smallest doc_id: repeated ids, or ids that are all null
+    ties = found.where("kept").groupBy("linked").agg(F.min("fingerprint").alias("least"), F.count("*").alias("n")).where("n > 1")
+    ties = stage(ties.select(F.col("linked").alias("tie"), "least"), "near-ties")
+    among = found.where("kept").join(sized(ties), F.col("linked") == F.col("tie"))
+    lost = found.where("not kept").select("doc_id", "fingerprint").union(among.where("fingerprint != least").select("doc_id", "fingerprint"))
+    left = without(docs, lost, F.xxhash64("text"))
+    return one_of(left, among.where("fingerprint = least").select("doc_id", "fingerprint").distinct(), F.xxhash64("text"))

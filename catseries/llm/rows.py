@@ -21,3 +21,15 @@ def without(docs: DataFrame, lost: DataFrame, fingerprint: Column) -> DataFrame:
     lost = stage(lost.select(F.col("doc_id").alias("lost_id"), F.col("fingerprint").alias("lost_print")).distinct(), "lost")
     same = docs["doc_id"].eqNullSafe(F.col("lost_id")) & (fingerprint == F.col("lost_print"))
     return docs.join(sized(lost), same, "left_anti")
+
+
+def one_of(docs: DataFrame, tied: DataFrame, fingerprint: Column) -> DataFrame:
+    """``docs`` with one row for each (doc_id, fingerprint) in ``tied``, all other rows as they are; null ids match null ids."""
+    tied = stage(tied.select(F.col("doc_id").alias("tied_id"), F.col("fingerprint").alias("tied_print")), "tied")
+    if not tied.limit(1).count():
+        return docs
+    same = docs["doc_id"].eqNullSafe(F.col("tied_id")) & (fingerprint == F.col("tied_print"))
+    found = docs.join(sized(tied), same, "left_semi")
+    first = [F.first(F.struct(*docs.columns)).alias("row")]
+    found = found.groupBy("doc_id", fingerprint.alias("tied_print")).agg(*first).select("row.*")
+    return docs.join(sized(tied), same, "left_anti").unionByName(found)

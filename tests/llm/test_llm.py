@@ -217,6 +217,23 @@ def test_near_duplicates_drop_rows_not_ids(spark):
     assert collections.Counter(map(tuple, got)) == collections.Counter(r for r in rows if r[1] not in (a[1], b[1]))
 
 
+def test_dedup_stages_keep_one_of_each_group(spark, odd):
+    """Repeated rows and ids, and groups without any id: one row stays; texts of their own all stay."""
+    import corpus_pipeline
+
+    a, b, c = near_texts("a"), near_texts("b"), near_texts("c")
+    rows = [(1, a[0]), (1, a[0]), (1, a[0]), (None, b[0]), (None, b[0]), (2, c[0]), (2, c[0]), (None, "alone"), (None, "alone too")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    exact = corpus_pipeline.drop_exact_copies(spark, df, "")
+    assert collections.Counter(map(tuple, exact.collect())) == collections.Counter(set(rows))
+    more = [(1, a[1]), (2, c[1]), (None, b[1])]
+    got = corpus_pipeline.drop_near_copies(spark, spark.createDataFrame(rows + more, "doc_id long, text string"), "").collect()
+    group = lambda text: next((k for k, texts in enumerate((a, b, c)) if text in texts), text)
+    assert collections.Counter((r["doc_id"], group(r["text"])) for r in got) == collections.Counter([(1, 0), (None, 1), (2, 2), (None, "alone"), (None, "alone too")])
+    exact = corpus_pipeline.drop_exact_copies(spark, odd, "")
+    assert exact.columns == odd.columns and exact.count() == len({re.sub(r"[\x20\x09-\x0D]+", " ", r["text"] or "") for r in odd.collect()})
+
+
 def test_components(spark):
     rng = random.Random(1)
     links = [(i, i + 1) for i in range(100, 160)] + [(rng.randrange(40), rng.randrange(40)) for _ in range(25)] + [(None, 3), (5, 5)]
