@@ -420,6 +420,19 @@ def test_html_boilerplate_of_a_host(spark):
     assert got[10].startswith(shared) and got[11] == "" and got[None] == "" and got[12] == "T&x yz"
 
 
+def test_html_cuts_shared_runs_and_counts_contents(spark):
+    lead = " ".join(f"lead{i}" for i in range(30))
+    own = lambda i: " ".join(f"own{i}x{j}" for j in range(31))
+    rows = [(i, f"http://a.com/{i}", f"<body><p>{lead} {own(i)}</p>") for i in range(3)]
+    rows += [(5, "http://b.com/5", f"<p>{own(5)}</p>")] * 3 + [(6 + i, f"http://b.com/copy{i}", f"<nav>{i}</nav><p>{own(6)}</p>") for i in range(3)]
+    rows += [(10 + i, None, f"<p>{own(10)}</p><p>{own(11)}</p>") for i in range(3)]
+    want = [(i, own(i)) for i in range(3)] + [(5, own(5))] * 3 + [(6 + i, own(6)) for i in range(3)] + [(10 + i, f"{own(10)} {own(11)}") for i in range(3)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    for pages in (df.coalesce(1), df.repartition(4)):
+        got = html_extract.extract(pages).collect()
+        assert sorted((r["page_id"], r["text"]) for r in got) == want
+
+
 def test_suffix_classes_equal_prefixes():
     rng = np.random.default_rng(0)
     owner = np.repeat(np.arange(9), rng.integers(1, 30, 9))
