@@ -1,4 +1,4 @@
-"""Byte-level BPE by corpus-level merge replay, and its decoding."""
+"""Byte-level BPE by merge replay over groups of texts, and its decoding."""
 
 from __future__ import annotations
 
