@@ -14,8 +14,11 @@ from pyspark.sql import functions as F
 
 from catseries.functions.codec import FeatureCodec
 from catseries.operators import envelope, knn, warp
+from catseries.session import small_batches
 
 DEFAULT_FLEX = 4
+GROUP = 32  # series that are aligned together with one query
+GROUP_CELLS = 1 << 15  # cells of a step when many queries are aligned together
 Blocks = tuple[np.ndarray, np.ndarray]  # patterns and fixed masks, a row of words each
 
 
@@ -86,7 +89,7 @@ def each_series(db: DataFrame, codec: FeatureCodec, kernel: Callable[[Blocks], t
             yield pa.RecordBatch.from_arrays([pa.array([None if x is None else x.item() if hasattr(x, "item") else x for x in c], kind) for c, kind in zip(columns, kinds, strict=True)], names=["series_id", *names])
 
     kinds = [pa.int64(), *({"long": pa.int64(), "double": pa.float64(), "boolean": pa.bool_()}[c.split()[1]] for c in schema.split(", "))]
-    return db.select("series_id", "pat", "fixed").mapInArrow(run, "series_id long, " + schema)
+    return small_batches(db).select("series_id", "pat", "fixed").mapInArrow(run, "series_id long, " + schema)
 
 
 def full_distance(db: DataFrame, codec: FeatureCodec, clip: Clip, subspace=None) -> DataFrame:
@@ -107,10 +110,15 @@ def sub_distance(db: DataFrame, codec: FeatureCodec, clip: Clip, cutoff: int | N
 
         return each_series(db, codec, spanned, "distance long, first long, last long")
     if cutoff is None:
-        return each_series(db, codec, lambda b: (warp.sub_scan(warp.block_costs(codec, b, clip.blocks, subspace)), len(b[0]) * len(clip.pattern)), "distance long, cells long")
+        return _aligned(db, codec, clip, None, None, subspace)
     return each_series(db, codec, lambda b: warp.sub_pruned(warp.Costs(codec, b, clip.blocks, subspace), cutoff), "distance long, cells long")
 
 
+def sub_runs(db: DataFrame, codec: FeatureCodec, clip: Clip, subspace=None) -> DataFrame:
+    """series_id, distance by the naive way: every contiguous part of every series aligned anew. For short series."""
+    return each_series(db, codec, lambda b: (warp.enumerate_subruns(warp.block_costs(codec, b, clip.blocks, subspace)),), "distance long")
+
+
 def lockstep(db: DataFrame, codec: FeatureCodec, clip: Clip, subspace=None) -> DataFrame:
     """series_id, distance without warping: the best part of equal length; null for shorter series."""
     return each_series(db, codec, lambda b: (warp.lockstep(warp.block_costs(codec, b, clip.blocks, subspace)),), "distance long")
@@ -155,105 +163,138 @@ def native_distance(db: DataFrame, codec: FeatureCodec, clip: Clip) -> DataFrame
 
 
 def seed_cutoff(db: DataFrame, codec: FeatureCodec, clip: Clip, k: int, subspace=None) -> int | None:
-    """The kth distance among the k series of least bound; None if there are fewer. Only k rows come to the driver."""
-    seeds = [r["series_id"] for r in cheap_bound(db, codec, clip, subspace).orderBy("bound", "series_id").limit(k).collect()]
+    """The kth distance among the k series of least wide bound; None if there are fewer. Only k rows come to the driver."""
+    bounds = each_series(db, codec, lambda b: (warp.wide_bound(codec, b, clip.blocks, subspace),), "bound long")
+    seeds = [r["series_id"] for r in bounds.orderBy("bound", "series_id").limit(k).collect()]
     if len(seeds) < k:
         return None
     rows = sub_distance(db.where(F.col("series_id").isin(*seeds)), codec, clip, subspace=subspace).collect()
     return max(r["distance"] for r in rows)
 
 
-def nearest(db: DataFrame, codec: FeatureCodec, clip: Clip, k: int = 4, exclude: Sequence[int] = (), abandon: bool = True, mode: str = "sub", subspace=None, with_cells: bool = False) -> DataFrame:
+def nearest(db: DataFrame, codec: FeatureCodec, clip: Clip, k: int = 4, exclude: Sequence[int] = (), abandon: bool = True, mode: str = "sub", subspace=None, with_cells: bool = False, seed: bool = True) -> DataFrame:
     """The ``k`` series of least distance to the clip, ties by series_id: series_id, distance, rank.
 
-    With ``abandon`` a cutoff comes from k likely series, then every task takes its
-    series by ascending bound, stops at the first bound above the cutoff, and lowers the
-    cutoff as its own kth best falls. A series beyond the cutoff is never among the k best.
+    With ``abandon`` a cutoff comes from the k series of least bound (``seed``); then every
+    task takes its series by ascending bound, stops at the first bound above the cutoff
+    or its own kth best, and fills matrices no further than that allows. A series left
+    out so is never among the k best. ``with_cells`` gives all series instead, with the cells compared for each.
     """
     if k < 1:
         raise ValueError("k below 1")
     rows = db.where(~F.col("series_id").isin(*exclude)) if exclude else db
     if mode == "full":
         return knn.top(full_distance(rows, codec, clip, subspace), k)
-    if not abandon:
-        found = sub_distance(rows, codec, clip, subspace=subspace)
-    else:
-        found = _abandoning(rows, codec, clip, k, seed_cutoff(rows, codec, clip, k, subspace), subspace)
+    found = _aligned(rows, codec, clip, k if abandon else None, seed_cutoff(rows, codec, clip, k, subspace) if abandon and seed else None, subspace)
     if with_cells:
         return found
     return knn.top(found.where("distance IS NOT NULL").select("series_id", "distance"), k)
 
 
-def _abandoning(db: DataFrame, codec: FeatureCodec, clip: Clip, k: int, cutoff: int | None, subspace) -> DataFrame:
-    """series_id, distance (null beyond the cutoff), cells."""
+def _best_first(codec: FeatureCodec, series: list[tuple[int, Blocks]], query: Blocks, k: int, best: list[int], cutoff: int | None, subspace=None) -> Iterator[tuple[int, int | None, int]]:
+    """(series_id, distance or None beyond the cutoff, cells) of every series, the most promising first.
+
+    ``best`` holds the k least distances seen so far, negated; it goes on from call to call.
+    """
+    limit = int(warp.INF) if cutoff is None else cutoff
+    limit = min(limit, -best[0]) if len(best) == k else limit
+    ranked = sorted((warp.wide_bound(codec, b, query, subspace), i) for i, (_, b) in enumerate(series))
+    tested = [len(query[0]) * -(-len(b[0]) // warp.WIDE) for _, b in series]  # cells of the bounds
+    at = 0
+    while at < len(ranked) and ranked[at][0] <= limit:
+        group = [i for bound, i in ranked[at : at + (GROUP if len(best) == k else k)] if bound <= limit]
+        found, cells = warp.sub_many(codec, [series[i][1] for i in group], query, None if limit == warp.INF else limit, subspace)
+        for i, d in zip(group, found.tolist(), strict=True):
+            yield series[i][0], d if d < warp.INF else None, tested[i] + cells // len(group)
+            if d < warp.INF:
+                heapq.heappush(best, -d)
+                if len(best) > k:
+                    heapq.heappop(best)
+        limit = min(limit, -best[0]) if len(best) == k else limit
+        at += len(group)
+    for _, i in ranked[at:]:
+        yield series[i][0], None, tested[i]
+
+
+def _aligned(db: DataFrame, codec: FeatureCodec, clip: Clip, k: int | None, cutoff: int | None, subspace) -> DataFrame:
+    """series_id, distance, cells; with ``k`` the distance is null beyond the kth best of a task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        best: list[int] = []  # the k least distances of this task, negated
-        limit = int(warp.INF) if cutoff is None else cutoff
+        best: list[int] = []
         for batch in batches:
             series = list(_rows(batch, codec.n_words))
-            costs = [warp.block_costs(codec, b, clip.blocks, subspace) for _, b in series]
-            out = []
-            for bound, i in sorted((int(warp.cheap_bound(c)), i) for i, c in enumerate(costs)):
-                if bound > limit:
-                    out.append((series[i][0], None, 0))
-                    continue
-                filled = costs[i]
-                d, cells = warp.sub_pruned(_Ready(filled), limit)
-                out.append((series[i][0], None if d is None else int(d), int(cells)))
-                if d is not None:
-                    heapq.heappush(best, -int(d))
-                    if len(best) > k:
-                        heapq.heappop(best)
-                    if len(best) == k:
-                        limit = min(limit, -best[0])
+            if k is not None:
+                out = list(_best_first(codec, series, clip.blocks, k, best, cutoff, subspace))
+            else:
+                out = []
+                for at in range(0, len(series), GROUP):
+                    part = series[at : at + GROUP]
+                    found, _ = warp.sub_many(codec, [b for _, b in part], clip.blocks, None, subspace)
+                    out += [(s, d, len(b[0]) * len(clip.pattern)) for (s, b), d in zip(part, found.tolist(), strict=True)]
             ids, ds, cells = zip(*out, strict=True) if out else ((), (), ())
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(ds, pa.int64()), pa.array(cells, pa.int64())], names=["series_id", "distance", "cells"])
 
-    return db.select("series_id", "pat", "fixed").mapInArrow(run, "series_id long, distance long, cells long")
-
-
-class _Ready:
-    """A filled cost matrix behind the interface of warp.Costs."""
-
-    def __init__(self, cost: np.ndarray) -> None:
-        self.cost, self.shape = cost, cost.shape
+    return small_batches(db).select("series_id", "pat", "fixed").mapInArrow(run, "series_id long, distance long, cells long")
 
-    def __call__(self, i: int, a: int, b: int) -> np.ndarray:
-        return self.cost[i, a:b]
 
+#: Most series of one block of queries, and of one block of the database, that a task compares.
+QUERY_BLOCK, SERIES_BLOCK = 64, 512
 
-#: Most bytes of query blocks that classify_1nn sends along with its tasks.
-QUERY_BYTES = 64 << 20
 
+def nearest_of_each(db: DataFrame, codec: FeatureCodec, queries: DataFrame, k: int = 1, leave_one_out: bool = True, abandon: bool = True) -> DataFrame:
+    """query_id, series_id, distance, rank: the ``k`` nearest other series of each packed query series, ties by series_id.
 
-def classify_1nn(db: DataFrame, codec: FeatureCodec, queries: DataFrame, leave_one_out: bool = True) -> DataFrame:
-    """query_id, series_id, distance: the nearest other series of each packed query series.
-
-    ``queries`` (query_id, own_id, pat, fixed) are few; own_id is the series a query must
-    not find. Each task keeps its best for every query, so only tasks x queries rows are shuffled.
+    ``queries`` (query_id, own_id, pat, fixed); own_id is the series a query must not find.
+    Both sides are dealt into blocks of a bounded number of rows and every two blocks meet
+    in a task, so neither side is collected, and a task keeps k rows for each query.
     """
-    rows = queries.select("query_id", "own_id", "pat", "fixed").collect()
-    if sum(16 * len(r["pat"]) for r in rows) > QUERY_BYTES:
-        raise ValueError("too many queries at once: send them in parts")
-    given = [(r["query_id"], r["own_id"], tuple(np.array(r[c], np.int64).reshape(-1, codec.n_words) for c in ("pat", "fixed"))) for r in rows]
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        best: dict[int, tuple[int, int]] = {}
-        for batch in batches:
-            series = list(_rows(batch, codec.n_words))
-            for query, own, blocks in given:
-                others = [(s, b) for s, b in series if not leave_one_out or s != own]
-                for start in range(0, len(others), 32):
-                    part = others[start : start + 32]
-                    found = warp.sub_batch([warp.block_costs(codec, b, blocks) for _, b in part])
-                    least = min(zip(found.tolist(), (s for s, _ in part), strict=True))
-                    best[query] = min(best.get(query, least), least)
-        yield pa.RecordBatch.from_arrays([pa.array(list(best), pa.int64()), pa.array([s for _, s in best.values()], pa.int64()), pa.array([d for d, _ in best.values()], pa.int64())], names=["query_id", "series_id", "distance"])
-
-    found = db.select("series_id", "pat", "fixed").mapInArrow(run, "query_id long, series_id long, distance long")
-    nearest_one = F.min(F.struct("distance", "series_id"))
-    return found.groupBy("query_id").agg(nearest_one.alias("b")).select("query_id", "b.series_id", "b.distance")
+    if k < 1:
+        raise ValueError("k below 1")
+    q_count, s_count, tasks = queries.count(), db.count(), 4 * db.sparkSession.sparkContext.defaultParallelism
+    q_blocks = max(1, -(-q_count // QUERY_BLOCK))
+    s_blocks = max(1, -(-s_count // SERIES_BLOCK), min(s_count, -(-tasks // q_blocks)))
+    deal = lambda c, n: F.pmod(F.xxhash64(c, F.lit("deal")), F.lit(n)).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+    left = db.select("series_id", "pat", "fixed", deal("series_id", s_blocks).alias("s_block"), every(q_blocks).alias("q_block"))
+    right = queries.select("query_id", "own_id", "pat", "fixed", deal("query_id", q_blocks).alias("q_block"), every(s_blocks).alias("s_block"))
+
+    def meet(rows: pa.Table, asked: pa.Table) -> pa.Table:
+        out: list[tuple[int, int, int]] = []
+        if len(rows) and len(asked):
+            batch = lambda t, name: pa.RecordBatch.from_arrays([t.column(c).combine_chunks() for c in (name, "pat", "fixed")], names=["series_id", "pat", "fixed"])
+            series, given = (list(_rows(batch(t, name), codec.n_words)) for t, name in ((rows, "series_id"), (asked, "query_id")))
+            owns = asked.column("own_id").to_pylist() if leave_one_out else [None] * len(given)
+            whole = None if abandon else _all_pairs(codec, series, [b for _, b in given])
+            for i, ((query, blocks), own) in enumerate(zip(given, owns, strict=True)):
+                if abandon:
+                    found = [(d, s) for s, d, _ in _best_first(codec, [x for x in series if x[0] != own], blocks, k, [], None) if d is not None]
+                else:
+                    found = [(d, s) for (s, _), d in zip(series, whole[:, i].tolist(), strict=True) if s != own]
+                out += [(query, s, d) for d, s in heapq.nsmallest(k, found)]
+        columns = list(zip(*out, strict=True)) or [(), (), ()]
+        return pa.table({n: pa.array(c, pa.int64()) for n, c in zip(("query_id", "series_id", "distance"), columns, strict=True)})
+
+    keys = ["q_block", "s_block"]
+    parts = min(q_blocks * s_blocks, 10_000)  # given, since Spark would put these small but costly blocks into few tasks
+    left, right = left.repartition(parts, *keys), right.repartition(parts, *keys)
+    found = left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(meet, "query_id long, series_id long, distance long")
+    return knn.top_per(found, ["query_id"], k)
+
+
+def _all_pairs(codec: FeatureCodec, series: list[tuple[int, Blocks]], queries: list[Blocks]) -> np.ndarray:
+    """Distances of a block of series (rows) to a block of queries, series of like length together."""
+    out = np.empty((len(series), len(queries)), np.int64)
+    order = sorted(range(len(series)), key=lambda i: len(series[i][1][0]))
+    group = max(1, GROUP_CELLS // max(1, len(queries) * max(len(q) for q, _ in queries)))
+    for at in range(0, len(order), group):
+        part = order[at : at + group]
+        out[part] = warp.sub_cross(codec, [series[i][1] for i in part], queries)
+    return out
+
+
+def classify_1nn(db: DataFrame, codec: FeatureCodec, queries: DataFrame, leave_one_out: bool = True, abandon: bool = True) -> DataFrame:
+    """query_id, series_id, distance: the nearest other series of each packed query series."""
+    return nearest_of_each(db, codec, queries, 1, leave_one_out, abandon).drop("rank")
 
 
 def nearest_refined(db_blocks: DataFrame, db_frames: DataFrame, codec: FeatureCodec, words: np.ndarray, max_flex: int, k: int = 4) -> DataFrame:

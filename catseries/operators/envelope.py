@@ -51,6 +51,22 @@ def of_group(frames: DataFrame, codec: FeatureCodec, keys: Sequence[str], order:
     return out.withColumn("flex", flexible(codec, masks(codec)))
 
 
+def of_group_arrow(frames: DataFrame, codec: FeatureCodec, keys: Sequence[str], order: str = "t") -> DataFrame:
+    """``of_group`` on Arrow tables, a group at a time: a cross-check, since a group must fit one task."""
+    words, used = codec.words, np.array(codec.used, np.int64)
+
+    def run(table: pa.Table) -> pa.Table:
+        x = np.stack([table.column(w).to_numpy() for w in words], axis=1)
+        first = x[int(np.argmin(table.column(order).to_numpy()))]
+        fixed = used & ~(np.bitwise_or.reduce(x) ^ np.bitwise_and.reduce(x))
+        made = [len(x), *first.tolist(), *fixed.tolist(), int(np.bitwise_count(used ^ fixed).sum())]
+        return pa.table({**{k: table.column(k)[:1] for k in keys}, **{n: pa.array([v], pa.int64()) for n, v in zip(names, made, strict=True)}})
+
+    names = ["n", *(f"p{i}" for i in range(len(words))), *(f"m{i}" for i in range(len(words))), "flex"]
+    shape = ", ".join([f"{k} {frames.schema[k].dataType.simpleString()}" for k in keys] + [f"{n} long" for n in names])
+    return frames.select(*keys, order, *words).groupBy(*keys).applyInArrow(run, shape)
+
+
 def flexible(codec: FeatureCodec, fixed: Sequence[Column]) -> Column:
     used = [F.lit(u).cast("long") for u in codec.used]
     return reduce(lambda a, b: a + b, [F.bit_count(u.bitwiseXOR(f.bitwiseAND(u))).cast("long") for u, f in zip(used, fixed, strict=True)])

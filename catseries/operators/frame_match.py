@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from functools import reduce
+
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from catseries.functions import distance
@@ -68,17 +70,19 @@ def identical_groups(frames: DataFrame, codec: FeatureCodec, subspace=None) -> D
 
 
 def identical_pairs(frames: DataFrame, codec: FeatureCodec, subspace=None) -> DataFrame:
-    """Pairs of different words that agree in the subspace: left and right word, frames of each.
+    """Words that agree in the subspace, as links: every word with the least word of its group, and the frames of each.
 
-    Equal frames are grouped before the join, so its keys carry distinct words only.
+    Equal frames are grouped first, then words by their masked bits, so a group of n words gives n - 1 links
+    and no pair is formed; two words agree if they are linked with the same one.
     """
+    own = F.struct(*codec.words)
     distinct = frames.groupBy(*codec.words).agg(F.count("*").alias("frames"))
-    keyed = distinct.select(*(k.alias(f"k{i}") for i, k in enumerate(distance.masked(codec, codec.columns(), subspace))), *codec.words, "frames")
+    keyed = distinct.select(*(k.alias(f"k{i}") for i, k in enumerate(distance.masked(codec, codec.columns(), subspace))), own.alias("word"), "frames")
     keys = [c for c in keyed.columns if c.startswith("k")]
-    left = keyed.withColumnsRenamed({c: f"a_{c}" for c in (*codec.words, "frames")})
-    right = keyed.withColumnsRenamed({c: f"b_{c}" for c in (*codec.words, "frames")})
-    order = F.struct(*(f"a_{w}" for w in codec.words)) < F.struct(*(f"b_{w}" for w in codec.words))
-    return left.join(right, keys).where(order).drop(*keys)
+    # the least word of each group is found by a partial aggregate, so a large group does not meet in one task before the join
+    least = keyed.groupBy(*keys).agg(F.min(F.struct("word", "frames")).alias("least"))
+    linked = keyed.join(least, keys).where(F.col("word") != F.col("least.word"))
+    return linked.select(*(F.col(f"least.word.{w}").alias(f"a_{w}") for w in codec.words), F.col("least.frames").alias("a_frames"), *(F.col(f"word.{w}").alias(f"b_{w}") for w in codec.words), F.col("frames").alias("b_frames"))
 
 
 def nearest(frames: DataFrame, codec: FeatureCodec, sketch: Sketch, k: int) -> DataFrame:
@@ -86,3 +90,40 @@ def nearest(frames: DataFrame, codec: FeatureCodec, sketch: Sketch, k: int) -> D
     if k < 1:
         raise ValueError("k below 1")
     return scan(frames, codec, sketch).orderBy("distance", "series_id", "t").limit(k)
+
+
+#: Successive words by which places of a sequence are looked up.
+ANCHOR = 4
+
+
+def _collapsed(frames: DataFrame, codec: FeatureCodec) -> DataFrame:
+    """series_id, n, words of every series, where equal frames in a row are one; word i as a struct of the frame's words."""
+    order = Window.partitionBy("series_id").orderBy("t")
+    new = reduce(lambda a, b: a | b, [~F.lag(w).over(order).eqNullSafe(F.col(w)) for w in codec.words])
+    kept = frames.withColumn("new", new).where("new")
+    listed = kept.groupBy("series_id").agg(F.array_sort(F.collect_list(F.struct("t", *codec.words))).alias("b"))
+    words = F.transform("b", lambda b: F.struct(*(b[w].alias(w) for w in codec.words)))
+    return listed.select("series_id", F.size("b").alias("n"), words.alias("words"))
+
+
+def sequences(frames: DataFrame, queries: DataFrame, codec: FeatureCodec) -> DataFrame:
+    """query_id, series_id, at: where a series of ``queries`` stands in one of ``frames`` at warped distance 0.
+
+    Warping at no cost only repeats equal frames, so both sides are collapsed and compared
+    as lists. Places come from an equality join on the hash of ANCHOR words (of all, in a
+    shorter query); the whole query is then held against the series there.
+    """
+    series, asked = _collapsed(frames, codec), _collapsed(queries, codec)
+    lengths = F.least(F.lit(ANCHOR), F.col("n"))
+    asked = asked.select(F.col("series_id").alias("query_id"), F.col("n").alias("q_n"), F.col("words").alias("q_words"), lengths.alias("width"), F.xxhash64(F.slice("words", F.lit(1), lengths)).alias("anchor"))
+    widths = [r["width"] for r in asked.select("width").distinct().collect()]  # at most ANCHOR numbers
+    found = []
+    for width in widths:
+        # hashes are joined first; the list of a series goes along with hits only
+        places = F.when(F.col("n") >= width, F.transform(F.sequence(F.lit(1), F.col("n") - width + 1), lambda at: F.struct(at.alias("at"), F.xxhash64(F.slice(F.col("words"), at, F.lit(width))).alias("anchor"))))
+        hashed = series.select("series_id", F.inline(places))
+        hits = hashed.join(asked.where(F.col("width") == width), "anchor").select("series_id", "at", "query_id", "q_n", "q_words")
+        found.append(hits.join(series.select("series_id", "words"), "series_id").where(F.slice("words", F.col("at"), F.col("q_n")) == F.col("q_words")))
+    if not found:
+        return frames.sparkSession.createDataFrame([], "query_id long, series_id long, at long")
+    return reduce(DataFrame.unionByName, found).select("query_id", "series_id", F.col("at").cast("long").alias("at"))

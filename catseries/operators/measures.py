@@ -3,14 +3,15 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Callable, Sequence
+from collections.abc import Callable, Mapping, Sequence
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from catseries.functions.codec import FeatureCodec
 from catseries.functions.predicates import Sketch, sketch_distance
 from catseries.operators import envelope
+from catseries.session import stage, unstage
 
 
 def run_noop(df: DataFrame) -> None:
@@ -27,10 +28,34 @@ def timed(make: Callable[[], DataFrame], repeat: int = 3) -> float:
     return (time.perf_counter() - start) / repeat
 
 
-def speedup(slow: float, fast: float) -> float:
+def speedup(slow, fast):
+    """How many times less ``fast`` is: of numbers, or as a column of columns."""
+    if isinstance(fast, Column):
+        return slow / fast
     return slow / fast if fast else float("inf")
 
 
+def pivoted(sweep: DataFrame, rows: str, columns: str, value: str, wanted: Sequence, prefix: str = "") -> DataFrame:
+    """A sweep as a table: a row for each value of ``rows``, a column for each of ``wanted``."""
+    wide = sweep.groupBy(rows).pivot(columns, list(wanted)).agg(F.sum(value))
+    return wide.withColumnsRenamed({str(c): f"{prefix}{c}" for c in wanted})
+
+
+def storage_bytes(sets: Mapping[str, tuple[DataFrame, DataFrame]]) -> DataFrame:
+    """set, packed_bytes, original_bytes and ratio: what Parquet takes for frames and for the numbers behind them."""
+    spark = next(iter(sets.values()))[0].sparkSession
+    rows = []
+    for name, pair in sets.items():
+        sizes = []
+        for df in pair:
+            held = stage(df, "storage")
+            folder = spark._jvm.org.apache.hadoop.fs.Path(held.inputFiles()[0].rsplit("/", 1)[0])
+            sizes.append(int(folder.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(folder).getLength()))
+            unstage(held)
+        rows.append((name, *sizes, sizes[1] / sizes[0]))
+    return spark.createDataFrame(rows, "set string, packed_bytes long, original_bytes long, ratio double")
+
+
 def error_rate(predicted: DataFrame, truth: DataFrame) -> DataFrame:
     """queries, wrong, error_rate from predicted (query_id, label) and truth (query_id, label); a query without prediction is wrong."""
     joined = truth.withColumnRenamed("label", "wanted").join(predicted.withColumnRenamed("label", "got"), "query_id", "left")

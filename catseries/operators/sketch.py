@@ -2,8 +2,8 @@
 
 Three plans give the same result. ``window`` computes all sketch distances in one pass and
 runs m window minima over one sort. ``join`` finds the matches of every sketch by a scan
-and joins them step by step. ``incremental`` looks for the next sketch only in the
-windows after the survivors of the last.
+and joins them step by step. ``incremental`` scans for the first sketch and looks for all
+others only in the windows that its matches reach.
 """
 
 from __future__ import annotations
@@ -30,15 +30,17 @@ def chains(frames: DataFrame, codec: FeatureCodec, query: SketchQuery, plan: str
 
     ``time`` is the column gaps are measured in: 't' (rows) or one of seconds. ``segments``
     (frames then carry seg_id) prune the scans of 'join' and the first of 'incremental'.
-    ``cutoff`` drops chains that cost more.
+    ``cutoff`` drops chains that cost more, as soon as they do.
     """
     query.checked(codec)
     if plan == "window":
         return _window(frames, codec, query, with_picks, time, cutoff)
     if plan == "join":
-        return _steps(frames, codec, query, with_picks, segments, time, cutoff, look_ahead=False)
+        return _steps(frames, codec, query, with_picks, segments, time, cutoff)
     if plan == "incremental":
-        return _steps(frames, codec, query, with_picks, segments, time, cutoff, look_ahead=True)
+        starts = stage(_starts(frames, codec, query, segments, time, cutoff), "starts")
+        near = reachable(frames, starts, _reach(query), time)
+        return _window(near, codec, query, with_picks, time, cutoff)
     raise ValueError(plan)
 
 
@@ -96,26 +98,40 @@ def _matches(frames: DataFrame, codec: FeatureCodec, sketch: Sketch, segments: D
     return frames.select("series_id", "t", *([time] if time != "t" else []), d.alias("distance")).where("distance IS NOT NULL")
 
 
-def reachable(frames: DataFrame, survivors: DataFrame, max_gap: int | None, time: str = "t") -> DataFrame:
-    """Frames in the windows that ``survivors`` reach: by (series, time bucket), each once."""
-    if max_gap is None:
-        return frames.join(survivors.select("series_id").distinct(), "series_id", "left_semi")
-    bucket = F.floor(F.col(time) / max_gap)
-    near = survivors.select("series_id", F.explode(F.array(bucket, bucket + 1)).alias("g_bucket")).distinct()
+def _reach(query: SketchQuery) -> int | None:
+    """How far after its first frame a chain can end."""
+    return None if query.max_gap is None else query.max_gap * (len(query.sketches) - 1)
+
+
+def _starts(frames: DataFrame, codec: FeatureCodec, query: SketchQuery, segments: DataFrame | None, time: str, cutoff: int | None) -> DataFrame:
+    """Frames at which a chain can begin."""
+    found = _matches(frames, codec, query.sketches[0], segments, time)
+    return found if cutoff is None else found.where(F.col("distance") <= cutoff)
+
+
+def reachable(frames: DataFrame, starts: DataFrame, reach: int | None, time: str = "t") -> DataFrame:
+    """Frames in the windows of length ``reach`` that begin at ``starts``, whole time buckets of them, each once.
+
+    The buckets of the starts are few where the first sketch is selective; a store that is
+    partitioned or sorted by series then skips what holds none of them.
+    """
+    if reach is None:
+        return frames.join(starts.select("series_id").distinct(), "series_id", "left_semi")
+    width = max(reach, 1)
+    bucket = F.floor(F.col(time) / width)
+    near = starts.select("series_id", F.explode(F.array(bucket, bucket + 1)).alias("g_bucket")).distinct()
     return frames.withColumn("g_bucket", bucket).join(near, ["series_id", "g_bucket"], "left_semi").drop("g_bucket")
 
 
-def _steps(frames, codec, query, with_picks, segments, time, cutoff, look_ahead: bool) -> DataFrame:
+def _steps(frames, codec, query, with_picks, segments, time, cutoff) -> DataFrame:
     keep = ["series_id", "t", *([time] if time != "t" else [])]
     now = None
-    for j, sketch in enumerate(query.sketches):
+    for sketch in query.sketches:
+        found = _matches(frames, codec, sketch, segments, time)
         if now is None:
-            found = _matches(frames, codec, sketch, segments, time)
             picks = F.array("t").alias("picks")
             now = found.select(*keep, F.col("distance").alias("cum"), *([picks] if with_picks else []))
         else:
-            rows = reachable(frames, now, query.max_gap, time) if look_ahead else frames
-            found = _matches(rows, codec, sketch, None if look_ahead else segments, time)
             pairs = gap_join(now, found, query.max_gap, time)
             cum = F.col("l.cum") + F.col("r.distance")
             value = F.struct(cum.alias("cum"), F.concat("l.picks", F.array("r.t")).alias("picks")) if with_picks else F.struct(cum.alias("cum"))
@@ -123,8 +139,6 @@ def _steps(frames, codec, query, with_picks, segments, time, cutoff, look_ahead:
             now = best.select(*keep, "best.*")
         if cutoff is not None:
             now = now.where(F.col("cum") <= cutoff)
-        if look_ahead and j < len(query.sketches) - 1:
-            now = stage(now, "survivors")  # read twice by the next step
     return now.drop(time) if time != "t" else now
 
 
@@ -142,8 +156,24 @@ def distances(frames: DataFrame, codec: FeatureCodec, query: SketchQuery, plan:
     return rows.select("series_id").distinct().join(best, "series_id", "left") if keep_unmatched else best
 
 
-def nearest(frames: DataFrame, codec: FeatureCodec, query: SketchQuery, k: int = 10, **options) -> DataFrame:
-    """The ``k`` series of least distance, ties by series_id, with rank."""
+def seed_cutoff(frames: DataFrame, codec: FeatureCodec, query: SketchQuery, k: int, parts: int = 16, **options) -> int | None:
+    """The kth distance among the series of one hash part in ``parts``: never below the kth of all. None if the part has fewer.
+
+    One row comes to the driver.
+    """
+    some = frames.where(F.pmod(F.xxhash64("series_id", F.lit("seed")), F.lit(parts)) == 0)
+    row = distances(some, codec, query, **options).orderBy("distance").limit(k).agg(F.count("*").alias("n"), F.max("distance").alias("kth")).first()
+    return row["kth"] if row["n"] == k else None
+
+
+def nearest(frames: DataFrame, codec: FeatureCodec, query: SketchQuery, k: int = 10, seed_parts: int | None = None, **options) -> DataFrame:
+    """The ``k`` series of least distance, ties by series_id, with rank.
+
+    With ``seed_parts`` a cutoff comes from one such part of the series first, and every
+    chain dearer than it is dropped at the step that makes it so.
+    """
+    if seed_parts:
+        options = options | {"cutoff": seed_cutoff(frames, codec, query, k, seed_parts, **options)}
     return knn.top(distances(frames, codec, query, **options), k)
 
 
@@ -153,18 +183,18 @@ def within(frames: DataFrame, codec: FeatureCodec, query: SketchQuery, radius: i
 
 
 def work(frames: DataFrame, codec: FeatureCodec, query: SketchQuery) -> DataFrame:
-    """Per step, what the plans do: matches of an independent scan, frames looked at by 'incremental', survivors."""
+    """Per step, what the plans do: matches of an independent scan, frames that 'incremental' looks at, ends of chains so far."""
     spark, out, now = frames.sparkSession, [], None
     everything = frames.count()
+    near = stage(reachable(frames, _starts(frames, codec, query, None, "t", None), _reach(query)), "near")
+    tested = near.count()
     for j, sketch in enumerate(query.sketches):
         matches = _matches(frames, codec, sketch, None, "t")
         if now is None:
-            tested, now = everything, matches.select("series_id", "t", F.col("distance").alias("cum"))
+            now = matches.select("series_id", "t", F.col("distance").alias("cum"))
         else:
-            near = reachable(frames, now, query.max_gap)
-            tested = near.count()
             pairs = gap_join(now, _matches(near, codec, sketch, None, "t"), query.max_gap)
             now = pairs.groupBy(F.col("r.series_id").alias("series_id"), F.col("r.t").alias("t")).agg(F.min(F.col("l.cum") + F.col("r.distance")).alias("cum"))
         now = stage(now, "work")
-        out.append((j + 1, everything, matches.count(), tested, now.count()))
+        out.append((j + 1, everything, matches.count(), tested if j else everything, now.count()))
     return spark.createDataFrame(out, "step int, frames long, scan_matches long, frames_tested long, survivors long")

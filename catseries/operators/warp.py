@@ -19,12 +19,15 @@ def count_hits(words: np.ndarray, low: Sequence[dict[int, int]]) -> np.ndarray:
     """Features with any set bit, of words along the last axis; ``low`` as in FeatureCodec.low_masks."""
     out = np.zeros(words.shape[:-1], np.int64)
     for w, masks in enumerate(low):
-        x = words[..., w]
+        x, seen = words[..., w], None
         for width, mask in masks.items():
             spread = x
             for k in range(1, width):
                 spread = spread | (x >> k)
-            out += np.bitwise_count(spread & mask)
+            # the lowest bits of features do not overlap, so one count does for all widths
+            seen = spread & mask if seen is None else seen | (spread & mask)
+        if seen is not None:
+            out += np.bitwise_count(seen)
     return out
 
 
@@ -54,7 +57,7 @@ def sub(cost: np.ndarray):
 
 def _step(prev: np.ndarray, column: np.ndarray, entry) -> np.ndarray:
     """The next column by prefix sums: P + running minimum of (cheapest way in - P before). Last axis: query."""
-    sums = np.cumsum(column, axis=-1)
+    sums = np.cumsum(column, axis=-1, dtype=column.dtype)
     ways = np.empty_like(prev)
     ways[..., 0] = entry
     np.minimum(prev[..., 1:], prev[..., :-1], out=ways[..., 1:])
@@ -162,9 +165,104 @@ class Costs:
         return count_hits((p[i] ^ q[a:b]) & m[i] & n[a:b], self.low)
 
 
+def _stacked(series: Sequence[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(order by falling length, lengths in that order, patterns, masks), the shorter ones filled up."""
+    order = np.argsort([-len(p) for p, _ in series], kind="stable")
+    lengths = np.array([len(series[i][0]) for i in order])
+    shape = len(series), int(lengths[0]), series[0][0].shape[1]
+    p, m = np.zeros(shape, np.int64), np.zeros(shape, np.int64)
+    for row, i in enumerate(order):
+        p[row, : lengths[row]], m[row, : lengths[row]] = series[i]
+    return order, lengths, p, m
+
+
+#: Rows above the limit that a column is filled to at once.
+AHEAD = 2
+
+
+def sub_many(codec: FeatureCodec, series: Sequence[tuple[np.ndarray, np.ndarray]], query: tuple[np.ndarray, np.ndarray], cutoff: int | None = None, subspace=None) -> tuple[np.ndarray, int]:
+    """(``sub`` of several series with one query, INF beyond ``cutoff``; cells compared), all series stepped together.
+
+    No cost matrix is kept: a column is compared when it is reached, and only up to the rows
+    that some series can still reach within the cutoff (the rule of ``sub_pruned``, a few rows at a time).
+    """
+    low, (q, n) = codec.low_masks(subspace), query
+    order, lengths, patterns, fixed = _stacked(series)
+    count, m = len(series), len(q)
+    bar = INF if cutoff is None else np.int64(cutoff)
+    prev, best = np.full((count, m), INF), np.full(count, INF)
+    limit, cells = (m if cutoff is None else 1), 0
+    alive_at = np.searchsorted(-lengths, -np.arange(lengths[0]), "left")
+    for at, alive in enumerate(alive_at.tolist()):
+        top = min(m, limit + AHEAD)
+        p, f = patterns[:alive, at, None], fixed[:alive, at, None]
+        while True:
+            now = _step(prev[:alive, :top], count_hits((p ^ q[None, :top]) & f & n[None, :top], low), 0)
+            cells += alive * top
+            if top == m or (now[:, -1] > bar).all():
+                break
+            top = min(m, 2 * top)
+        prev[:alive, :top] = now
+        prev[:alive, top:] = INF
+        if top == m:
+            np.minimum(best[:alive], now[:, -1], out=best[:alive])
+        if cutoff is not None:
+            inside = np.flatnonzero((now <= bar).any(0))
+            limit = int(inside[-1]) + 2 if len(inside) else 1
+    out = np.empty_like(best)
+    out[order] = np.where(best <= bar, best, INF)
+    return out, cells
+
+
+def sub_cross(codec: FeatureCodec, series: Sequence[tuple[np.ndarray, np.ndarray]], queries: Sequence[tuple[np.ndarray, np.ndarray]], subspace=None) -> np.ndarray:
+    """``sub`` of every series with every query (rows: series), all stepped together; a shorter query ends in its own row."""
+    low = codec.low_masks(subspace)
+    order, lengths, patterns, fixed = _stacked(series)
+    m = max(len(q) for q, _ in queries)
+    q, n = (np.zeros((len(queries), m, patterns.shape[2]), np.int64) for _ in range(2))
+    for i, (words, masks) in enumerate(queries):
+        q[i, : len(words)], n[i, : len(words)] = words, masks
+    ends = np.array([len(words) - 1 for words, _ in queries])
+    far = np.int32(1 << 29)  # above any distance of frames that fit a task
+    prev, best = np.full((len(series), len(queries), m), far), np.full((len(series), len(queries)), far)
+    each = np.arange(len(queries))
+    for at, alive in enumerate(np.searchsorted(-lengths, -np.arange(lengths[0]), "left").tolist()):
+        p, f = patterns[:alive, at, None, None], fixed[:alive, at, None, None]
+        prev[:alive] = _step(prev[:alive], count_hits((p ^ q[None]) & f & n[None], low).astype(np.int32), 0)
+        np.minimum(best[:alive], prev[:alive, each, ends], out=best[:alive])
+    out = np.empty(best.shape, np.int64)
+    out[order] = best
+    return out
+
+
+#: Blocks of a series that one wider envelope stands for in ``wide_bound``.
+WIDE = 16
+
+
+def widened(blocks: tuple[np.ndarray, np.ndarray], size: int = WIDE) -> tuple[np.ndarray, np.ndarray]:
+    """Envelopes of ``size`` successive blocks each: bits that are fixed and equal in all of them."""
+    p, m = blocks
+    starts = np.arange(0, len(p), size)
+    lengths = np.diff(np.append(starts, len(p)))
+    differs = np.bitwise_or.reduceat(p ^ np.repeat(p[starts], lengths, axis=0), starts, axis=0)
+    return p[starts], np.bitwise_and.reduceat(m, starts, axis=0) & ~differs
+
+
+def wide_bound(codec: FeatureCodec, blocks: tuple[np.ndarray, np.ndarray], query: tuple[np.ndarray, np.ndarray], subspace=None) -> int:
+    """At most ``sub``: every query block pays at least its cheapest wide envelope; WIDE times fewer cells than ``cheap_bound``."""
+    return int(block_costs(codec, widened(blocks), query, subspace).min(0).sum())
+
+
 def enumerate_subruns(cost: np.ndarray):
-    """Every contiguous part of the series against the query: the naive way, for short series."""
-    return min(full(cost[i:j]) for i in range(len(cost)) for j in range(i + 1, len(cost) + 1))
+    """Every contiguous part of the series against the query, each start aligned anew: the naive way."""
+    best = None
+    for i in range(len(cost)):
+        prev = np.cumsum(cost[i])
+        best = prev[-1] if best is None else min(best, prev[-1])
+        for column in cost[i + 1 :]:
+            prev = _step(prev, column, prev[0])
+            best = min(best, prev[-1])
+    return best
 
 
 def lockstep(cost: np.ndarray):

@@ -124,6 +124,9 @@ def markup() -> str:
     return f"SELECT series_id, CAST(t AS BIGINT) AS t, {_listed(made, S.MARKUP_CODEC)} FROM (SELECT series_id, unnest(gs) AS g, generate_subscripts(gs, 1) AS t FROM ({listed}))"
 
 
+#: The vectors of vector_tracks as they are.
+TRACKS = "SELECT CAST(label * 1000 + (row_number() OVER (PARTITION BY label ORDER BY vec_id) - 1) // 10 AS BIGINT) AS series_id, CAST((row_number() OVER (PARTITION BY label ORDER BY vec_id) - 1) % 10 + 1 AS BIGINT) AS t, CAST(embedding AS DOUBLE[]) AS v FROM embeddings"
+
 FEATURES = {"usage_grid": usage, "supply_line": supply, "vector_tracks": vector, "token_stream": token, "order_book": order, "dialogue": dialogue, "markup_stream": markup}
 
 
@@ -166,19 +169,67 @@ def sketch_value(codec: FeatureCodec, sketch: Sketch, x: str | None) -> tuple[st
     return " AND ".join(parts) or "TRUE", d
 
 
-def runs(name: str, max_flex: int) -> str:
-    """CTEs f, w and runs: greedy segmentation, a row of each series at a time by recursion."""
+def fixed_hits(codec: FeatureCodec, mask: str, a: str, b: str, subspace=None) -> str:
+    """Features of which some fixed bit differs, one feature at a time."""
+    slots = [s for n, s in codec.slots.items() if subspace is None or n in subspace]
+    return "(" + " + ".join(f"CAST(((xor({a}, {b}) & {mask}) >> {s.offset}) & {(1 << s.width) - 1} <> 0 AS BIGINT)" for s in slots) + ")"
+
+
+def packed_words(name: str) -> str:
+    """CTEs f and w: only the words of the frames are kept."""
+    return f"f AS ({FEATURES[name]()}), w AS MATERIALIZED (SELECT series_id, t, {words(S.SETS[name].codec)[0]} FROM f)"
+
+
+def words_search(name: str, at: tuple[int, int], sketch: Sketch) -> str:
+    """Frames that match ``sketch`` with the frame ``at`` as example, on words taken apart by shifts."""
+    codec = S.SETS[name].codec
+    state = lambda n: f"((w.w0 >> {codec.slot(n).offset}) & {(1 << codec.slot(n).width) - 1})"
+    where = " AND ".join([f"distance <= {sketch.tol}", *(f"{n} IN ({', '.join(map(str, s))})" for n, s in (sketch.clause or {}).items())])
+    states = "".join(f", {state(n)} AS {n}" for n in sketch.clause or {})
+    return f"""WITH {packed_words(name)}, x AS (SELECT w0 FROM w WHERE series_id = {at[0]} AND t = {at[1]}),
+        d AS (SELECT w.series_id, w.t, {fixed_hits(codec, '-1', 'w.w0', 'x.w0', sketch.subspace)} AS distance{states} FROM w, x)
+        SELECT series_id, t, distance FROM d WHERE {where}"""
+
+
+def chain(name: str, series_id: int, places: Sequence[int], max_gap: int | None, tol: int, chosen: bool = False) -> str:
+    """CTEs up to best: all chains by an m-way self join, the cheapest of each series."""
     codec = S.SETS[name].codec
+    steps = [f"m{j} AS MATERIALIZED (SELECT series_id, t, d FROM (SELECT w.series_id, w.t, {fixed_hits(codec, '-1', 'w.w0', 'x.w0')} AS d FROM w, (SELECT w0 FROM w WHERE series_id = {series_id} AND t = {t}) x) WHERE d <= {tol})" for j, t in enumerate(places)]
+    joins = "m0" + "".join(f" JOIN m{j} ON m{j}.series_id = m{j - 1}.series_id AND m{j}.t > m{j - 1}.t" + (f" AND m{j}.t <= m{j - 1}.t + {max_gap}" if max_gap else "") for j in range(1, len(places)))
+    cum = " + ".join(f"m{j}.d" for j in range(len(places)))
+    picks = "[" + ", ".join(f"m{j}.t" for j in range(len(places))) + "]"
+    ends = f"ends AS (SELECT m0.series_id, {cum} AS cum, {picks} AS picks FROM {joins})"
+    best = f"best AS (SELECT series_id, CAST(min(cum) AS BIGINT) AS distance{', arg_min(picks, (cum, picks)) AS picks' if chosen else ''} FROM ends GROUP BY series_id)"
+    return f"WITH {packed_words(name)}, {', '.join(steps)}, {ends}, {best}"
+
+
+def greedy(codec: FeatureCodec, max_flex: int) -> str:
+    """CTEs s and runs over w (series_id, t, w0): greedy segmentation, a row of each series at a time by recursion."""
     (used,) = codec.used
     grown = f"(s.mask & ~xor(s.pattern, w.w0)) & {used}"
     fits = f"bit_count(xor({grown}, {used})) <= {max_flex}"
-    return f"""f AS ({FEATURES[name]()}), w AS MATERIALIZED (SELECT series_id, t, {words(codec)[0]} FROM f),
-        s AS (SELECT series_id, t, CAST(1 AS BIGINT) AS seg_id, w0 AS pattern, CAST({used} AS BIGINT) AS mask FROM w WHERE t = 1
+    return f"""s AS (SELECT series_id, t, CAST(1 AS BIGINT) AS seg_id, w0 AS pattern, CAST({used} AS BIGINT) AS mask FROM w WHERE t = 1
             UNION ALL SELECT w.series_id, w.t, CASE WHEN {fits} THEN s.seg_id ELSE s.seg_id + 1 END, CASE WHEN {fits} THEN s.pattern ELSE w.w0 END, CASE WHEN {fits} THEN {grown} ELSE {used} END
             FROM s JOIN w ON w.series_id = s.series_id AND w.t = s.t + 1),
         runs AS (SELECT series_id, seg_id, min(t) AS t_from, max(t) AS t_to, count(*) AS n, any_value(pattern) AS p0, arg_max(mask, t) AS m0 FROM s GROUP BY series_id, seg_id)"""
 
 
+def runs(name: str, max_flex: int) -> str:
+    """CTEs f, w, s and runs of a series set."""
+    return f"{packed_words(name)}, {greedy(S.SETS[name].codec, max_flex)}"
+
+
+def passage_places(tail: str) -> str:
+    """CTE hits (item_id, doc_id, place): places of an item in a document once repeats of a word in a row are one, by comparing joined text."""
+    coded = lambda table, key: f"SELECT series_id, t, {words(S.TOKEN_CODEC)[0]} FROM ({token(table, key)})"
+    once = lambda name: f"(SELECT series_id, t, w0 FROM (SELECT *, lag(w0) OVER (PARTITION BY series_id ORDER BY t) AS b FROM {name}) WHERE b IS DISTINCT FROM w0)"
+    return f"""WITH d AS MATERIALIZED ({coded('documents', 'doc_id')}), i AS MATERIALIZED ({coded('benchmark', 'item_id')}),
+        dl AS MATERIALIZED (SELECT series_id AS doc_id, list(w0 ORDER BY t) AS ws FROM {once('d')} GROUP BY series_id),
+        il AS MATERIALIZED (SELECT series_id AS item_id, list(w0 ORDER BY t) AS ws FROM {once('i')} GROUP BY series_id),
+        p AS (SELECT doc_id, ws, unnest(ws) AS w0, generate_subscripts(ws, 1) AS place FROM dl),
+        hits AS (SELECT item_id, doc_id, place FROM p JOIN il ON il.ws[1] = p.w0 WHERE p.ws[place:place + len(il.ws) - 1] = il.ws) {tail}"""
+
+
 def warp_columns(pairs: str, m: str) -> str:
     """CTE col: columns of the alignment matrix, one step of every (query, series) at a time, from ``pairs`` (key, t, c: list of costs; t from 1)."""
     ways = "[CASE WHEN k = 1 THEN 0 ELSE least({p}[k], {p}[k - 1]) - list_sum(c[1:k - 1]) END FOR k IN range(1, j + 1)]"

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -12,12 +14,13 @@ from catseries import oracles as O
 from catseries.functions import distance as dist
 from catseries.functions import sqlfuncs
 from catseries.functions.predicates import Sketch, SketchQuery
-from catseries.operators import clip, envelope, frame_match, measures, rawscan
+from catseries.operators import clip, envelope, frame_match, knn, measures, rawscan
 from catseries.operators import sketch as sketches
 from catseries.plans import planner
+from catseries.sources import layout
 from catseries.sources import series as S
 from catseries.sources.series import SETS
-from catseries.session import stage, table
+from catseries.session import shared_folder, stage, table
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -34,16 +37,22 @@ def query(name: str, sql: str | None = None):
 
 
 USAGE, SUPPLY, ORDERS, TOKENS, VECTORS = (SETS[n] for n in ("usage_grid", "supply_line", "order_book", "token_stream", "vector_tracks"))
-SEEN = frozenset(n for n in USAGE.codec.names if n.startswith("seen_"))
-THREE = frozenset(s.name for s in USAGE.codec.specs if s.states == 3)
-BUSY = {"weekend": [1], "count_24": [1, 2]}
-ONE_STATE = {"weekend": [1], "hour": [2]}
-#: The frame that single sketches point at, and the positions of the chain query.
-POINT, CHAIN = (7, 200), (100, 112, 124, 136, 148)
+#: Most variants run on order_book, whose series are short and whose SQL is cheap; the large set, usage_grid, carries
+#: those that the bench times. A set's example frame, and the key frames of its chain query with their gap and tolerance:
+POINT = {"order_book": (7, 5), "usage_grid": (7, 200), "vector_tracks": (1000, 1)}
+CHAIN = {"order_book": ((2, 4, 6, 8), 4, 3), "usage_grid": ((100, 112, 124, 136, 148), 24, 12)}
+CHAIN_SERIES = 7
+MONEY = frozenset({"price", "price_trend", "gap", "quarter"})
+BUSY = {"price": [1, 2], "gap": [0, 1]}
+ONE_STATE = {"weekend": [1], "quarter": [2]}
 
 
-def _point(frames: DataFrame, codec, at: tuple[int, int] = POINT, **rest) -> Sketch:
-    return Sketch.from_frame(frames, codec, *at, **rest)
+def _point(frames: DataFrame, name: str = "order_book", at: tuple[int, int] | None = None, **rest) -> Sketch:
+    return Sketch.from_frame(frames, SETS[name].codec, *(at or POINT[name]), **rest)
+
+
+def _frames(spark, sf_dir, name: str = "order_book") -> DataFrame:
+    return SETS[name].frames(spark, sf_dir)
 
 
 # --- series sets ----------------------------------------------------------------------------------
@@ -52,88 +61,88 @@ for _name in SETS:
     query(f"pack_{_name}", O.pack(_name))(lambda spark, sf_dir, s=SETS[_name]: s.frames(spark, sf_dir))
 
 
-def _usage_sql(body: str, name: str = "usage_grid", point: tuple[int, int] = POINT) -> str:
-    return f"WITH f AS MATERIALIZED ({O.FEATURES[name]()}), {O.example_row(name, *point)} {body}"
+def _point_sql(body: str, name: str = "order_book") -> str:
+    """``body`` over f, the features, and x, the example frame; frames are compared feature by feature."""
+    return f"WITH f AS MATERIALIZED ({O.FEATURES[name]()}), {O.example_row(name, *POINT[name])} {body}"
 
 
 def _found_sql(sketch: Sketch, with_example: bool) -> str:
-    where, d = O.sketch_value(USAGE.codec, sketch, "x" if with_example else None)
-    return _usage_sql(f"SELECT f.series_id, f.t, CAST({d} AS BIGINT) AS distance FROM f, x WHERE {where}")
+    where, d = O.sketch_value(ORDERS.codec, sketch, "x" if with_example else None)
+    return _point_sql(f"SELECT f.series_id, f.t, CAST({d} AS BIGINT) AS distance FROM f, x WHERE {where}")
 
 
 # --- frame distances and predicates ---------------------------------------------------------------
 
 
-@query("hamming_to_example", _usage_sql(f"SELECT f.series_id, f.t, {O.differs(USAGE.codec, None, None, 'f', 'x')} AS distance FROM f, x"))
+@query("hamming_to_example", _point_sql(f"SELECT f.series_id, f.t, {O.differs(ORDERS.codec, None, None, 'f', 'x')} AS distance FROM f, x"))
 def hamming_to_example(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    example = _point(frames, USAGE.codec).example
-    return frames.select("series_id", "t", dist.hamming(USAGE.codec, USAGE.codec.columns(), dist.literal(example)).alias("distance"))
+    frames = _frames(spark, sf_dir)
+    return frames.select("series_id", "t", dist.hamming(ORDERS.codec, ORDERS.codec.columns(), dist.literal(_point(frames).example)).alias("distance"))
 
 
-@query("masked_hamming_to_example", _usage_sql(f"SELECT f.series_id, f.t, {O.differs(USAGE.codec, None, SEEN, 'f', 'x')} AS distance FROM f, x"))
+@query("masked_hamming_to_example", _point_sql(f"SELECT f.series_id, f.t, {O.differs(ORDERS.codec, None, MONEY, 'f', 'x')} AS distance FROM f, x"))
 def masked_hamming_to_example(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    example = _point(frames, USAGE.codec).example
-    return frames.select("series_id", "t", dist.masked_hamming(USAGE.codec, USAGE.codec.columns(), dist.literal(example), SEEN).alias("distance"))
+    frames = _frames(spark, sf_dir)
+    return frames.select("series_id", "t", dist.masked_hamming(ORDERS.codec, ORDERS.codec.columns(), dist.literal(_point(frames).example), MONEY).alias("distance"))
 
 
 @query("masked_hamming_arrow", ORACLES["masked_hamming_to_example"])
 def masked_hamming_arrow(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    (example,) = _point(frames, USAGE.codec).example
-    return frames.select("series_id", "t", sqlfuncs.arrow_hamming(USAGE.codec, SEEN)(F.col("w0"), F.lit(example)).alias("distance"))
+    frames = _frames(spark, sf_dir)
+    (example,) = _point(frames).example
+    return frames.select("series_id", "t", sqlfuncs.arrow_hamming(ORDERS.codec, MONEY)(F.col("w0"), F.lit(example)).alias("distance"))
 
 
 @query("masked_hamming_sql", ORACLES["masked_hamming_to_example"])
 def masked_hamming_sql(spark, sf_dir):
-    sqlfuncs.install(spark, USAGE.codec, "usage")
-    frames = USAGE.frames(spark, sf_dir)
-    (example,) = _point(frames, USAGE.codec).example
-    mask = sum(USAGE.codec.slot(n).bits for n in SEEN)
-    return frames.selectExpr("series_id", "t", f"usage_masked_hamming(w0, {example}L, {mask}L) AS distance")
+    sqlfuncs.install(spark, ORDERS.codec, "orders")
+    frames = _frames(spark, sf_dir)
+    (example,) = _point(frames).example
+    mask = sum(ORDERS.codec.slot(n).bits for n in MONEY)
+    return frames.selectExpr("series_id", "t", f"orders_masked_hamming(w0, {example}L, {mask}L) AS distance")
 
 
 _MULTI = frozenset({f"x{i}" for i in range(0, 64, 3)})
 
 
-@query("masked_hamming_words", _usage_sql(f"SELECT f.series_id, f.t, {O.differs(VECTORS.codec, None, _MULTI, 'f', 'x')} AS distance FROM f, x", "vector_tracks", (1000, 1)))
+@query("masked_hamming_words", _point_sql(f"SELECT f.series_id, f.t, {O.differs(VECTORS.codec, None, _MULTI, 'f', 'x')} AS distance FROM f, x", "vector_tracks"))
 def masked_hamming_words(spark, sf_dir):
     """Frames of several words."""
-    frames = VECTORS.frames(spark, sf_dir)
-    example = _point(frames, VECTORS.codec, (1000, 1)).example
+    frames = _frames(spark, sf_dir, "vector_tracks")
+    example = _point(frames, "vector_tracks").example
     return frames.select("series_id", "t", dist.masked_hamming(VECTORS.codec, VECTORS.codec.columns(), dist.literal(example), _MULTI).alias("distance"))
 
 
 #: Variants of a sketch: what of it is given.
 _SKETCHES: dict[str, tuple[Sketch, bool]] = {
-    "perfect_match": (Sketch(tol=0, subspace=THREE), True),
-    "tolerance_match": (Sketch(tol=6), True),
+    "perfect_match": (Sketch(tol=0, subspace=MONEY), True),
+    "tolerance_match": (Sketch(tol=2), True),
     "clause_match_one": (Sketch(clause=ONE_STATE), False),
     "clause_match_many": (Sketch(clause=BUSY), False),
-    "sketch_match_full": (Sketch(tol=12, subspace=THREE | SEEN, clause=BUSY), True),
-    "sketch_clause_only": (Sketch(clause={"count_72": [2], "seen_error_24": [1]}), False),
-    "sketch_no_tolerance": (Sketch(clause=ONE_STATE, subspace=SEEN), True),
-    "sketch_no_clause": (Sketch(tol=4, subspace=SEEN), True),
+    "sketch_match_full": (Sketch(tol=3, subspace=MONEY | {"status", "urgent"}, clause=BUSY), True),
+    "sketch_clause_only": (Sketch(clause={"status": [2], "urgent": [1]}), False),
+    "sketch_no_tolerance": (Sketch(clause=ONE_STATE, subspace=MONEY), True),
+    "sketch_no_clause": (Sketch(tol=1, subspace=MONEY), True),
 }
 
 
-def _with_point(frames: DataFrame, sketch: Sketch, with_example: bool) -> Sketch:
-    return _point(frames, USAGE.codec, subspace=sketch.subspace, tol=sketch.tol, clause=sketch.clause) if with_example else sketch
+def _with_point(frames: DataFrame, sketch: Sketch, with_example: bool = True) -> Sketch:
+    return _point(frames, subspace=sketch.subspace, tol=sketch.tol, clause=sketch.clause) if with_example else sketch
 
 
 for _name, (_sketch, _has) in _SKETCHES.items():
 
     @query(_name, _found_sql(_sketch, _has))
     def _match(spark, sf_dir, sketch=_sketch, has=_has):
-        frames = USAGE.frames(spark, sf_dir)
-        return frame_match.scan(frames, USAGE.codec, _with_point(frames, sketch, has))
+        frames = _frames(spark, sf_dir)
+        return frame_match.scan(frames, ORDERS.codec, _with_point(frames, sketch, has))
 
 
 # --- envelopes ------------------------------------------------------------------------------------
 
 _RUN = "series_id, seg_id, CAST(t_from AS BIGINT) AS t_from, CAST(t_to AS BIGINT) AS t_to, CAST(n AS BIGINT) AS n"
 _USED = USAGE.codec.used[0]
+_USAGE_BUSY = {"weekend": [1], "count_24": [1, 2]}
 
 for _flex, _engine in ((0, "lag"), (2, "native"), (4, "arrow"), (8, "native"), (8, "arrow")):
 
@@ -150,15 +159,13 @@ def envelope_groups(spark, sf_dir):
     return envelope.of_group(ORDERS.frames(spark, sf_dir), ORDERS.codec, ["series_id"])
 
 
-def _fixed_hits(codec, mask: str, a: str, b: str) -> str:
-    """Features of which some fixed bit differs, one feature at a time."""
-    return "(" + " + ".join(f"CAST(((xor({a}, {b}) & {mask}) >> {s.offset}) & {(1 << s.width) - 1} <> 0 AS BIGINT)" for s in codec.slots.values()) + ")"
+_fixed_hits = O.fixed_hits
 
 
-@query("envelope_bounds", f"WITH RECURSIVE {O.runs('usage_grid', 8)}, x AS (SELECT w0 FROM w WHERE series_id = {POINT[0]} AND t = {POINT[1]}) SELECT series_id, seg_id, {_fixed_hits(USAGE.codec, 'm0', 'p0', 'x.w0')} AS bound FROM runs, x")
+@query("envelope_bounds", f"WITH RECURSIVE {O.runs('usage_grid', 8)}, x AS (SELECT w0 FROM w WHERE series_id = {POINT['usage_grid'][0]} AND t = {POINT['usage_grid'][1]}) SELECT series_id, seg_id, {_fixed_hits(USAGE.codec, 'm0', 'p0', 'x.w0')} AS bound FROM runs, x")
 def envelope_bounds(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    example = _point(frames, USAGE.codec).example
+    frames = stage(_frames(spark, sf_dir, "usage_grid"), "frames")
+    example = _point(frames, "usage_grid").example
     return envelope.segment(frames, USAGE.codec, 8).select("series_id", "seg_id", envelope.bound(USAGE.codec, example).alias("bound"))
 
 
@@ -173,9 +180,9 @@ def _state_agrees(name: str, states, loose: bool) -> str:
 
 for _mode in ("loose", "tight"):
 
-    @query(f"envelope_clause_{_mode}", f"WITH RECURSIVE {O.runs('usage_grid', 8)} SELECT series_id, seg_id FROM runs WHERE " + " AND ".join(_state_agrees(n, s, _mode == "loose") for n, s in BUSY.items()))
+    @query(f"envelope_clause_{_mode}", f"WITH RECURSIVE {O.runs('usage_grid', 8)} SELECT series_id, seg_id FROM runs WHERE " + " AND ".join(_state_agrees(n, s, _mode == "loose") for n, s in _USAGE_BUSY.items()))
     def _clause(spark, sf_dir, mode=_mode):
-        return envelope.segment(USAGE.frames(spark, sf_dir), USAGE.codec, 8).where(envelope.may_match(USAGE.codec, BUSY, mode)).select("series_id", "seg_id")
+        return envelope.segment(USAGE.frames(spark, sf_dir), USAGE.codec, 8).where(envelope.may_match(USAGE.codec, _USAGE_BUSY, mode)).select("series_id", "seg_id")
 
 
 @query("envelope_block_distance", f"WITH RECURSIVE {O.runs('order_book', 4)} SELECT a.series_id, a.seg_id, b.seg_id AS next_id, {_fixed_hits(ORDERS.codec, 'a.m0 & b.m0', 'a.p0', 'b.p0')} AS distance FROM runs a JOIN runs b ON a.series_id = b.series_id AND b.seg_id = a.seg_id + 1")
@@ -193,141 +200,205 @@ def segment_stats(spark, sf_dir):
     return runs.groupBy("flex").agg(F.count("*").alias("segments"), F.sum("n").alias("frames"), F.round(F.avg("n"), 6).alias("mean_run"))
 
 
+@query("segment_chunked", f"WITH RECURSIVE f AS ({O.order()}), w AS MATERIALIZED (SELECT series_id * 100 + (t - 1) // 4 AS series_id, (t - 1) % 4 + 1 AS t, t AS at, {O.words(ORDERS.codec)[0]} FROM f), {O.greedy(ORDERS.codec, 4)}, o AS (SELECT series_id // 100 AS series_id, series_id % 100 * 4 + t_from AS t_from, series_id % 100 * 4 + t_to AS t_to, n, p0, m0 FROM runs) SELECT series_id, row_number() OVER (PARTITION BY series_id ORDER BY t_from) AS seg_id, CAST(t_from AS BIGINT) AS t_from, CAST(t_to AS BIGINT) AS t_to, n, CAST(bit_count(xor(m0, {ORDERS.codec.used[0]})) AS BIGINT) AS flex, p0, m0 FROM o")
+def segment_chunked(spark, sf_dir):
+    """Runs that end at every fourth frame at the latest, as for series that several tasks share."""
+    return envelope.segment(_frames(spark, sf_dir), ORDERS.codec, 4, "native", chunk_len=4)
+
+
+@query("envelope_groups_arrow", ORACLES["envelope_groups"])
+def envelope_groups_arrow(spark, sf_dir):
+    """The envelope of each series by a grouped Arrow aggregate, to cross-check the native one."""
+    return envelope.of_group_arrow(_frames(spark, sf_dir), ORDERS.codec, ["series_id"])
+
+
+@query("envelope_tightness", f"WITH RECURSIVE {O.runs('order_book', 4)}, x AS (SELECT w0 FROM w WHERE series_id = {POINT['order_book'][0]} AND t = {POINT['order_book'][1]}), d AS (SELECT {_fixed_hits(ORDERS.codec, 'm0', 'p0', 'x.w0')} AS b, {_fixed_hits(ORDERS.codec, '-1', 'w.w0', 'x.w0')} AS d FROM runs JOIN w ON w.series_id = runs.series_id AND w.t BETWEEN t_from AND t_to, x) SELECT round(avg(b), 6) AS mean_bound, round(avg(d), 6) AS mean_distance, round(sum(b) / sum(d), 6) AS tightness FROM d")
+def envelope_tightness(spark, sf_dir):
+    frames = stage(_frames(spark, sf_dir), "frames")
+    runs = stage(envelope.segment(frames, ORDERS.codec, 4), "runs")
+    out = measures.tightness(runs, envelope.with_segments(frames, runs), ORDERS.codec, _point(frames))
+    return out.select(*(F.round(c, 6).alias(c) for c in out.columns))
+
+
 # --- single-sketch search -------------------------------------------------------------------------
 
-_SEARCH = Sketch(tol=8, clause={"count_24": [1, 2]})
+_SEARCH = Sketch(tol=3, clause={"price": [1, 2]})
 _SEARCH_SQL = _found_sql(_SEARCH, True)
+_FLEX = 4
+_USAGE_SEARCH = Sketch(tol=8, clause={"count_24": [1, 2]})
+_USAGE_SEARCH_SQL = O.words_search("usage_grid", POINT["usage_grid"], _USAGE_SEARCH)
 
 
-@query("match_scan", _SEARCH_SQL)
+def _usage_search(frames: DataFrame) -> Sketch:
+    return _point(frames, "usage_grid", tol=_USAGE_SEARCH.tol, clause=_USAGE_SEARCH.clause)
+
+
+@query("match_scan", _USAGE_SEARCH_SQL)
 def match_scan(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    return frame_match.scan(frames, USAGE.codec, _with_point(frames, _SEARCH, True))
+    frames = stage(_frames(spark, sf_dir, "usage_grid"), "frames")
+    return frame_match.scan(frames, USAGE.codec, _usage_search(frames))
 
 
-@query("match_pruned", _SEARCH_SQL)
+@query("match_pruned", _USAGE_SEARCH_SQL)
 def match_pruned(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
+    frames = stage(_frames(spark, sf_dir, "usage_grid"), "frames")
     runs = stage(envelope.segment(frames, USAGE.codec, 8), "runs")
-    return frame_match.pruned(runs, envelope.with_segments(frames, runs), USAGE.codec, _with_point(frames, _SEARCH, True))
+    return frame_match.pruned(runs, envelope.with_segments(frames, runs), USAGE.codec, _usage_search(frames))
+
+
+def _orders_runs(spark, sf_dir) -> tuple[DataFrame, DataFrame, Sketch]:
+    frames = stage(_frames(spark, sf_dir), "frames")
+    return frames, stage(envelope.segment(frames, ORDERS.codec, _FLEX), "runs"), _with_point(frames, _SEARCH)
+
+
+@query("match_scan_orders", _SEARCH_SQL)
+def match_scan_orders(spark, sf_dir):
+    frames = _frames(spark, sf_dir)
+    return frame_match.scan(frames, ORDERS.codec, _with_point(frames, _SEARCH))
+
+
+@query("match_pruned_orders", _SEARCH_SQL)
+def match_pruned_orders(spark, sf_dir):
+    frames, runs, sketch = _orders_runs(spark, sf_dir)
+    return frame_match.pruned(runs, envelope.with_segments(frames, runs), ORDERS.codec, sketch)
 
 
 @query("match_nested", _SEARCH_SQL)
 def match_nested(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    runs = stage(envelope.segment(frames, USAGE.codec, 8), "runs")
-    return frame_match.in_nested(envelope.nested(frames, runs, USAGE.codec), USAGE.codec, _with_point(frames, _SEARCH, True))
+    frames, runs, sketch = _orders_runs(spark, sf_dir)
+    return frame_match.in_nested(envelope.nested(frames, runs, ORDERS.codec), ORDERS.codec, sketch)
+
+
+@query("match_stored", _SEARCH_SQL)
+def match_stored(spark, sf_dir):
+    """Pruned search over the two tables of an envelope store, written and read back."""
+    frames, runs, sketch = _orders_runs(spark, sf_dir)
+    path = f"{shared_folder(spark)}/store-{uuid.uuid4().hex}"
+    layout.write_segments(runs, frames, path, 8)
+    segments, held = layout.read_segments(spark, path)
+    return frame_match.pruned(segments, held, ORDERS.codec, sketch)
 
 
 @query("match_dictionary", _SEARCH_SQL)
 def match_dictionary(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    return frame_match.by_dictionary(frame_match.dictionary(frames, USAGE.codec), USAGE.codec, _with_point(frames, _SEARCH, True))
+    frames = _frames(spark, sf_dir)
+    return frame_match.by_dictionary(frame_match.dictionary(frames, ORDERS.codec), ORDERS.codec, _with_point(frames, _SEARCH))
 
 
 @query("match_planned", _SEARCH_SQL)
 def match_planned(spark, sf_dir):
     """Scan or pruned search, as sampled bounds say."""
-    frames = USAGE.frames(spark, sf_dir)
-    runs = stage(envelope.segment(frames, USAGE.codec, 8), "runs")
-    sketch = _with_point(frames, _SEARCH, True)
-    if planner.choose_frame_plan(runs, USAGE.codec, sketch).name == "scan":
-        return frame_match.scan(frames, USAGE.codec, sketch)
-    return frame_match.pruned(runs, envelope.with_segments(frames, runs), USAGE.codec, sketch)
+    frames, runs, sketch = _orders_runs(spark, sf_dir)
+    if planner.choose_frame_plan(runs, ORDERS.codec, sketch).name == "scan":
+        return frame_match.scan(frames, ORDERS.codec, sketch)
+    return frame_match.pruned(runs, envelope.with_segments(frames, runs), ORDERS.codec, sketch)
 
 
 @query("match_nearest", _found_sql(Sketch(), True) + " ORDER BY distance, f.series_id, f.t LIMIT 25")
 def match_nearest(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    return frame_match.nearest(frames, USAGE.codec, _point(frames, USAGE.codec), 25)
+    frames = _frames(spark, sf_dir)
+    return frame_match.nearest(frames, ORDERS.codec, _point(frames), 25)
 
 
 _PRICE = frozenset({"status", "price", "gap", "quarter"})
-_SAME = " AND ".join(f"a.f_{n} = b.f_{n}" for n in sorted(_PRICE))
+_KEY = ", ".join(f"f_{n}" for n in sorted(_PRICE))
 
 
-@query("identical_pairs", f"WITH f AS ({O.order()}), w AS (SELECT {O.words(ORDERS.codec)[0]}, count(*) AS frames, {', '.join(f'any_value(f_{n}) AS f_{n}' for n in ORDERS.codec.names)} FROM f GROUP BY 1) SELECT a.w0 AS a_w0, a.frames AS a_frames, b.w0 AS b_w0, b.frames AS b_frames FROM w a JOIN w b ON a.w0 < b.w0 AND {_SAME}")
+@query("identical_pairs", f"WITH f AS ({O.order()}), w AS (SELECT {O.words(ORDERS.codec)[0]}, count(*) AS frames, {', '.join(f'any_value(f_{n}) AS f_{n}' for n in ORDERS.codec.names)} FROM f GROUP BY 1), k AS (SELECT w0, frames, min(w0) OVER (PARTITION BY {_KEY}) AS a_w0, first_value(frames) OVER (PARTITION BY {_KEY} ORDER BY w0) AS a_frames FROM w) SELECT a_w0, a_frames, w0 AS b_w0, frames AS b_frames FROM k WHERE w0 <> a_w0")
 def identical_pairs(spark, sf_dir):
-    return frame_match.identical_pairs(ORDERS.frames(spark, sf_dir), ORDERS.codec, _PRICE)
+    """Words that agree in a subspace, as links to the least word of their group."""
+    return frame_match.identical_pairs(_frames(spark, sf_dir), ORDERS.codec, _PRICE)
 
 
-@query("identical_groups", f"WITH f AS ({O.usage()}), k AS (SELECT CAST({' + '.join(f'f_{n} * {1 << USAGE.codec.slot(n).offset}' for n in sorted(THREE))} AS BIGINT) AS k0 FROM f) SELECT k0, count(*) AS frames, CAST(count(*) * (count(*) - 1) // 2 AS BIGINT) AS pairs FROM k GROUP BY k0")
+@query("identical_groups", f"WITH f AS ({O.order()}), k AS (SELECT CAST({' + '.join(f'f_{n} * {1 << ORDERS.codec.slot(n).offset}' for n in sorted(MONEY))} AS BIGINT) AS k0 FROM f) SELECT k0, count(*) AS frames, CAST(count(*) * (count(*) - 1) // 2 AS BIGINT) AS pairs FROM k GROUP BY k0")
 def identical_groups(spark, sf_dir):
-    return frame_match.identical_groups(USAGE.frames(spark, sf_dir), USAGE.codec, THREE)
+    return frame_match.identical_groups(_frames(spark, sf_dir), ORDERS.codec, MONEY)
 
 
 # --- sketch queries -------------------------------------------------------------------------------
 
 
-def _chain_query(frames: DataFrame, tol: int = 12, max_gap: int | None = 24) -> SketchQuery:
-    return SketchQuery(tuple(_point(frames, USAGE.codec, (7, t), tol=tol) for t in CHAIN), max_gap)
+def _chain_query(frames: DataFrame, name: str = "order_book", max_gap: int | None = -1) -> SketchQuery:
+    places, gap, tol = CHAIN[name]
+    return SketchQuery(tuple(_point(frames, name, (CHAIN_SERIES, t), tol=tol) for t in places), gap if max_gap == -1 else max_gap)
 
 
-def _chain_sql(tol: int, max_gap: int | None, tail: str, chosen: bool = False, halo: str = "") -> str:
+def _chain_sql(tail: str, name: str = "order_book", max_gap: int | None = -1, chosen: bool = False) -> str:
     """All chains by an m-way self join, the cheapest of each series (brute force)."""
-    steps = [f"m{j} AS MATERIALIZED (SELECT f.series_id, f.t, {O.differs(USAGE.codec, None, None, 'f', 'x')} AS d FROM f, f x WHERE x.series_id = 7 AND x.t = {t} AND {O.differs(USAGE.codec, None, None, 'f', 'x')} <= {tol})" for j, t in enumerate(CHAIN)]
-    joins = "m0" + "".join(f" JOIN m{j} ON m{j}.series_id = m{j - 1}.series_id AND m{j}.t > m{j - 1}.t" + (f" AND m{j}.t <= m{j - 1}.t + {max_gap}" if max_gap else "") for j in range(1, len(CHAIN)))
-    cum = " + ".join(f"m{j}.d" for j in range(len(CHAIN)))
-    picks = "[" + ", ".join(f"m{j}.t" for j in range(len(CHAIN))) + "]"
-    ends = f"ends AS (SELECT m0.series_id, {cum} AS cum, {picks} AS picks FROM {joins})"
-    best = f"best AS (SELECT series_id, CAST(min(cum) AS BIGINT) AS distance{', arg_min(picks, (cum, picks)) AS picks' if chosen else ''} FROM ends GROUP BY series_id)"
-    return f"WITH f AS MATERIALIZED ({O.usage()}), {', '.join(steps)}, {ends}, {best} {tail}"
+    places, gap, tol = CHAIN[name]
+    return O.chain(name, CHAIN_SERIES, places, gap if max_gap == -1 else max_gap, tol, chosen) + " " + tail
+
 
+_BEST = "SELECT series_id, distance FROM best"
+_TEN = f"SELECT series_id, distance, row_number() OVER (ORDER BY distance, series_id) AS rank FROM best WHERE series_id <> {CHAIN_SERIES} ORDER BY distance, series_id LIMIT 10"
 
 for _plan in ("window", "join", "incremental"):
 
-    @query(f"sketch_{_plan}", _chain_sql(12, 24, "SELECT series_id, distance FROM best"))
+    @query(f"sketch_{_plan}", _chain_sql(_BEST, "usage_grid"))
     def _sketch(spark, sf_dir, plan=_plan):
-        frames = USAGE.frames(spark, sf_dir)
-        frames = frames if plan == "window" else stage(frames, "frames")
-        return sketches.distances(frames, USAGE.codec, _chain_query(frames), plan)
+        frames = stage(_frames(spark, sf_dir, "usage_grid"), "frames")
+        return sketches.distances(frames, USAGE.codec, _chain_query(frames, "usage_grid"), plan)
 
+    @query(f"sketch_{_plan}_orders", _chain_sql(_BEST))
+    def _sketch_orders(spark, sf_dir, plan=_plan):
+        frames = stage(_frames(spark, sf_dir), "frames")
+        return sketches.distances(frames, ORDERS.codec, _chain_query(frames), plan)
 
-@query("sketch_segments", _chain_sql(12, 24, "SELECT series_id, distance FROM best"))
+
+@query("sketch_segments", _chain_sql(_BEST))
 def sketch_segments(spark, sf_dir):
     """Incremental, the first scan pruned by envelopes."""
-    frames = stage(USAGE.frames(spark, sf_dir), "frames")
-    runs = stage(envelope.segment(frames, USAGE.codec, 8), "runs")
-    return sketches.distances(envelope.with_segments(frames, runs), USAGE.codec, _chain_query(frames), "incremental", segments=runs)
+    frames = stage(_frames(spark, sf_dir), "frames")
+    runs = stage(envelope.segment(frames, ORDERS.codec, _FLEX), "runs")
+    return sketches.distances(envelope.with_segments(frames, runs), ORDERS.codec, _chain_query(frames), "incremental", segments=runs)
 
 
-@query("sketch_chunked", _chain_sql(12, 24, "SELECT series_id, distance FROM best"))
+@query("sketch_chunked", _chain_sql(_BEST))
 def sketch_chunked(spark, sf_dir):
     """Window plan over chunks of long series."""
-    frames = USAGE.frames(spark, sf_dir)
-    ends = planner.chunked_chains(frames, USAGE.codec, _chain_query(frames), 200)
+    frames = _frames(spark, sf_dir)
+    ends = planner.chunked_chains(frames, ORDERS.codec, _chain_query(frames), 6)
     return ends.groupBy("series_id").agg(F.min("cum").alias("distance"))
 
 
-@query("sketch_knn", _chain_sql(12, 24, "SELECT series_id, distance, row_number() OVER (ORDER BY distance, series_id) AS rank FROM best WHERE series_id <> 7 ORDER BY distance, series_id LIMIT 10"))
+@query("sketch_knn", _chain_sql(_TEN, "usage_grid"))
 def sketch_knn(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    return sketches.nearest(frames, USAGE.codec, _chain_query(frames), 10, exclude=[7])
+    frames = stage(_frames(spark, sf_dir, "usage_grid"), "frames")
+    return sketches.nearest(frames, USAGE.codec, _chain_query(frames, "usage_grid"), 10, exclude=[CHAIN_SERIES])
 
 
-@query("sketch_picks", _chain_sql(12, 24, "SELECT series_id, distance, array_to_string(picks, ',') AS picks FROM best", chosen=True))
+for _plan in ("window", "join", "incremental"):
+
+    @query(f"sketch_knn_cutoff_{_plan}", _chain_sql(_TEN))
+    def _seeded(spark, sf_dir, plan=_plan):
+        """The kth distance of an eighth of the series cuts dearer chains at every step."""
+        frames = stage(_frames(spark, sf_dir), "frames")
+        return sketches.nearest(frames, ORDERS.codec, _chain_query(frames), 10, seed_parts=8, exclude=[CHAIN_SERIES], plan=plan)
+
+
+@query("sketch_picks", _chain_sql("SELECT series_id, distance, array_to_string(picks, ',') AS picks FROM best", chosen=True))
 def sketch_picks(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    found = sketches.distances(frames, USAGE.codec, _chain_query(frames), with_picks=True)
+    frames = _frames(spark, sf_dir)
+    found = sketches.distances(frames, ORDERS.codec, _chain_query(frames), with_picks=True)
     return found.select("series_id", "distance", F.array_join(F.col("picks").cast("array<string>"), ",").alias("picks"))
 
 
-@query("sketch_within", _chain_sql(12, 24, "SELECT series_id, distance FROM best WHERE distance <= 45"))
+@query("sketch_within", _chain_sql(_BEST + " WHERE distance <= 8"))
 def sketch_within(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    return sketches.within(frames, USAGE.codec, _chain_query(frames), 45)
+    frames = _frames(spark, sf_dir)
+    return sketches.within(frames, ORDERS.codec, _chain_query(frames), 8)
 
 
-@query("sketch_unlimited_gap", _chain_sql(8, None, "SELECT series_id, distance FROM best"))
+@query("sketch_unlimited_gap", _chain_sql(_BEST, max_gap=None))
 def sketch_unlimited_gap(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    return sketches.distances(frames, USAGE.codec, _chain_query(frames, 8, None))
+    frames = _frames(spark, sf_dir)
+    return sketches.distances(frames, ORDERS.codec, _chain_query(frames, max_gap=None))
 
 
-@query("sketch_keep_unmatched", _chain_sql(8, 24, "SELECT series_id, distance FROM (SELECT DISTINCT series_id FROM f) LEFT JOIN best USING (series_id)"))
+@query("sketch_keep_unmatched", _chain_sql("SELECT series_id, distance FROM (SELECT DISTINCT series_id FROM f) LEFT JOIN best USING (series_id)"))
 def sketch_keep_unmatched(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    return sketches.distances(frames, USAGE.codec, _chain_query(frames, 8), keep_unmatched=True)
+    frames = _frames(spark, sf_dir)
+    return sketches.distances(frames, ORDERS.codec, _chain_query(frames), keep_unmatched=True)
 
 
 _TWO = [Sketch(clause={"priority": [0, 1], "status": [0]}), Sketch(clause={"price": [2]})]
@@ -352,14 +423,14 @@ def sketch_gap_seconds(spark, sf_dir):
 CLIP_SERIES = 7
 
 
-def _clip_sql(max_flex: int | None, tail: str, name: str = "order_book") -> str:
+def _clip_sql(max_flex: int | None, tail: str, name: str = "order_book", subspace=None) -> str:
     """Alignment columns by recursion; operands are frames, or runs of the recursive segmentation."""
     codec = SETS[name].codec
     if max_flex is None:
         head = f"f AS ({O.FEATURES[name]()}), b AS (SELECT series_id, t AS i, {O.words(codec)[0].replace(' AS w0', ' AS p0')}, CAST({codec.used[0]} AS BIGINT) AS m0 FROM f)"
     else:
         head = f"{O.runs(name, max_flex)}, b AS (SELECT series_id, seg_id AS i, p0, m0 FROM runs)"
-    hits = _fixed_hits(codec, "a.m0 & q.m0", "a.p0", "q.p0")
+    hits = _fixed_hits(codec, "a.m0 & q.m0", "a.p0", "q.p0", subspace)
     return f"""WITH RECURSIVE {head}, q AS (SELECT i AS j, p0, m0 FROM b WHERE series_id = {CLIP_SERIES}),
         a AS MATERIALIZED (SELECT a.series_id AS key, a.i AS t, list({hits} ORDER BY q.j) AS c FROM b a, q GROUP BY a.series_id, a.i),
         {O.warp_columns('a', 'len(c)')} {tail}"""
@@ -456,9 +527,34 @@ def clip_bound(spark, sf_dir):
     return clip.cheap_bound(db, ORDERS.codec, example)
 
 
-@query("clip_spans")
+@query("clip_sub_runs", _clip_sql(None, _SUB))
+def clip_sub_runs(spark, sf_dir):
+    """The naive baseline: every contiguous part of every series."""
+    db, example = _orders_clip(spark, sf_dir, None)
+    return clip.sub_runs(db, ORDERS.codec, example)
+
+
+@query("clip_sub_subspace", _clip_sql(None, _SUB, subspace=MONEY))
+def clip_sub_subspace(spark, sf_dir):
+    """Only the features of a subspace count."""
+    db, example = _orders_clip(spark, sf_dir, None)
+    return clip.sub_distance(db, ORDERS.codec, example, subspace=MONEY).select("series_id", "distance")
+
+
+@query(
+    "clip_spans",
+    f"""WITH RECURSIVE f AS ({O.order()}), w AS MATERIALIZED (SELECT series_id, t, {O.words(ORDERS.codec)[0]} FROM f), q AS MATERIALIZED (SELECT row_number() OVER (ORDER BY t) AS j, w0 FROM w WHERE series_id = {CLIP_SERIES}),
+        p AS MATERIALIZED (SELECT w.series_id, w.t, s.at FROM w JOIN (SELECT series_id, t AS at FROM w) s ON s.series_id = w.series_id AND s.at <= w.t),
+        a AS MATERIALIZED (SELECT p.series_id * 100 + p.at AS key, p.t - p.at + 1 AS t, list({_fixed_hits(ORDERS.codec, '-1', 'w.w0', 'q.w0')} ORDER BY q.j) AS c FROM p JOIN w ON w.series_id = p.series_id AND w.t = p.t, q GROUP BY p.series_id, p.at, p.t),
+        col AS (SELECT key, t, list_transform(range(1, len(c) + 1), lambda j: list_sum(c[1:j])) AS v FROM a WHERE t = 1
+            UNION ALL SELECT a.key, a.t, [list_sum(a.c[1:j]) + list_min([CASE WHEN k = 1 THEN col.v[1] ELSE least(col.v[k], col.v[k - 1]) - list_sum(a.c[1:k - 1]) END FOR k IN range(1, j + 1)]) FOR j IN range(1, len(a.c) + 1)]
+            FROM col JOIN a ON a.key = col.key AND a.t = col.t + 1),
+        d AS (SELECT key // 100 AS series_id, key % 100 AS first, key % 100 + t - 1 AS last, CAST(v[-1] AS BIGINT) AS distance FROM col),
+        r AS (SELECT *, row_number() OVER (PARTITION BY series_id ORDER BY distance, first, last) AS n FROM d)
+        SELECT series_id, distance, first, last FROM r WHERE n = 1""",
+)
 def clip_spans(spark, sf_dir):
-    """Where the best part lies: first and last block (ties to the earliest start)."""
+    """Where the best part lies: first and last block (ties to the earliest start, then the earliest end)."""
     db, example = _orders_clip(spark, sf_dir, None)
     return clip.sub_distance(db, ORDERS.codec, example, with_span=True)
 
@@ -472,7 +568,7 @@ def _raw_point(spark, sf_dir) -> list[float]:
     return list(table(spark, sf_dir, "embeddings").where("vec_id = 3").first()["embedding"])
 
 
-_TRACKS = "SELECT CAST(label * 1000 + (row_number() OVER (PARTITION BY label ORDER BY vec_id) - 1) // 10 AS BIGINT) AS series_id, CAST((row_number() OVER (PARTITION BY label ORDER BY vec_id) - 1) % 10 + 1 AS BIGINT) AS t, CAST(embedding AS DOUBLE[]) AS v FROM embeddings"
+_TRACKS = O.TRACKS
 
 
 @query("raw_range", f"SELECT series_id, t, round(list_distance(v, CAST({_RAW_POINT} AS DOUBLE[])), 4) AS distance FROM ({_TRACKS}) WHERE list_distance(v, CAST({_RAW_POINT} AS DOUBLE[])) <= (SELECT max(d) + 1e-9 FROM (SELECT list_distance(CAST(embedding AS DOUBLE[]), CAST({_RAW_POINT} AS DOUBLE[])) AS d FROM embeddings ORDER BY d LIMIT 40))")
@@ -515,11 +611,26 @@ def one_nn_error(spark, sf_dir):
     return measures.error_rate(found, db.select(F.col("series_id").alias("query_id"), F.floor(F.col("series_id") / 1000).alias("label")))
 
 
-@query("separation", _chain_sql(12, 24, "SELECT max(distance) FILTER (series_id IN (146, 91)) AS farthest_relevant, min(distance) FILTER (series_id NOT IN (146, 91)) AS nearest_other, min(distance) FILTER (series_id NOT IN (146, 91)) - max(distance) FILTER (series_id IN (146, 91)) AS gap FROM best WHERE series_id <> 7"))
+_KIN = f"(SELECT c_custkey FROM customer WHERE c_mktsegment = (SELECT c_mktsegment FROM customer WHERE c_custkey = {CHAIN_SERIES}))"
+
+
+def _ranked_and_kin(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
+    """Series by distance to the chain query, and as relevant ones those of the same market segment."""
+    frames, customers = _frames(spark, sf_dir), table(spark, sf_dir, "customer")
+    (own,) = customers.where(F.col("c_custkey") == CHAIN_SERIES).select("c_mktsegment").first()
+    ranked = sketches.distances(frames, ORDERS.codec, _chain_query(frames), exclude=[CHAIN_SERIES])
+    return ranked, customers.where(F.col("c_mktsegment") == own).select(F.col("c_custkey").alias("series_id"))
+
+
+@query("separation", _chain_sql(f"SELECT max(distance) FILTER (series_id IN {_KIN}) AS farthest_relevant, min(distance) FILTER (series_id NOT IN {_KIN}) AS nearest_other, min(distance) FILTER (series_id NOT IN {_KIN}) - max(distance) FILTER (series_id IN {_KIN}) AS gap FROM best WHERE series_id <> {CHAIN_SERIES}"))
 def separation(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    ranked = sketches.distances(frames, USAGE.codec, _chain_query(frames), exclude=[7])
-    return measures.separation(ranked, spark.createDataFrame([(146,), (91,)], "series_id long"))
+    return measures.separation(*_ranked_and_kin(spark, sf_dir))
+
+
+@query("precision_at_10", _chain_sql(f"SELECT count(*) FILTER (series_id IN {_KIN}) AS hits, count(*) FILTER (series_id IN {_KIN}) / 10 AS precision FROM ({_TEN})"))
+def precision_at_10(spark, sf_dir):
+    ranked, kin = _ranked_and_kin(spark, sf_dir)
+    return measures.precision_at(knn.top(ranked, 10), kin, 10)
 
 
 @query("storage_bits", f"SELECT count(*) AS frames, CAST(count(*) * {sum(u.bit_count() for u in VECTORS.codec.used)} AS BIGINT) AS packed_bits, CAST(count(*) * 4096 AS BIGINT) AS original_bits, CAST(32.0 AS DOUBLE) AS ratio FROM embeddings")
@@ -527,24 +638,52 @@ def storage_bits(spark, sf_dir):
     return measures.storage_bits(VECTORS.codec, VECTORS.frames(spark, sf_dir), 64)
 
 
-_TOLERANCES = list(range(0, 13))
+@query("storage_bytes")
+def storage_bytes(spark, sf_dir):
+    """Bytes of Parquet that frames and their numbers take, beside the bits of a frame; the sizes depend on the writer."""
+    return measures.storage_bytes({"vector_tracks": (_frames(spark, sf_dir, "vector_tracks"), S.vector_raw(spark, sf_dir).select("series_id", "t", "v")), "usage_grid": (_frames(spark, sf_dir, "usage_grid"), S.usage_raw(spark, sf_dir))})
+
+
+_TOLERANCES = list(range(0, 9))
+_STEPS = "(SELECT unnest(range(0, 9)) AS tolerance)"
 
 
-@query("selectivity_by_tolerance", _usage_sql(f", d AS (SELECT {O.differs(USAGE.codec, None, None, 'f', 'x')} AS d FROM f, x) SELECT tolerance, count(*) FILTER (d <= tolerance) AS matches, count(*) AS frames, count(*) FILTER (d <= tolerance) / count(*) AS selectivity FROM d, (SELECT unnest(range(0, 13)) AS tolerance) GROUP BY tolerance"))
+@query("selectivity_by_tolerance", _point_sql(f", d AS (SELECT {O.differs(ORDERS.codec, None, None, 'f', 'x')} AS d FROM f, x) SELECT tolerance, count(*) FILTER (d <= tolerance) AS matches, count(*) AS frames, count(*) FILTER (d <= tolerance) / count(*) AS selectivity FROM d, {_STEPS} GROUP BY tolerance"))
 def selectivity_by_tolerance(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    return measures.selectivity(frames, USAGE.codec, _point(frames, USAGE.codec), _TOLERANCES)
+    frames = _frames(spark, sf_dir)
+    return measures.selectivity(frames, ORDERS.codec, _point(frames), _TOLERANCES)
 
 
-@query(
-    "pruning_by_tolerance",
-    f"""WITH RECURSIVE {O.runs('usage_grid', 8)}, x AS (SELECT w0 FROM w WHERE series_id = {POINT[0]} AND t = {POINT[1]}),
-        d AS (SELECT {_fixed_hits(USAGE.codec, 'm0', 'p0', 'x.w0')} AS b, n, bit_count(xor(m0, {_USED})) AS flex FROM runs, x)
-        SELECT tolerance, count(*) AS runs, count(*) FILTER (b <= tolerance) AS runs_kept, CAST(coalesce(sum(n) FILTER (b <= tolerance AND flex > 0), 0) AS BIGINT) AS members_tested FROM d, (SELECT unnest(range(0, 13)) AS tolerance) GROUP BY tolerance""",
-)
+def _pruning_sql(max_flex: int) -> str:
+    at = POINT["order_book"]
+    return f"""WITH RECURSIVE {O.runs('order_book', max_flex)}, x AS (SELECT w0 FROM w WHERE series_id = {at[0]} AND t = {at[1]}),
+        d AS (SELECT {_fixed_hits(ORDERS.codec, 'm0', 'p0', 'x.w0')} AS b, n, bit_count(xor(m0, {ORDERS.codec.used[0]})) AS flex FROM runs, x)
+        SELECT tolerance, count(*) AS runs, count(*) FILTER (b <= tolerance) AS runs_kept, CAST(coalesce(sum(n) FILTER (b <= tolerance AND flex > 0), 0) AS BIGINT) AS members_tested FROM d, {_STEPS} GROUP BY tolerance"""
+
+
+@query("pruning_by_tolerance", _pruning_sql(_FLEX))
 def pruning_by_tolerance(spark, sf_dir):
-    frames = USAGE.frames(spark, sf_dir)
-    return measures.pruning(envelope.segment(frames, USAGE.codec, 8), USAGE.codec, _point(frames, USAGE.codec), _TOLERANCES)
+    frames = _frames(spark, sf_dir)
+    return measures.pruning(envelope.segment(frames, ORDERS.codec, _FLEX), ORDERS.codec, _point(frames), _TOLERANCES)
+
+
+_CAPS = (0, 2, 4, 8)
+
+
+@query("pruning_pivot", f"SELECT tolerance, {', '.join(f'CAST(sum(work) FILTER (max_flex = {c}) AS BIGINT) AS flex_{c}' for c in _CAPS)} FROM ({' UNION ALL '.join(f'SELECT tolerance, {c} AS max_flex, runs + members_tested AS work FROM ({_pruning_sql(c)})' for c in _CAPS)}) GROUP BY tolerance")
+def pruning_pivot(spark, sf_dir):
+    """Frames and runs tested, a row for each tolerance and a column for each cap of flexible bits."""
+    frames = stage(_frames(spark, sf_dir), "frames")
+    sweep = [measures.pruning(envelope.segment(frames, ORDERS.codec, c), ORDERS.codec, _point(frames), _TOLERANCES).select("tolerance", F.lit(c).alias("max_flex"), (F.col("runs") + F.col("members_tested")).alias("work")) for c in _CAPS]
+    return measures.pivoted(reduce(DataFrame.unionByName, sweep), "tolerance", "max_flex", "work", _CAPS, "flex_")
+
+
+@query("tests_saved", f"SELECT tolerance, scan / pruned AS speedup FROM (SELECT tolerance, (SELECT count(*) FROM orders) AS scan, runs + members_tested AS pruned FROM ({_pruning_sql(_FLEX)}))")
+def tests_saved(spark, sf_dir):
+    """Frames that a scan tests over runs and frames that the pruned search tests."""
+    frames = stage(_frames(spark, sf_dir), "frames")
+    work = measures.pruning(envelope.segment(frames, ORDERS.codec, _FLEX), ORDERS.codec, _point(frames), _TOLERANCES)
+    return work.select("tolerance", measures.speedup(F.lit(frames.count()), F.col("runs") + F.col("members_tested")).alias("speedup"))
 
 
 @query(
@@ -563,25 +702,27 @@ def match_rollup(spark, sf_dir):
 # --- passages -------------------------------------------------------------------------------------
 
 
-def passage_clips(spark, sf_dir) -> dict[int, clip.Clip]:
-    """Benchmark items coded as clips."""
-    frames = TOKENS.codec.pack(S.token_features(table(spark, sf_dir, "benchmark"), "item_id"))
-    out: dict[int, list] = {}
-    for r in frames.orderBy("series_id", "t").collect():
-        out.setdefault(r["series_id"], []).append((r["w0"],))
-    return {item: clip.Clip.of_words(TOKENS.codec, np.array(words)) for item, words in out.items()}
+def passages(spark, sf_dir) -> DataFrame:
+    """Benchmark items as packed series, one row an item."""
+    return clip.packed(TOKENS.codec.pack(S.token_features(table(spark, sf_dir, "benchmark"), "item_id")), TOKENS.codec)
 
 
 @query("passage_search")
 def passage_search(spark, sf_dir):
-    """Documents nearest to one benchmark item, frame by frame: an aligned verbatim copy is at distance 0."""
-    item, example = min(passage_clips(spark, sf_dir).items())
+    """The five documents nearest to each benchmark item, frame by frame: an aligned verbatim copy is at distance 0."""
     db = stage(clip.packed(TOKENS.frames(spark, sf_dir), TOKENS.codec), "packed")
-    return clip.nearest(db, TOKENS.codec, example, 10).withColumn("item_id", F.lit(item).cast("long"))
+    items = passages(spark, sf_dir).select(F.col("series_id").alias("query_id"), F.lit(None).cast("long").alias("own_id"), "pat", "fixed")
+    return clip.nearest_of_each(db, TOKENS.codec, stage(items, "items"), 5, leave_one_out=False, abandon=False).withColumnRenamed("query_id", "item_id")
+
+
+@query("passage_places", O.passage_places("SELECT item_id, doc_id, CAST(count(*) AS BIGINT) AS places FROM hits GROUP BY item_id, doc_id"))
+def passage_places(spark, sf_dir):
+    """Where items stand in documents at warped distance 0, all items and documents at once, by equality joins."""
+    docs, items = stage(TOKENS.frames(spark, sf_dir), "frames"), stage(TOKENS.codec.pack(S.token_features(table(spark, sf_dir, "benchmark"), "item_id")), "items")
+    found = frame_match.sequences(docs, items, TOKENS.codec)
+    return found.groupBy(F.col("query_id").alias("item_id"), F.col("series_id").alias("doc_id")).agg(F.count("*").alias("places"))
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The 10 series that best follow five key frames of one, itself left out."""
     return sketch_knn(spark, sf_dir)
-
-

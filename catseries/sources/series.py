@@ -38,6 +38,7 @@ def _flag(condition: Column) -> Column:
 
 EVENT_TYPES = ["click", "error", "purchase", "signup", "view"]
 GRID_START, GRID_HOURS = "2024-01-01 01:00:00", 720
+TOP_CUTS = (8001, 15001)  # of the greatest value within 72 hours, in cents
 _PAIRS = list(combinations(EVENT_TYPES, 2))
 USAGE_CODEC = _specs(
     (2, [f"seen_{x}_{h}" for x in EVENT_TYPES for h in (6, 24, 72)] + [f"after_{x}_{y}" for x, y in _PAIRS] + [f"near_{x}_{y}" for x, y in _PAIRS] + ["weekend"]),
@@ -66,16 +67,26 @@ def _usage_numbers(spark: SparkSession, sf_dir: str) -> DataFrame:
     grid = users.select("user_id", F.explode(F.sequence(F.lit(1).cast("long"), F.lit(GRID_HOURS).cast("long"))).alias("t"))
     rows = grid.join(hourly, ["user_id", "t"], "left")
     by_user = Window.partitionBy("user_id").orderBy("t")
-    trail = lambda c, h: F.coalesce(F.sum(c).over(by_user.rowsBetween(1 - h, 0)), F.lit(0))
     so_far = by_user.rowsBetween(Window.unboundedPreceding, 0)
-    return rows.select(
+    # one running sum for each number; what lies within h hours is its difference to the row h before
+    counted = [*(f"n_{x}" for x in EVENT_TYPES), "n", "cents"]
+    running = rows.select(
+        "user_id", "t", "top",
+        *(F.sum(F.coalesce(c, F.lit(0))).over(so_far).alias(f"sum_{c}") for c in counted),
+        *(F.max(f"us_{x}").over(so_far).alias(f"us_{x}") for x in EVENT_TYPES),
+        *(F.max(F.when(F.col("top") >= cut, F.col("t"))).over(so_far).alias(f"top_{cut}") for cut in TOP_CUTS),
+        F.last("last", ignorenulls=True).over(so_far).alias("last"),
+    )
+    trail = lambda c, h: F.col(f"sum_{c}") - F.coalesce(F.lag(f"sum_{c}", h).over(by_user), F.lit(0))
+    return running.select(
         "user_id", "t",
         *(trail(f"n_{x}", h).alias(f"c_{x}_{h}") for x in EVENT_TYPES for h in (6, 24, 72)),
-        *(F.max(f"us_{x}").over(so_far).alias(f"us_{x}") for x in EVENT_TYPES),
+        *(f"us_{x}" for x in EVENT_TYPES),
         *(trail("n", h).alias(f"c_{h}") for h in (6, 24, 48, 72)),
         *(trail("cents", h).alias(f"s_{h}") for h in (24, 72)),
+        *(F.coalesce(F.col("t") - F.col(f"top_{cut}") < 72, F.lit(False)).cast("int").alias(f"above_{cut}") for cut in TOP_CUTS),
+        "last",
         F.coalesce(F.max("top").over(by_user.rowsBetween(-71, 0)), F.lit(0)).alias("top"),
-        F.last("last", ignorenulls=True).over(so_far).alias("last"),
     )
 
 
@@ -102,7 +113,7 @@ def usage_features(spark: SparkSession, sf_dir: str) -> DataFrame:
         "weekend": _flag(F.weekday(at) >= 5),
         "count_6": band(F.col("c_6"), 1, 2), "count_24": band(F.col("c_24"), 2, 4), "count_72": band(F.col("c_72"), 6, 9),
         "sum_24": band(F.col("s_24"), 5001, 15001), "sum_72": band(F.col("s_72"), 20001, 40001),
-        "max_72": band(F.col("top"), 8001, 15001), "latest": band(now, 2001, 6001),
+        "max_72": F.col(f"above_{TOP_CUTS[0]}") + F.col(f"above_{TOP_CUTS[1]}"), "latest": band(now, 2001, 6001),
         "hour": band(F.hour(at), 8, 16),
         "count_trend": F.when(F.col("c_24") < previous, 0).when(F.col("c_24") == previous, 1).otherwise(2),
         "value_trend": F.when(before.isNull() | (now == before), 1).when(now < before, 0).otherwise(2),

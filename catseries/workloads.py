@@ -8,21 +8,22 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable, Sequence
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from catseries import oracles as O
 from catseries.functions.codec import FeatureCodec
 from catseries.functions.predicates import Sketch, SketchQuery
 from catseries.operators import clip, envelope, frame_match, measures, rawscan
 from catseries.operators import sketch as sketches
-from catseries.queries import passage_clips
 from catseries.session import shared_folder, stage, table
 from catseries.sources import series as S
 from catseries.sources.series import SETS
 
-USAGE, SUPPLY, VECTORS, TOKENS = (SETS[n] for n in ("usage_grid", "supply_line", "vector_tracks", "token_stream"))
+USAGE, SUPPLY, VECTORS, TOKENS, ORDERS = (SETS[n] for n in ("usage_grid", "supply_line", "vector_tracks", "token_stream", "order_book"))
 CHAIN_SERIES, CHAIN = 7, (100, 112, 124, 136, 148)
 
 
@@ -94,21 +95,25 @@ def w1_snapshot(spark: SparkSession, sf_dir: str, sets: Sequence[str] = ("usage_
     return _rows(spark, rows)
 
 
+def _spread(groups: DataFrame, kind: str) -> DataFrame:
+    """kind, pairs, rms_distance over all pairs within the groups, from sums alone: n * sum |v|^2 - |sum v|^2 is the sum over pairs."""
+    squares = F.col("n") * F.col("norms") - F.aggregate("sums", F.lit(0.0), lambda s, x: s + x * x)
+    pairs = F.sum((F.col("n") * (F.col("n") - 1) / 2).cast("long"))
+    return groups.agg(pairs.alias("pairs"), F.round(F.sqrt(F.sum(squares) / pairs), 6).alias("rms_distance")).select(F.lit(kind).alias("kind"), "pairs", "rms_distance")
+
+
 def w2_zero_pairs(spark: SparkSession, sf_dir: str, features: int = 6) -> DataFrame:
-    """Pairs of frames at categorical distance 0 on a subspace: how far apart are their numbers, against all pairs of the same tracks?"""
+    """Pairs of frames at categorical distance 0 on a subspace, of one track, and of all frames: how far apart are their numbers? No pair is formed."""
     raw = S.vector_raw(spark, sf_dir)
     words = VECTORS.codec.pack(S.vector_features(spark, sf_dir))
     rows = stage(words.join(raw, ["series_id", "t"]), "both")
     keys = [k.alias(f"k{i}") for i, k in enumerate(frame_match.distance.masked(VECTORS.codec, VECTORS.codec.columns(), VECTORS.codec.names[:features]))]
-    keyed = rows.select("series_id", "t", "v", *keys)
-    names = [c for c in keyed.columns if c[0] == "k"]
-    a, b = keyed.withColumnsRenamed({"series_id": "sa", "t": "ta", "v": "va"}), keyed.withColumnsRenamed({"series_id": "sb", "t": "tb", "v": "vb"})
-    apart = F.sqrt(F.aggregate(F.zip_with("va", "vb", lambda x, y: (x.cast("double") - y) * (x.cast("double") - y)), F.lit(0.0), lambda s, x: s + x))
-    pairs = a.join(b, names).where("sa < sb OR sa = sb AND ta < tb").select(apart.alias("d"))
-    tracks = rows.select("series_id", "t", "v").alias("a").join(rows.select("series_id", "t", "v").alias("b"), F.expr("a.series_id = b.series_id AND a.t < b.t"))
-    spread = tracks.select(F.col("a.v").alias("va"), F.col("b.v").alias("vb")).select(apart.alias("d"))
-    summary = [F.count("*").alias("pairs"), F.min("d").alias("least"), F.avg("d").alias("mean"), F.max("d").alias("most")]
-    return pairs.agg(*summary).withColumn("kind", F.lit("distance 0")).unionByName(spread.agg(*summary).withColumn("kind", F.lit("same track")))
+    names = [f"k{i}" for i in range(len(keys))]
+    parts = [F.col("v")[i].cast("double") for i in range(S.VECTOR_DIMS)]
+    held = rows.select("series_id", *keys, *(x.alias(f"x{i}") for i, x in enumerate(parts)), reduce(lambda a, b: a + b, [x * x for x in parts]).alias("norm"))
+    summary = [F.count("*").alias("n"), F.sum("norm").alias("norms"), F.array(*(F.sum(f"x{i}") for i in range(S.VECTOR_DIMS))).alias("sums")]
+    same, track, every = (held.groupBy(*by).agg(*summary) for by in (names, ["series_id"], []))
+    return _spread(same, "distance 0").unionByName(_spread(track, "same track")).unionByName(_spread(every, "all"))
 
 
 def w3_tolerance(spark: SparkSession, sf_dir: str, tolerances: Sequence[int] = range(0, 13), max_flex: int = 8, times: bool = False) -> DataFrame:
@@ -144,8 +149,11 @@ def w4_max_flex(spark: SparkSession, sf_dir: str, candidates: Sequence[int] = (1
     return _rows(spark, rows)
 
 
-def w5_sketch_knn(spark: SparkSession, sf_dir: str, tol: int = 8, k: int = 10) -> DataFrame:
-    """10 nearest series to five key frames of one; nine noised copies of it are the relevant ones, the series itself is left out."""
+def w5_sketch_knn(spark: SparkSession, sf_dir: str, tol: int = 12, k: int = 10) -> DataFrame:
+    """10 nearest series to five key frames of one; nine noised copies of it are the relevant ones, the series itself is left out.
+
+    At this tolerance series that are no copies have chains too, so the tenth rank shows how far they stay behind.
+    """
     frames = _usage(spark, sf_dir)
     both = frames.unionByName(planted(frames, USAGE.codec, CHAIN_SERIES))
     query = _chain(frames, tol)
@@ -167,41 +175,72 @@ def w6_incremental(spark: SparkSession, sf_dir: str, tolerances: Sequence[int] =
     return _rows(spark, rows)
 
 
-def w7_one_nn(spark: SparkSession, sf_dir: str, caps: Sequence[int | None] = (None, 0, 2, 4, 6, 8), queries: int = 72, length: int = 300) -> DataFrame:
-    """1-NN of noised, stretched clips of ``length`` frames: is the nearest series the one a clip was cut from? Frame-wise (max_flex null) and by blocks."""
-    frames = stage(SUPPLY.frames(spark, sf_dir), "supply")
-    ids = [r[0] for r in frames.groupBy("series_id").count().where(F.col("count") >= length).orderBy(F.xxhash64("series_id"), "series_id").limit(queries).select("series_id").collect()]
-    chosen = frames.where(F.col("series_id").isin(*ids) & (F.col("t") <= length))
-    two = [SUPPLY.codec.slot(s.name) for s in SUPPLY.codec.specs if s.states == 2]
-    luck = lambda salt, n: F.pmod(F.xxhash64("series_id", "t", F.lit(salt)), F.lit(n))
-    bit = F.element_at(F.array(*(F.lit(1 << s.offset).cast("long") for s in two)), (luck("bit", len(two)) + 1).cast("int"))
-    noised = chosen.withColumn("w0", F.when(luck("flip", 2) == 0, F.col("w0").bitwiseXOR(bit)).otherwise(F.col("w0")))
-    again = noised.withColumn("again", F.explode(F.when(luck("repeat", 8) == 0, F.array(F.lit(1), F.lit(2))).otherwise(F.array(F.lit(1)))))
+def _classes(frames: DataFrame, codec: FeatureCodec, classes: int, members: int, length: int, flips: int, first_id: int = 1_000_000) -> DataFrame:
+    """``members`` noised, stretched copies of the first ``length`` frames of ``classes`` series: ids first_id + 1000 * series + copy.
+
+    Features change for a dozen frames at a time, and each frame in one more.
+    """
+    two = [codec.slot(s.name) for s in codec.specs if s.states == 2 and codec.slot(s.name).word == 0]
+    ids = [r[0] for r in frames.groupBy("series_id").count().where(F.col("count") >= length).orderBy(F.xxhash64("series_id"), "series_id").limit(classes).select("series_id").collect()]
+    own = frames.where(F.col("series_id").isin(*ids) & (F.col("t") <= length))
+    each = own.withColumn("copy", F.explode(F.sequence(F.lit(1), F.lit(members))))
+    luck = lambda salt, n, at="t": F.pmod(F.xxhash64("series_id", "copy", at, F.lit(salt)), F.lit(n))
+    stretch = F.floor(F.col("t") / 12)
+    word = F.col("w0")
+    for i in range(flips + 1):
+        by = luck(f"bit{i}", len(two), "t" if i == flips else stretch)
+        word = word.bitwiseXOR(F.element_at(F.array(*(F.lit(1 << s.offset).cast("long") for s in two)), (by + 1).cast("int")))
+    again = F.explode(F.when(luck("drop", 12) == 0, F.array().cast("array<int>")).when(luck("repeat", 8) == 0, F.array(F.lit(1), F.lit(2))).otherwise(F.array(F.lit(1))))
+    rows = each.withColumn("w0", word).withColumn("again", again).withColumn("series_id", F.col("series_id") * 1000 + F.col("copy") + first_id)
     order = sketches.Window.partitionBy("series_id").orderBy("t", "again")
-    clips = stage(again.withColumn("at", F.row_number().over(order).cast("long")).select("series_id", F.col("at").alias("t"), *SUPPLY.codec.words), "clips")
+    return rows.withColumn("at", F.row_number().over(order).cast("long")).select("series_id", F.col("at").alias("t"), *codec.words)
+
+
+def w7_one_nn(spark: SparkSession, sf_dir: str, caps: Sequence[int | None] = (None, 0, 2, 4, 6, 8, 12, 16), queries: int = 72, length: int = 300, flips: int = 16, sets: Sequence[str] = ("usage_grid", "supply_line")) -> DataFrame:
+    """1-NN classification, a query's own series left out, frame-wise (max_flex -1) and by blocks.
+
+    Classes of three noised copies of a series' first frames, beside all other series of the set as
+    distractors. Every pair is aligned in full, so that times show what the blocks save.
+    """
     rows = []
-    for flex in caps:
-        db, given = stage(clip.packed(frames, SUPPLY.codec, flex), "db"), clip.packed(clips, SUPPLY.codec, flex)
-        given = stage(given.select(F.col("series_id").alias("query_id"), F.lit(-1).cast("long").alias("own_id"), "pat", "fixed"), "given")
-        start = time.perf_counter()
-        found = clip.classify_1nn(db, SUPPLY.codec, given).collect()
-        seconds = time.perf_counter() - start
-        wrong = sum(r["query_id"] != r["series_id"] for r in found)
-        cells = db.agg(F.sum("n")).first()[0] * given.agg(F.sum(F.size("pat"))).first()[0]
-        rows.append({"max_flex": -1 if flex is None else flex, "queries": len(ids), "wrong": wrong, "error": wrong / max(1, len(ids)), "cells": int(cells), "seconds": seconds})
+    for name in sets:
+        codec = SETS[name].codec
+        frames = stage(SETS[name].frames(spark, sf_dir), "frames")
+        asked = stage(_classes(frames, codec, -(-queries // 3), 3, length, flips), "classes")
+        # the source of a class is no member of it: it goes, so that only noised copies can be found
+        sources = asked.select(F.floor((F.col("series_id") - 1_000_000) / 1000).alias("series_id")).distinct()
+        every = stage(frames.join(sources, "series_id", "left_anti").unionByName(asked), "every")
+        label = F.when(F.col("series_id") > 1_000_000, F.floor((F.col("series_id") - 1_000_000) / 1000)).otherwise(-F.col("series_id") - 1)
+        for flex in caps:
+            db, given = stage(clip.packed(every, codec, flex), "db"), clip.packed(asked, codec, flex)
+            given = stage(given.select(F.col("series_id").alias("query_id"), F.col("series_id").alias("own_id"), "pat", "fixed"), "given")
+            start = time.perf_counter()
+            found = stage(clip.classify_1nn(db, codec, given, abandon=False), "found")
+            seconds = time.perf_counter() - start
+            classed = measures.error_rate(found.select("query_id", label.alias("label")), given.select("query_id", F.col("query_id").alias("series_id")).select("query_id", label.alias("label"))).first()
+            cells = db.agg(F.sum("n")).first()[0] * given.agg(F.sum(F.size("pat"))).first()[0] // codec.n_words
+            rows.append({"set": name, "max_flex": -1 if flex is None else flex, "queries": classed["queries"], "wrong": classed["wrong"], "error": classed["error_rate"], "cells": int(cells), "seconds": seconds})
     return _rows(spark, rows)
 
 
-def w8_abandoning(spark: SparkSession, sf_dir: str, ks: Sequence[int] = (1, 2, 4, 8, 16), length: int = 60, max_flex: int = 4) -> DataFrame:
-    """kNN clip search with and without early abandoning: cells of the alignment matrices that were filled."""
-    frames = stage(SUPPLY.frames(spark, sf_dir), "supply")
-    db = stage(clip.packed(frames, SUPPLY.codec, max_flex), "db")
-    example = clip.Clip.of_series(frames, SUPPLY.codec, frames.agg(F.min("series_id")).first()[0], 1, length, max_flex)
+def w8_abandoning(spark: SparkSession, sf_dir: str, ks: Sequence[int] = (1, 2, 4, 8, 16), length: int = 300, max_flex: int | None = None, sets: Sequence[str] = ("usage_grid", "supply_line")) -> DataFrame:
+    """kNN clip search with and without early abandoning, the own series left out: cells compared (those of the bounds too) and seconds.
+
+    Nine noised copies of the series are among the others, as similar recordings are in a database of motions.
+    """
     rows = []
-    for k in ks:
-        complete = clip.nearest(db, SUPPLY.codec, example, k, abandon=False, with_cells=True)
-        early = stage(clip.nearest(db, SUPPLY.codec, example, k, with_cells=True), "early")
-        rows.append({"k": k, "cells": complete.agg(F.sum("cells")).first()[0], "cells_abandoning": early.agg(F.sum("cells")).first()[0], "series_aligned": early.where("cells > 0").count()})
+    for name in sets:
+        codec = SETS[name].codec
+        frames = stage(SETS[name].frames(spark, sf_dir), "frames")
+        own = frames.agg(F.min("series_id")).first()[0]
+        db = stage(clip.packed(frames.unionByName(planted(frames, codec, own)), codec, max_flex), "db")
+        example = clip.Clip.of_series(frames, codec, own, 1, length, max_flex)
+        ask = lambda k, abandon, cells=False: clip.nearest(db, codec, example, k, exclude=[own], abandon=abandon, with_cells=cells)
+        cells = ask(1, False, True).agg(F.sum("cells")).first()[0]
+        complete = measures.timed(lambda: ask(max(ks), False))
+        for k in ks:
+            early = stage(ask(k, True, True), "early")
+            rows.append({"set": name, "k": k, "cells": cells, "cells_abandoning": early.agg(F.sum("cells")).first()[0], "series_aligned": early.where("distance IS NOT NULL").count(), "complete_seconds": complete, "abandoning_seconds": measures.timed(lambda k=k: ask(k, True))})
     return _rows(spark, rows)
 
 
@@ -213,21 +252,24 @@ def w9_raw_clip(spark: SparkSession, sf_dir: str, k: int = 4, length: int = 100,
     db = stage(clip.packed(frames, USAGE.codec, max_flex), "db")
     example = clip.Clip.of_series(frames, USAGE.codec, CHAIN_SERIES, 100, 99 + length, max_flex)
     given = np.array([r["v"] for r in numbers.where(f"series_id = {CHAIN_SERIES} AND t BETWEEN 100 AND {99 + length}").orderBy("t").collect()], float)
-    total, blocks = numbers.count(), db.agg(F.sum("n")).first()[0]
-    rows = [
-        {"method": "raw", "seconds": measures.timed(lambda: rawscan.clip_nearest(raw, given, k), 1), "cells": total * length, "bytes_per_frame": 8 * given.shape[1]},
-        {"method": "blocks", "seconds": measures.timed(lambda: clip.nearest(db, USAGE.codec, example, k), 1), "cells": blocks * len(example.pattern), "bytes_per_frame": 7},
-        {"method": "blocks, complete", "seconds": measures.timed(lambda: clip.nearest(db, USAGE.codec, example, k, abandon=False), 1), "cells": blocks * len(example.pattern), "bytes_per_frame": 7},
-    ]
+    ask = lambda abandon, cells=False: clip.nearest(db, USAGE.codec, example, k, abandon=abandon, with_cells=cells)
+    rows = [{"method": "raw", "seconds": measures.timed(lambda: rawscan.clip_nearest(raw, given, k), 1), "cells": numbers.count() * length, "bytes_per_frame": 8 * given.shape[1]}]
+    for abandon in (True, False):
+        cells = ask(abandon, True).agg(F.sum("cells")).first()[0]
+        rows.append({"method": "blocks" if abandon else "blocks, complete", "seconds": measures.timed(lambda a=abandon: ask(a), 1), "cells": cells, "bytes_per_frame": 7})
     return _rows(spark, rows)
 
 
+#: Numbers of a frame before it is cut into categories; of usage_grid those of 31 joints in three dimensions.
+NUMBERS = {"vector_tracks": S.VECTOR_DIMS, "usage_grid": 93, "supply_line": 24, "order_book": 8}
+
+
 def w10_compression(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Bits of a frame packed against the numbers it stands for: of the vectors, and of 31 joints in three dimensions for 56 bits."""
+    """Bits of a frame packed against the numbers it stands for, in double precision."""
     rows = []
-    for name, numbers in (("vector_tracks", S.VECTOR_DIMS), ("usage_grid", 93)):
+    for name, numbers in NUMBERS.items():
         r = measures.storage_bits(SETS[name].codec, SETS[name].frames(spark, sf_dir), numbers).first()
-        rows.append({"set": name, "frames": r["frames"], "packed_bits": r["packed_bits"], "original_bits": r["original_bits"], "ratio": r["ratio"]})
+        rows.append({"set": name, "frames": r["frames"], "packed_bits": r["packed_bits"], "original_bits": r["original_bits"], "ratio": round(r["ratio"], 6)})
     return _rows(spark, rows)
 
 
@@ -242,20 +284,82 @@ def w11_layouts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _rows(spark, [{"layout": n, "rows": df.count(), "matches": run().count(), "seconds": measures.timed(run, 1)} for n, (df, run) in plans.items()])
 
 
-def w12_passages(spark: SparkSession, sf_dir: str, items: int | None = None) -> DataFrame:
-    """Benchmark items as clips over the documents: how many of the documents that hold an item verbatim are at distance 0?"""
-    db = stage(clip.packed(TOKENS.frames(spark, sf_dir), TOKENS.codec), "db")
+def w12_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Benchmark items as clips over the documents: for each item that a document holds verbatim, how many of these are at distance 0, and how many others?"""
     docs, bench = table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")
-    held = docs.join(F.broadcast(bench.select("item_id", F.col("text").alias("item"))), F.expr("contains(text, item)"))  # a few hundred items at most
-    truth: dict[int, set[int]] = {}
-    for r in held.select("item_id", "doc_id").collect():
-        truth.setdefault(r["item_id"], set()).add(r["doc_id"])
-    rows = []
-    for item, example in sorted(passage_clips(spark, sf_dir).items()):
-        if item in truth and (items is None or len(rows) < items):
-            zero = {r[0] for r in clip.sub_distance(db, TOKENS.codec, example, cutoff=0).where("distance = 0").select("series_id").collect()}
-            rows.append({"item_id": item, "holding": len(truth[item]), "found": len(truth[item] & zero), "others_at_0": len(zero - truth[item])})
-    return _rows(spark, rows)
+    frames, items = stage(TOKENS.frames(spark, sf_dir), "frames"), stage(TOKENS.codec.pack(S.token_features(bench, "item_id")), "items")
+    zero = frame_match.sequences(frames, items, TOKENS.codec).select(F.col("query_id").alias("item_id"), F.col("series_id").alias("doc_id")).distinct().withColumn("at_0", F.lit(1))
+    held = _holding(docs, bench).withColumn("holds", F.lit(1))
+    both = held.join(zero, ["item_id", "doc_id"], "full")
+    count = lambda c: F.count(F.when(c, 1))
+    holds, at_0 = F.col("holds").isNotNull(), F.col("at_0").isNotNull()
+    return both.groupBy("item_id").agg(count(holds).alias("holding"), count(holds & at_0).alias("found"), count(at_0 & ~holds).alias("others_at_0")).where("holding > 0")
+
+
+def _holding(docs: DataFrame, bench: DataFrame) -> DataFrame:
+    """item_id, doc_id where the text of a document contains that of an item: candidates share the item's inner words, by an equality join."""
+    words = lambda c: F.regexp_extract_all(F.coalesce(c, F.lit("")), F.lit(S.TOKEN), F.lit(0))
+    item = bench.select("item_id", F.col("text").alias("item"), words(F.col("text")).alias("ws")).where("length(item) > 0")
+    # the first and last word of an item may be part of longer ones in a document; one of three words or fewer is looked for in every text
+    long, short = item.where(F.size("ws") > 3), item.where(F.size("ws") <= 3)
+    keyed = long.select("item_id", "item", F.array_join(F.slice("ws", F.lit(2), F.least(F.lit(4), F.size("ws") - 2)), " ").alias("key"), F.least(F.lit(4), F.size("ws") - 2).alias("width"))
+    listed = docs.select("doc_id", words(F.col("text")).alias("ws"))
+    widths = [r["width"] for r in keyed.select("width").distinct().collect()]  # 2, 3 or 4
+    found = [docs.join(F.broadcast(short), F.expr("contains(text, item)")).select("item_id", "doc_id")] if short.limit(1).count() else []
+    for width in widths:
+        grams = F.when(F.size("ws") >= width, F.transform(F.sequence(F.lit(1), F.size("ws") - width + 1), lambda at: F.array_join(F.slice("ws", at, F.lit(width)), " ")))
+        keys = listed.select("doc_id", F.explode(F.array_distinct(grams)).alias("key"))
+        pairs = keys.join(keyed.where(F.col("width") == width), "key").select("item_id", "item", "doc_id").distinct()
+        found.append(pairs.join(docs.select("doc_id", "text"), "doc_id").where(F.contains("text", "item")).select("item_id", "doc_id"))
+    return reduce(DataFrame.unionByName, found).distinct() if found else docs.sparkSession.createDataFrame([], "item_id long, doc_id long")
 
 
 WORKLOADS = {f.__name__: f for f in (w1_snapshot, w2_zero_pairs, w3_tolerance, w4_max_flex, w5_sketch_knn, w6_incremental, w7_one_nn, w8_abandoning, w9_raw_clip, w10_compression, w11_layouts, w12_passages)}
+
+
+def _counts(workload: Callable[..., DataFrame], columns: Sequence[str], **options) -> Callable[[SparkSession, str], DataFrame]:
+    """A workload without its times: what is left is the same on every machine."""
+    return lambda spark, sf_dir: workload(spark, sf_dir, **options).select(*columns)
+
+
+_USAGE_AT = "series_id = 7 AND t = 200"
+_USED = USAGE.codec.used[0]
+_W10 = " UNION ALL ".join(
+    f"SELECT '{n}' AS \"set\", count(*) AS frames, CAST(count(*) * {(b := sum(u.bit_count() for u in SETS[n].codec.used))} AS BIGINT) AS packed_bits, CAST(count(*) * {64 * numbers} AS BIGINT) AS original_bits, CAST(round({64.0 * numbers} / {b}, 6) AS DOUBLE) AS ratio FROM {frames}"
+    for (n, numbers), frames in zip(NUMBERS.items(), ("embeddings", f"(SELECT DISTINCT user_id FROM events), range({S.GRID_HOURS})", "lineitem", "orders"), strict=True)
+)
+_W3 = f"""WITH RECURSIVE {O.runs('usage_grid', 8)}, x AS (SELECT w0 FROM w WHERE {_USAGE_AT}), k AS (SELECT CAST(unnest(range(0, 13)) AS BIGINT) AS tolerance),
+    b AS (SELECT {O.fixed_hits(USAGE.codec, 'm0', 'p0', 'x.w0')} AS b, n, bit_count(xor(m0, {_USED})) AS flex FROM runs, x), d AS (SELECT {O.fixed_hits(USAGE.codec, '-1', 'w.w0', 'x.w0')} AS d FROM w, x)
+    SELECT tolerance, (SELECT count(*) FROM d WHERE d <= tolerance) AS matches, (SELECT count(*) FROM d) AS scan_tests, (SELECT count(*) FROM b) AS runs_tested,
+        CAST((SELECT coalesce(sum(n), 0) FROM b WHERE b <= tolerance AND flex > 0) AS BIGINT) AS members_tested, CAST((SELECT count(*) FROM b) + (SELECT coalesce(sum(n), 0) FROM b WHERE b <= tolerance AND flex > 0) AS BIGINT) AS pruned_tests FROM k"""
+
+
+def _w6_sql(tolerances: Sequence[int]) -> str:
+    """Matches of each key frame, buckets that the first ones reach, and ends of chains, for each tolerance."""
+    reach, m = 24 * (len(CHAIN) - 1), len(CHAIN)
+    found = " UNION ALL ".join(f"SELECT {j} AS j, series_id, t, d FROM (SELECT w.series_id, w.t, {O.fixed_hits(USAGE.codec, '-1', 'w.w0', 'x.w0')} AS d FROM w, (SELECT w0 FROM w WHERE series_id = {CHAIN_SERIES} AND t = {t}) x) WHERE d <= {max(tolerances)}" for j, t in enumerate(CHAIN))
+    ends = "".join(f", e{j} AS MATERIALIZED (SELECT DISTINCT tolerance, m.series_id, m.t FROM m JOIN " + (f"e{j - 1} e ON e.series_id = m.series_id AND m.t > e.t AND m.t <= e.t + 24 AND m.d <= e.tolerance WHERE m.j = {j})" if j else "k ON m.d <= tolerance WHERE m.j = 0)") for j in range(m))
+    return f"""WITH {O.packed_words('usage_grid')}, k AS (SELECT CAST(unnest([{', '.join(map(str, tolerances))}]) AS BIGINT) AS tolerance), m AS MATERIALIZED ({found}){ends},
+        b AS (SELECT DISTINCT tolerance, series_id, unnest([t // {reach}, t // {reach} + 1]) AS g FROM e0), n AS (SELECT tolerance, count(*) AS near FROM b JOIN w ON w.series_id = b.series_id AND w.t // {reach} = b.g GROUP BY tolerance)
+        SELECT tolerance, CAST({m} * (SELECT count(*) FROM w) AS BIGINT) AS join_tests, CAST((SELECT count(*) FROM w) + {m - 1} * coalesce((SELECT near FROM n WHERE n.tolerance = k.tolerance), 0) AS BIGINT) AS incremental_tests,
+            (SELECT count(*) FROM m WHERE d <= tolerance) AS scan_matches, (SELECT count(*) FROM e{m - 1} e WHERE e.tolerance = k.tolerance) AS survivors FROM k"""
+
+
+_W12 = O.passage_places("""
+    SELECT t.item_id, count(*) AS holding, count(*) FILTER (at_0) AS found, (SELECT count(DISTINCT h.doc_id) FROM hits h WHERE h.item_id = t.item_id AND NOT EXISTS (SELECT 1 FROM documents d2 JOIN benchmark b2 ON b2.item_id = h.item_id WHERE d2.doc_id = h.doc_id AND contains(d2.text, b2.text))) AS others_at_0
+    FROM (SELECT b.item_id, d.doc_id, EXISTS (SELECT 1 FROM hits h WHERE h.item_id = b.item_id AND h.doc_id = d.doc_id) AS at_0 FROM benchmark b JOIN documents d ON contains(d.text, b.text) WHERE length(b.text) > 0) t GROUP BY t.item_id""")
+_W2_KEY = ", ".join(f"f_{n}" for n in VECTORS.codec.names[:6])
+_W2 = f"""WITH f AS ({O.vector()}), r AS ({O.TRACKS}), v AS MATERIALIZED (SELECT f.*, r.v FROM f JOIN r USING (series_id, t)),
+    z AS (SELECT 'distance 0' AS kind, list_distance(a.v, b.v) AS d FROM v a JOIN v b USING ({_W2_KEY}) WHERE (a.series_id, a.t) < (b.series_id, b.t)
+        UNION ALL SELECT 'same track', list_distance(a.v, b.v) FROM v a JOIN v b USING (series_id) WHERE a.t < b.t UNION ALL SELECT 'all', list_distance(a.v, b.v) FROM v a JOIN v b ON (a.series_id, a.t) < (b.series_id, b.t))
+    SELECT kind, count(*) AS pairs, round(sqrt(avg(d * d)), 6) AS rms_distance FROM z GROUP BY kind"""
+
+_W6_TOLERANCES = (0, 4, 8)
+#: The counts of the experiments, registered beside them, with their SQL.
+COUNTS = {
+    "counts_w2": (_counts(w2_zero_pairs, ["kind", "pairs", "rms_distance"]), _W2),
+    "counts_w3": (_counts(w3_tolerance, ["tolerance", "matches", "scan_tests", "runs_tested", "members_tested", "pruned_tests"]), _W3),
+    "counts_w6": (_counts(w6_incremental, ["tolerance", "join_tests", "incremental_tests", "scan_matches", "survivors"], tolerances=_W6_TOLERANCES), _w6_sql(_W6_TOLERANCES)),
+    "counts_w10": (_counts(w10_compression, ["set", "frames", "packed_bits", "original_bits", "ratio"]), _W10),
+    "counts_w12": (_counts(w12_passages, ["item_id", "holding", "found", "others_at_0"]), _W12),
+}

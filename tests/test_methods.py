@@ -283,6 +283,7 @@ def test_kernels_agree(n, m, seed, cutoff):
     cost = np.random.default_rng(seed).integers(0, 7, (n, m))
     want = int(warp.sub(cost))
     assert want == warp.sub_scan(cost) == warp.enumerate_subruns(cost) == warp.sub_batch([cost[:1], cost])[1]
+    assert want == min(warp.full(cost[i:j]) for i in range(n) for j in range(i + 1, n + 1))
     d, first, last = warp.sub_span(cost)
     assert d == want == warp.full(cost[first : last + 1])
     assert warp.cheap_bound(cost) <= want
@@ -331,6 +332,56 @@ def test_lockstep_and_full(spark, noisy):
     assert dict(collected(clip.full_distance(db, SMALL, whole)))[3] == 0
 
 
+@settings(max_examples=30, deadline=None)
+@given(st.integers(1, 9), st.integers(0, 1000), st.one_of(st.none(), st.integers(0, 30)))
+def test_kernels_of_many_series(count, seed, cutoff):
+    """Series and queries of unequal length together, on lazily compared blocks, give what each gives alone."""
+    rng = np.random.default_rng(seed)
+    blocks = lambda: clip.Clip.of_words(SMALL, rng.integers(0, SMALL.used[0] + 1, rng.integers(1, 40))[:, None] & SMALL.used[0], int(rng.integers(0, 4))).blocks
+    series, queries = [blocks() for _ in range(count)], [blocks() for _ in range(3)]
+    want = np.array([[warp.sub_scan(warp.block_costs(SMALL, s, q)) for q in queries] for s in series])
+    assert (warp.sub_cross(SMALL, series, queries) == want).all()
+    found, cells = warp.sub_many(SMALL, series, queries[0], cutoff)
+    assert found.tolist() == [d if cutoff is None or d <= cutoff else warp.INF for d in want[:, 0].tolist()]
+    assert 0 < cells and all(warp.wide_bound(SMALL, s, queries[0], None) <= d for s, d in zip(series, want[:, 0], strict=True))
+    best = [(d, i) for i, d, _ in clip._best_first(SMALL, list(enumerate(series)), queries[0], 2, [], None) if d is not None]
+    assert sorted(best)[:2] == sorted((d, i) for i, d in enumerate(want[:, 0].tolist()))[:2]
+
+
+def test_nearest_of_each(spark, noisy):
+    series, df = noisy
+    db = clip.packed(df, SMALL)
+    asked = db.select(F.col("series_id").alias("query_id"), F.col("series_id").alias("own_id"), "pat", "fixed")
+    words = {s: np.array(w)[:, None] for s, w in enumerate(series, 1)}
+    cost = lambda a, b: warp.block_costs(SMALL, clip.Clip.of_words(SMALL, words[a]).blocks, clip.Clip.of_words(SMALL, words[b]).blocks)
+    want = sorted((q, s, int(d), r) for q in words for r, (d, s) in enumerate(sorted((warp.sub_scan(cost(s, q)), s) for s in words if s != q)[:2], 1))
+    for abandon in (True, False):
+        assert collected(clip.nearest_of_each(db, SMALL, asked, 2, abandon=abandon), "query_id", "series_id", "distance", "rank") == want
+
+
+def test_sequences(spark):
+    docs = frames_of(spark, BITS, [1, 1, 2, 3, 3, 4, 1, 2, 3, 4], [5], [2, 2, 3], [])
+    items = frames_of(spark, BITS, [1, 2, 3, 4], [2, 3, 3], [9, 9], [5, 5], [3])
+    found = collected(frame_match.sequences(docs, items, BITS), "query_id", "series_id", "at")
+    lists = {1: [1, 2, 3, 4, 1, 2, 3, 4], 2: [5], 3: [2, 3]}
+    wanted = {1: [1, 2, 3, 4], 2: [2, 3], 3: [9], 4: [5], 5: [3]}
+    assert found == sorted((q, s, i + 1) for q, x in wanted.items() for s, y in lists.items() for i in range(len(y)) if y[i : i + len(x)] == x)
+
+
+def test_links_of_equal_words(spark):
+    frames = frames_of(spark, BITS, [1, 3, 5, 5, 129], [131, 9])
+    got = collected(frame_match.identical_pairs(frames, BITS, ["b0", "b1"]), "a_w0", "a_frames", "b_w0", "b_frames")
+    assert got == [(1, 1, 5, 2), (1, 1, 9, 1), (1, 1, 129, 1), (3, 1, 131, 1)]
+
+
+def test_cutoff_from_a_part(spark, noisy):
+    _, df = noisy
+    query = SketchQuery((Sketch((37,), tol=5), Sketch((200,), tol=5)), 6)
+    want = collected(sketch.nearest(df, SMALL, query, 2))
+    for plan in ("window", "join", "incremental"):
+        assert collected(sketch.nearest(df, SMALL, query, 2, seed_parts=1, plan=plan)) == want
+
+
 def test_one_nn_and_measures(spark, noisy):
     _, df = noisy
     db = clip.packed(df, SMALL)
