@@ -17,12 +17,14 @@ _OWN_FOLDER: list[str] = []
 def shared_folder(spark: SparkSession) -> str:
     """The folder that driver and executors share, from ``spark.checkpoint.dir``.
 
-    Only where that setting is absent (local tests) is a folder of our own made,
-    and removed when Python ends.
+    Only on a local master (tests) is a folder of our own made where that setting is
+    absent, and removed when Python ends: elsewhere executors would not share it.
     """
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
     if not _OWN_FOLDER:
         _OWN_FOLDER.append(tempfile.mkdtemp(prefix="catseries-"))
         atexit.register(shutil.rmtree, _OWN_FOLDER[0], ignore_errors=True)
