@@ -10,11 +10,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 
+from catseries.llm.rows import sampled
 from catseries.session import small_batches
 
 ORDERS = (2, 3)
 BUCKET_BITS = 16  # of all orders together
-FIT_ROWS = 20_000  # most labelled documents to fit on, chosen by a hash of their ids
+FIT_ROWS = 20_000  # most labelled documents to fit on, chosen by a hash of id and text
 SMOOTH = 0.5
 GROUP_CHARS = 1 << 20  # characters handled at once
 
@@ -91,15 +92,13 @@ def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def fit(labelled: DataFrame, fit_rows: int = FIT_ROWS) -> tuple[list[str], np.ndarray, np.ndarray]:
     """(languages, log prior, log probability of each bucket by language) from rows (doc_id, text, lang).
 
-    Fits on at most about ``fit_rows`` rows, chosen by a hash of doc_id; rows whose lang or
+    Fits on about ``fit_rows`` rows at most, chosen by a hash of doc_id and text; rows whose lang or
     text is null are left out. What comes to the driver is one number per language and
     bucket. Without rows there are no languages.
     """
     known = labelled.where("lang IS NOT NULL AND text IS NOT NULL").select("doc_id", "text", "lang")
     rows = known.count()
-    if rows > fit_rows:
-        part = 1_000_000
-        known = known.where(F.pmod(F.xxhash64(F.col("doc_id"), F.lit("fit")), F.lit(part)) < part * fit_rows // rows)
+    known = sampled(known, rows, fit_rows, "doc_id", "text")
     grams = small_batches(known.select("lang", "text")).mapInArrow(_counts, "lang string, bucket int, n long")
     found = grams.groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toPandas()
     langs = sorted(found["lang"].unique())
