@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from catseries.llm.rows import sized
+from catseries.llm.rows import sampled, sized
 from catseries.session import stage
 
 FIT_ROWS = 20_000  # most vectors the tree is fitted on, chosen by a hash of their ids
@@ -96,20 +96,24 @@ class Tree:
         return out
 
 
-def fit(vectors: DataFrame, rows: int, fit_rows: int = FIT_ROWS, recall: float = RECALL) -> Tree | None:
-    """A tree over at most about ``fit_rows`` of the ``rows`` vectors, with the leaf visits that reach ``recall`` on it.
+def usable(vectors: DataFrame, width: int | None = None) -> DataFrame:
+    """vec_id (long) and embedding of the rows with an id and a vector without null or non-finite components that is not zero throughout."""
+    rows = vectors.where("vec_id IS NOT NULL AND size(embedding) > 0" if width is None else f"vec_id IS NOT NULL AND size(embedding) = {width}")
+    finite = F.forall("embedding", lambda x: x.isNotNull() & ~F.isnan(x.cast("double")) & (F.abs(x.cast("double")) < float("inf")))
+    return rows.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").where(finite & F.exists("embedding", lambda x: x != 0))
+
+
+def fit(vectors: DataFrame, rows: int, fit_rows: int = FIT_ROWS, recall: float = RECALL) -> Tree:
+    """A tree over about ``fit_rows`` of the ``rows`` usable vectors at most, with the leaf visits that reach ``recall`` on it.
 
     Calibration asks for the nearest neighbours of some sampled vectors among the
-    sample, and widens the visits until that share of them is found. None without vectors.
+    sample, and widens the visits until that share of them is found.
     """
-    sample = vectors.select("vec_id", "embedding")
-    if rows > fit_rows:
-        part = 1_000_000
-        sample = sample.where(F.pmod(F.xxhash64("vec_id", F.lit("fit")), F.lit(part)) < part * fit_rows // rows)
-    got = sample.toArrow().column("embedding")
-    _, x = matrix(pa.concat_arrays(got.chunks)) if len(got) else (None, ())
-    if not len(x):
-        return None
+    # repeated rows are chosen together, so the number that comes to the driver is bounded once more
+    got = sampled(vectors, rows, fit_rows, "vec_id", "embedding").limit(2 * fit_rows).toArrow().column("embedding")
+    if not len(got):  # as good as never, with an expected number of fit_rows
+        got = vectors.limit(fit_rows).toArrow().column("embedding")
+    _, x = matrix(pa.concat_arrays(got.chunks))
     unit = _unit(x)
     tree = Tree(width=x.shape[1])
     most = max(LEAST_SAMPLE, LEAF_ROWS * len(x) // max(rows, 1))
@@ -138,23 +142,25 @@ def _index(vectors: DataFrame, shared) -> DataFrame:
                 offsets = pa.array(np.arange(0, x.size + 1, tree.width, dtype=np.int32))
                 yield pa.RecordBatch.from_arrays([pa.array(tree.leaf_of(_unit(x))), batch.column("vec_id").take(pa.array(rows)), pa.ListArray.from_arrays(offsets, pa.array(x.ravel()))], names=["leaf", "vec_id", "vector"])
 
-    return vectors.select("vec_id", "embedding").mapInArrow(run, "leaf long, vec_id long, vector array<double>")
+    return vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").mapInArrow(run, "leaf long, vec_id long, vector array<double>")
 
 
-def _visits(queries: DataFrame, shared) -> DataFrame:
-    """(query_id, query, leaf) for every leaf that a query visits."""
+def _visits(queries: DataFrame, shared, every: bool = False) -> DataFrame:
+    """(query_id, query, leaf) for every leaf that a query visits, or for every leaf there is."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tree = shared.value
+        most = len(tree.centres) if every else tree.visits
         for batch in batches:
             rows, x = matrix(batch.column("embedding"), tree.width)
-            ids, unit = batch.column("vec_id").take(pa.array(rows)).to_pylist(), _unit(x) if len(x) else x
-            for start in range(0, len(rows), 512):
-                found = [tree.order(q, tree.visits) for q in unit[start : start + 512]]
+            ids, unit = batch.column("vec_id").take(pa.array(rows)).to_numpy(zero_copy_only=False), _unit(x) if len(x) else x
+            step = max(1, (1 << 16) // most)
+            for start in range(0, len(rows), step):
+                found = [tree.order(q, most) for q in unit[start : start + step]]
                 times = [len(f) for f in found]
-                wide = np.repeat(x[start : start + 512], times, axis=0)
+                wide = np.repeat(x[start : start + step], times, axis=0)
                 offsets = pa.array(np.arange(0, wide.size + 1, tree.width, dtype=np.int32))
-                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.array(ids[start : start + 512], np.int64), times)), pa.ListArray.from_arrays(offsets, pa.array(wide.ravel())), pa.array(np.concatenate(found).astype(np.int64))], names=["query_id", "query", "leaf"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(ids[start : start + step], times)), pa.ListArray.from_arrays(offsets, pa.array(wide.ravel())), pa.array(np.concatenate(found).astype(np.int64))], names=["query_id", "query", "leaf"])
 
     return queries.select("vec_id", "embedding").mapInArrow(run, "query_id long, query array<double>, leaf long")
 
@@ -182,62 +188,54 @@ def nearest(ids: np.ndarray, x: np.ndarray, query_ids: np.ndarray, q: np.ndarray
     return tuple(np.concatenate(c) for c in zip(*out, strict=True))
 
 
-def search(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
+def _compared(indexed: DataFrame, parts: DataFrame, asked: DataFrame, width: int, k: int) -> DataFrame:
+    """query_id, vec_id, score: the best rows of every part of a leaf for each query that visits it."""
+    rows = indexed.join(sized(parts), "leaf").select("leaf", F.pmod(F.xxhash64("vec_id"), "parts").cast("int").alias("part"), "vec_id", "vector")
+    asked = asked.join(sized(parts), "leaf").select("leaf", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "query_id", "query")
+
+    def compare(left: pa.Table, right: pa.Table) -> pa.Table:
+        values = lambda t, c: t.column(c).combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(len(t), width)
+        ids, x, query_ids, q = left.column("vec_id").to_numpy(), values(left, "vector"), right.column("query_id").to_numpy(), values(right, "query")
+        found = [nearest(ids, x, query_ids[s : s + 256], q[s : s + 256], k) for s in range(0, len(q), 256)] if len(ids) else []
+        a, b, c = (np.concatenate([p[n] for p in found]) if found else np.zeros(0, t) for n, t in enumerate((np.int64, np.int64, float)))
+        return pa.table({"query_id": pa.array(a, pa.int64()), "vec_id": pa.array(b, pa.int64()), "score": pa.array(c, pa.float64())})
+
+    found = rows.groupBy("leaf", "part").cogroup(asked.groupBy("leaf", "part")).applyInArrow(compare, "query_id long, vec_id long, score double")
+    # an id that is given several vectors counts with the nearest of them
+    return found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
+
+
+def search(vectors: DataFrame, queries: DataFrame, k: int = K, fit_rows: int = FIT_ROWS) -> DataFrame:
     """query_id, rank, vec_id, score: for each row of ``queries`` its ``k`` best found rows of ``vectors`` by cosine.
 
     Both have vec_id and embedding. Every usable row of ``vectors`` is put into its leaf
     of the tree; a query goes to as many leaves as calibration says, and is compared in
-    double precision with all rows there. A full leaf is dealt to several tasks. If a
-    query's leaves hold fewer than ``k`` others, it is compared with all rows.
+    double precision with all rows there. A full leaf is dealt to several tasks. A
+    query whose leaves hold fewer than ``k`` others goes to all leaves.
 
     Vectors that are null, zero, of another width than most or hold null or non-finite
-    components take no part; nor do rows without an id. Rows that repeat an id count
-    once. A query never finds its own id. No rows give no rows.
+    components take no part; nor do rows without an id. An id that repeats counts once,
+    as a row with its nearest vector, as a query with its least one. A query never finds
+    its own id; ties go to the smaller id. No usable rows give no rows. Other columns are
+    not read.
     """
     spark = vectors.sparkSession
-    vectors, queries = (d.where("vec_id IS NOT NULL").select(F.col("vec_id").cast("long").alias("vec_id"), "embedding") for d in (vectors, queries))
-    tree = fit(vectors, vectors.count())
-    schema = "query_id long, rank int, vec_id long, score double"
-    if tree is None:
-        return spark.createDataFrame([], schema)
+    good = usable(vectors)
+    most = good.groupBy(F.size("embedding").alias("width")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "width").first()
+    if most is None:
+        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
+    rows, width = most["n"], most["width"]
+    tree = fit(good.where(F.size("embedding") == width), rows, fit_rows)
     shared = spark.sparkContext.broadcast(tree)
-    indexed = stage(_index(vectors, shared), "ann-rows")
+    indexed = stage(_index(vectors.where(f"vec_id IS NOT NULL AND size(embedding) = {width}"), shared), "ann-rows")
     # a row for each leaf; the tree, and so the number of leaves, is bounded by the sample
     parts = stage(indexed.groupBy("leaf").agg(F.ceil(F.count("*") / BLOCK_ROWS).cast("int").alias("parts")), "ann-leaves")
-    asked = _visits(queries, shared).dropDuplicates(["query_id", "leaf"])
-    rows = indexed.join(sized(parts), "leaf").select("leaf", F.pmod(F.xxhash64("vec_id"), "parts").cast("int").alias("part"), "vec_id", "vector")
-    asked = asked.join(sized(parts), "leaf").select("leaf", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "query_id", "query")
-
-    def compare(key: tuple, left: pa.Table, right: pa.Table) -> pa.Table:
-        width = shared.value.width
-        values = lambda t, c: t.column(c).combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(len(t), width)
-        ids, x, query_ids, q = left.column("vec_id").to_numpy(), values(left, "vector"), right.column("query_id").to_numpy(), values(right, "query")
-        parts = [nearest(ids, x, query_ids[s : s + 256], q[s : s + 256], k) for s in range(0, len(q), 256)] if len(ids) else []
-        a, b, c = (np.concatenate([p[n] for p in parts]) if parts else np.zeros(0, t) for n, t in enumerate((np.int64, np.int64, float)))
-        return pa.table({"query_id": pa.array(a, pa.int64()), "vec_id": pa.array(b, pa.int64()), "score": pa.array(c, pa.float64())})
-
-    found = rows.groupBy("leaf", "part").cogroup(asked.groupBy("leaf", "part")).applyInArrow(compare, "query_id long, vec_id long, score double")
-    found = stage(found.dropDuplicates(["query_id", "vec_id"]), "ann-found")
-    short = _few(queries, found, indexed, shared, k)
+    queries = stage(usable(queries, width).groupBy("vec_id").agg(F.min("embedding").alias("embedding")), "ann-queries")
+    found = stage(_compared(indexed, parts, _visits(queries, shared), width, k), "ann-found")
+    enough = found.groupBy(F.col("query_id").alias("full_id")).agg(F.count("*").alias("n")).where(F.col("n") >= k)
+    lacking = stage(queries.join(enough, F.col("vec_id") == F.col("full_id"), "left_anti"), "ann-lacking")
+    if rows > k and lacking.limit(1).count():
+        wider = _compared(indexed, parts, _visits(lacking, shared, every=True), width, k)
+        found = found.join(lacking.select(F.col("vec_id").alias("query_id")), "query_id", "left_anti").unionByName(wider)
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return found.unionByName(short).dropDuplicates(["query_id", "vec_id"]).withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
-
-
-def _few(queries: DataFrame, found: DataFrame, indexed: DataFrame, shared, k: int) -> DataFrame:
-    """Neighbours from all rows for queries whose leaves held fewer than ``k``; the queries in blocks, against every row."""
-    enough = found.groupBy("query_id").count().where(F.col("count") >= k).select("query_id")
-    lacking = queries.join(enough, queries["vec_id"] == enough["query_id"], "left_anti")
-    got = stage(_visits(lacking, shared).select("query_id", "query").dropDuplicates(["query_id"]), "ann-lacking")
-    blocks = got.select("query_id", "query", F.pmod(F.xxhash64("query_id"), F.lit(max(1, got.count() // 256))).alias("block")).groupBy("block").agg(F.collect_list("query_id").alias("ids"), F.collect_list("query").alias("qs"))
-    out = found.limit(0)
-    for block in blocks.toLocalIterator():  # one block of about 256 queries at a time
-        ids, qs = np.array(block["ids"], np.int64), np.array(block["qs"], float)
-
-        def run(batches: Iterator[pa.RecordBatch], ids: np.ndarray = ids, qs: np.ndarray = qs) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                x = batch.column("vector").flatten().to_numpy().reshape(len(batch), qs.shape[1])
-                a, b, c = nearest(batch.column("vec_id").to_numpy(), x, ids, qs, k)
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(c, pa.float64())], names=["query_id", "vec_id", "score"])
-
-        out = out.unionByName(indexed.select("vec_id", "vector").mapInArrow(run, "query_id long, vec_id long, score double"))
-    return out
+    return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
