@@ -7,7 +7,7 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from catseries.llm.rows import sized
+from catseries.llm.rows import numbered, sized
 from catseries.session import stage
 
 MOST_EPOCHS = 3  # a source gives at most so many times its own size
@@ -20,14 +20,17 @@ def words(text: Column) -> Column:
 
 
 def quality(text: Column, size: Column) -> Column:
-    """Weight of a document: 1 if its words are of common length (3 to 12 characters each with their space), else 0.5."""
+    """Weight of a document in (0, 1]: the share of its characters that are letters, times 1 if its words are of common
+    length (3 to 12 characters each with their space), else times 0.5; at least 0.05, and that for an empty text."""
     chars = F.length(F.coalesce(text, F.lit("")))
-    return F.when(chars.between(3 * size, 12 * size), 1.0).otherwise(0.5)
+    letters = F.length(F.regexp_replace(F.coalesce(text, F.lit("")), "[\\x00-\\x40\\x5B-\\x60\\x7B-\\x7F]+", ""))
+    common = F.when(chars.between(3 * size, 12 * size), 1.0).otherwise(0.5)
+    return F.greatest(F.lit(0.05), common * letters / F.greatest(chars, F.lit(1)))
 
 
-def sampling_key(doc_id: Column, weight: Column, seed: int) -> Column:
-    """-ln(u) / weight, with u in (0, 1) from a hash of the id: the smallest keys are a weighted sample without replacement."""
-    digest = F.md5(F.concat_ws(":", F.coalesce(doc_id.cast("string"), F.lit("")), F.lit(str(seed))))
+def sampling_key(doc_id: Column, text: Column, weight: Column, seed: int) -> Column:
+    """-ln(u) / weight, with u in (0, 1) from a hash of the id, or of the text where that is null: the smallest keys are a weighted sample without replacement."""
+    digest = F.md5(F.concat_ws(":", F.coalesce(doc_id.cast("string"), F.md5(F.coalesce(text, F.lit("")))), F.lit(str(seed))))
     u = (F.conv(F.substring(digest, 1, 12), 16, 10).cast("double") + 0.5) / float(1 << 48)
     return -F.log(u) / weight
 
@@ -58,7 +61,7 @@ def _bin(key: Column, bins: int) -> Column:
 def plan(measured: DataFrame) -> tuple[DataFrame, int]:
     """(one row per source: source_size, target, epochs and where its fractional selection ends; number of bins).
 
-    ``measured`` has source, doc_id, size, key. Sizes are summed by bins of the key,
+    ``measured`` has source, place, size, key. Sizes are summed by bins of the key,
     so that a source of any size is summed by many tasks: a running sum over super
     bins, then over the bins of one, and only the one bin in which a source's budget
     ends is put in order document by document.
@@ -83,30 +86,42 @@ def plan(measured: DataFrame) -> tuple[DataFrame, int]:
     inner = inner.select("e.source", "bin", "size", "super_before", "rest").withColumn("bin_before", F.col("super_before") + F.coalesce(F.sum("size").over(before), F.lit(0)))
     last = stage(inner.where("bin_before <= rest AND rest < bin_before + size").select("source", "bin", "bin_before", "rest"), "mix-last")
     edge = binned.alias("d").join(sized(last.alias("l")), F.expr("d.source <=> l.source AND d.bin = l.bin"))
-    place = F.struct("key", F.coalesce("doc_id", F.lit(-(1 << 63))).alias("doc_id"), F.col("d.size").alias("size"))
-    edge = edge.select("l.source", "l.bin", "bin_before", "rest", place.alias("place"), F.col("d.size").alias("size"))
+    edge = edge.select("l.source", "l.bin", "bin_before", "rest", "d.place", F.col("d.size").alias("size"))
     edge = edge.groupBy("source", "bin", "bin_before", "rest", "place", "size").agg(F.count("*").alias("n"))
     before = Window.partitionBy("source").orderBy("place").rowsBetween(Window.unboundedPreceding, -1)
     edge = edge.withColumn("before", F.col("bin_before") + F.coalesce(F.sum(F.col("size") * F.col("n")).over(before), F.lit(0)))
-    cut = edge.groupBy("source").agg(F.max(F.when(F.col("before") + F.col("size") / 2 <= F.col("rest"), F.col("place"))).alias("cut"))
+    # of rows that tie on their place, as many as fit: each of them is taken to the nearest document too
+    fits = F.when(F.col("size") == 0, F.col("n")).otherwise(F.least(F.col("n"), F.floor((F.col("rest") - F.col("before")) / F.col("size") + F.lit(0.5)).cast("long")))
+    last_fit = F.when(fits > 0, F.struct("place", fits.alias("fits"), F.col("n").alias("tied")))
+    cut = edge.groupBy("source").agg(F.max(last_fit).alias("cut"))
     out = goals.join(last.withColumnsRenamed({"source": "last_source", "bin": "last_bin"}), F.col("source").eqNullSafe(F.col("last_source")), "left")
     out = out.join(cut.withColumnRenamed("source", "cut_source"), F.col("source").eqNullSafe(F.col("cut_source")), "left")
     return stage(out.select("source", "source_size", "target", "epochs", goals["rest"], "last_bin", "cut"), "mix-plan"), bins
 
 
 def _copies(bins: int) -> Column:
-    """How often the mix takes a document: whole epochs, and once more if its key lies before the cut of its source."""
-    place = F.struct(F.col("key"), F.coalesce("doc_id", F.lit(-(1 << 63))).alias("doc_id"), F.col("size"))
+    """How often the mix takes a document: whole epochs, and once more if its place lies before the cut of its source, or at it."""
     at = _bin(F.col("key"), bins)
-    inside = F.when(F.col("last_bin").isNull(), F.col("rest") > 0).otherwise((at < F.col("last_bin")) | ((at == F.col("last_bin")) & F.coalesce(place <= F.col("cut"), F.lit(False))))
+    inside = F.when(F.col("last_bin").isNull(), F.col("rest") > 0).otherwise((at < F.col("last_bin")) | ((at == F.col("last_bin")) & F.coalesce(F.col("place") <= F.col("cut.place"), F.lit(False))))
     return (F.col("epochs") + inside.cast("long")).alias("copies")
 
 
+def _torn() -> Column:
+    """Whether a row ties with others at the cut of its source, of which only some fit."""
+    return F.coalesce((F.col("place") == F.col("cut.place")) & (F.col("cut.fits") < F.col("cut.tied")), F.lit(False))
+
+
+def _some_torn(plans: DataFrame) -> bool:
+    return plans.where("cut.fits < cut.tied").limit(1).count() > 0
+
+
 def _measured(docs: DataFrame, seed: int) -> DataFrame:
-    """``docs`` with size and key. The generator keeps Spark from computing them anew wherever they are used."""
+    """``docs`` with size, key and place (what rows are put in order by). The generator keeps Spark from computing them anew wherever they are used."""
     text, size = F.col("text"), F.col("size")
     sized_docs = docs.select("*", F.explode(F.array(words(text))).alias("size"))
-    return sized_docs.select("*", F.explode(F.array(sampling_key(F.col("doc_id"), quality(text, size), seed))).alias("key"))
+    keyed = sized_docs.select("*", F.explode(F.array(sampling_key(F.col("doc_id"), text, quality(text, size), seed))).alias("key"))
+    place = F.struct("key", F.coalesce("doc_id", F.lit(-(1 << 63))).alias("id"), "size", F.xxhash64("text").alias("print"))
+    return keyed.withColumn("place", place)
 
 
 def mix(docs: DataFrame, seed: int = 1) -> DataFrame:
@@ -116,24 +131,39 @@ def mix(docs: DataFrame, seed: int = 1) -> DataFrame:
     keys until the rest of its target is reached, to the nearest document.
 
     Null text has size 0; null source is a source of its own, last in order; a null
-    doc_id counts as the smallest; rows equal in id, size and key stand or fall
-    together; no rows give no rows. Other columns are not read. Reruns agree.
+    doc_id is drawn by its text and counts as the smallest. Of rows equal in id, text and
+    key as many are taken as fit; which of them does not matter, they are the same. No
+    rows give no rows. Other columns are not read. Reruns agree.
     """
-    measured = stage(_measured(docs.select("doc_id", "text", "source"), seed).select("doc_id", "source", "size", "key"), "mix-sizes")
+    measured = _measured(docs.select("doc_id", "text", "source"), seed).select("doc_id", "source", "size", "key", "place")
+    measured = stage(measured.withColumn("row_id", F.monotonically_increasing_id()), "mix-sizes")
     plans, bins = plan(measured)
-    plans = sized(plans.withColumnRenamed("source", "plan_source"))
-    joined = measured.join(plans, F.col("source").eqNullSafe(F.col("plan_source")))
-    out = joined.select("doc_id", "source", "size", "source_size", "target", _copies(bins))
-    return out.withColumn("taken", F.col("copies") * F.col("size"))
+    planned = sized(plans.withColumnRenamed("source", "plan_source"))
+    joined = measured.join(planned, F.col("source").eqNullSafe(F.col("plan_source")))
+    out = joined.select("doc_id", "source", "size", "source_size", "target", _copies(bins), _torn().alias("torn"), F.col("cut.fits").alias("fits"), "row_id")
+    if _some_torn(plans):
+        torn = numbered(stage(out.where("torn"), "mix-torn"), ["source"])
+        torn = torn.withColumn("copies", F.col("copies") - (F.col("nth") > F.col("fits")).cast("long"))
+        out = out.where("NOT torn").unionByName(torn.select(out.columns))
+    return out.select("doc_id", "source", "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"))
 
 
 def take(docs: DataFrame, seed: int = 1) -> DataFrame:
-    """The rows of ``docs``, all columns, each as often as the mix takes it. Texts are not shuffled: only the plan is joined."""
+    """The rows of ``docs``, all columns, each as often as the mix takes it. Texts are not shuffled: only the plan is joined.
+
+    Null texts and sources, null and repeated ids and ties are as in ``mix``; of tied rows
+    that differ in other columns any may be the one taken. No rows give no rows.
+    """
     slim = docs.select("doc_id", "text", "source")
-    plans, bins = plan(stage(_measured(slim, seed).select("doc_id", "source", "size", "key"), "mix-sizes"))
-    plans = sized(plans.select(F.struct(*plans.columns).alias("m_plan")))
+    plans, bins = plan(stage(_measured(slim, seed).select("source", "size", "key", "place"), "mix-sizes"))
+    planned = sized(plans.select(F.struct(*plans.columns).alias("m_plan")))
     held = docs.select(F.struct(*docs.columns).alias("m_doc"))
-    joined = held.join(plans, F.col("m_doc.source").eqNullSafe(F.col("m_plan.source")))
+    joined = held.join(planned, F.col("m_doc.source").eqNullSafe(F.col("m_plan.source")))
     measured = _measured(joined.select("m_doc", "m_doc.doc_id", "m_doc.text", "m_plan.epochs", "m_plan.rest", "m_plan.last_bin", "m_plan.cut"), seed)
-    times = measured.select("m_doc", _copies(bins)).where("copies > 0")
-    return times.select("m_doc", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select("m_doc.*")
+    times = measured.select("m_doc", _copies(bins), _torn().alias("torn"), F.col("cut.fits").alias("fits"))
+    if _some_torn(plans):
+        torn = stage(times.where("torn").withColumn("row_id", F.monotonically_increasing_id()), "mix-torn")
+        torn = numbered(torn.withColumn("source", F.col("m_doc.source")), ["source"])
+        torn = torn.withColumn("copies", F.col("copies") - (F.col("nth") > F.col("fits")).cast("long"))
+        times = times.where("NOT torn").unionByName(torn.select(times.columns))
+    return times.where("copies > 0").select("m_doc", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select("m_doc.*")

@@ -123,8 +123,9 @@ ORACLES = {
     "op5_source_mixing": r"""
         WITH d AS (
             SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS size, length(coalesce(text, '')) AS chars,
-                (CAST('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '') || ':1'), 1, 12) AS BIGINT) + 0.5) / 281474976710656.0 AS u FROM documents),
-        k AS (SELECT doc_id, source, size, -ln(u) / CASE WHEN chars BETWEEN 3 * size AND 12 * size THEN 1.0 ELSE 0.5 END AS key FROM d),
+                length(regexp_replace(coalesce(text, ''), '[\x00-\x40\x5B-\x60\x7B-\x7F]+', '', 'g')) AS letters,
+                (CAST('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), md5(coalesce(text, ''))) || ':1'), 1, 12) AS BIGINT) + 0.5) / 281474976710656.0 AS u FROM documents),
+        k AS (SELECT doc_id, source, size, -ln(u) / greatest(0.05::DOUBLE, CASE WHEN chars BETWEEN 3 * size AND 12 * size THEN 1.0::DOUBLE ELSE 0.5::DOUBLE END * letters / greatest(chars, 1)) AS key FROM d),
         s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM k GROUP BY source),
         w AS (SELECT *, (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1 AS w, 3 * source_size AS cap FROM s),
         l AS (SELECT a.source, (SELECT CAST(sum(source_size) AS DOUBLE) FROM s) AS whole,
