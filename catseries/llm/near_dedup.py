@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from catseries.llm.components import components
 from catseries.llm.rows import one_of, sized, without
 from catseries.llm.wordhash import hash_words, mix, text_groups
-from catseries.session import small_batches, stage
+from catseries.session import small_batches, stage, unstage
 
 SET_BITS = 52  # of a shingle's hash; the texts of a group are told apart by the other 12 bits
 _GROUP_TEXTS = 1 << 12
@@ -34,9 +34,10 @@ class Settings:
     rows: int = 4
     batch: int = 32
     miss: float = 1e-7
-    block: int = 2048  # documents that one task compares with as many others
+    block: int = 1024  # documents that one task compares with as many others
     block_bytes: int = 1 << 25  # and bytes of their sets
     seed: int = 11
+    name_bits: int = 64  # of the first half of a set's name; tests shorten it
 
     @property
     def hashes(self) -> int:
@@ -83,15 +84,19 @@ def _sets(column: pa.Array, k: int) -> Iterator[tuple[int, np.ndarray, np.ndarra
             yield start + part, *_shingles(words, sizes, k)
 
 
-def _node(elements: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """A 64-bit name of each set; 0 for an empty one."""
-    out = np.zeros(len(counts), np.uint64)
+def _names(elements: np.ndarray, counts: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """Two independent 64-bit names of each set, the first cut to ``bits``; 0 and 0 for an empty one."""
+    out = []
     full = np.flatnonzero(counts)
-    if len(full):
-        starts = np.concatenate([[0], np.cumsum(counts[full])[:-1]])
-        sums = np.add.reduceat(mix(elements * np.uint64(0x9E3779B97F4A7C15) + np.uint64(1)), starts)
-        out[full] = mix(sums + counts[full].astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)) | np.uint64(1)
-    return out.view(np.int64)
+    for by, plus in ((0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F), (0xD6E8FEB86659FD93, 0xA0761D6478BD642F)):
+        names = np.zeros(len(counts), np.uint64)
+        if len(full):
+            starts = np.concatenate([[0], np.cumsum(counts[full])[:-1]])
+            sums = np.add.reduceat(mix(elements * np.uint64(by) + np.uint64(plus)), starts)
+            names[full] = mix(sums + counts[full].astype(np.uint64) * np.uint64(plus))
+        out.append(names)
+    out[0][full] = (out[0][full] >> np.uint64(64 - bits)) | np.uint64(1)
+    return out[0].view(np.int64), out[1].view(np.int64)
 
 
 def _signatures(elements: np.ndarray, counts: np.ndarray, s: Settings) -> np.ndarray:
@@ -111,7 +116,7 @@ def _signatures(elements: np.ndarray, counts: np.ndarray, s: Settings) -> np.nda
 
 
 def sketch(docs: DataFrame, s: Settings) -> DataFrame:
-    """doc_id, fingerprint (hash of the text), n_shingles, node (name of the set), sig (minima, 4 bytes each), bands; node 0 and nulls for empty sets."""
+    """doc_id, fingerprint (hash of the text), n_shingles, node and check (names of the set), sig (minima, 4 bytes each), bands; node 0 and nulls for empty sets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         salt = mix(np.arange(1, s.bands + 1, dtype=np.uint64) * np.uint64(0x8CB92BA72F3D8DD7))
@@ -129,24 +134,33 @@ def sketch(docs: DataFrame, s: Settings) -> DataFrame:
                 sizes = np.where(full, s.bands, 0)
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)), pa.array(bands.view(np.int64).ravel()))
                 yield pa.RecordBatch.from_arrays(
-                    [*(batch.column(c).slice(start, len(counts)) for c in ("doc_id", "fingerprint")), pa.array(counts.astype(np.int64)), pa.array(_node(elements, counts)), pa.array(sigs, pa.binary()), lists],
-                    names=["doc_id", "fingerprint", "n_shingles", "node", "sig", "bands"],
+                    [*(batch.column(c).slice(start, len(counts)) for c in ("doc_id", "fingerprint")), pa.array(counts.astype(np.int64)), *map(pa.array, _names(elements, counts, s.name_bits)), pa.array(sigs, pa.binary()), lists],
+                    names=["doc_id", "fingerprint", "n_shingles", "node", "check", "sig", "bands"],
                 )
 
-    return small_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("fingerprint"), "text")).mapInArrow(run, "doc_id long, fingerprint long, n_shingles long, node long, sig binary, bands array<long>")
+    return small_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("fingerprint"), "text")).mapInArrow(run, "doc_id long, fingerprint long, n_shingles long, node long, check long, sig binary, bands array<long>")
 
 
 def full_sets(docs: DataFrame, s: Settings) -> DataFrame:
-    """node and items (its shingle hashes, sorted, 8 bytes each) of every text of ``docs`` that has any."""
+    """node, check and items (its shingle hashes, sorted, 8 bytes each) of every text of ``docs`` that has any."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for _, elements, counts in _sets(batch.column("text"), s.shingle):
                 stops = np.concatenate([[0], np.cumsum(counts)]).tolist()
                 items = [elements[a:b].tobytes() for a, b in zip(stops, stops[1:], strict=False)]
-                yield pa.RecordBatch.from_arrays([pa.array(_node(elements, counts)), pa.array(items, pa.binary())], names=["node", "items"])
+                yield pa.RecordBatch.from_arrays([*map(pa.array, _names(elements, counts, s.name_bits)), pa.array(items, pa.binary())], names=["node", "check", "items"])
+
+    return small_batches(docs.select("text")).mapInArrow(run, "node long, check long, items binary").where("node != 0")
+
 
-    return small_batches(docs.select("text")).mapInArrow(run, "node long, items binary").where("node != 0")
+def _told_apart(rows: DataFrame, twins: DataFrame | None) -> DataFrame:
+    """``rows`` (node, check, ...), where different sets with one node get nodes of their own. ``twins``: node and its least check, or None."""
+    if twins is None:
+        return rows
+    both = rows.join(sized(twins), F.col("node") == F.col("twin"), "left")
+    own = F.when(F.col("twin").isNotNull() & (F.col("check") != F.col("least")), F.xxhash64("node", "check")).otherwise(F.col("node"))
+    return both.withColumn("node", own).drop("twin", "least")
 
 
 def least_matches(s: Settings) -> list[tuple[int, int]]:
@@ -278,7 +292,7 @@ def _blocks(rows: DataFrame, s: Settings) -> DataFrame:
 def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
     """Per row of ``docs`` (doc_id, text): doc_id, fingerprint, n_shingles, component_id, linked, kept.
 
-    1. Texts with equal sets become one node. 2. Nodes that share a band are
+    1. Texts with equal sets (128 bits of names) become one node. 2. Nodes that share a band are
     candidates: every node of a bucket is held against two of them, its least and its
     greatest. 3. What that leaves apart in buckets of three or more is compared block
     by block, so that no candidate pair of different components goes untested.
@@ -290,50 +304,68 @@ def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
     together. ``linked`` names the component of a text that is not alone, also where
     component_id is null; it is null for others. No rows give no rows.
     """
+    held: list[DataFrame] = []
+
+    def hold(df: DataFrame, name: str) -> DataFrame:
+        held.append(stage(df, name))
+        return held[-1]
+
+    def name_sets(every: DataFrame) -> DataFrame:
+        checks = [F.min("check").alias("least"), F.max("check").alias("most")]
+        return hold(every.where("node != 0").groupBy("node").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"), *checks), "nodes")
+
     every = stage(sketch(docs, s), "sketch")
-    named = every.where("node != 0").groupBy("node").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"))
-    named = stage(named, "nodes")
+    named = name_sets(every)
+    twins = None
+    if named.where("least != most").limit(1).count():  # 128 bits tell sets apart, not the 64 that rows are joined by
+        twins = hold(named.where("least != most").select(F.col("node").alias("twin"), "least"), "twins")
+        every = stage(_told_apart(every, twins), "sketch-apart")
+        named = name_sets(every)
     whole = named.where("copies > 1").select("node", "first_id")
-    copies = stage(every.where("node != 0").select("node", "doc_id").join(whole, "node").where("NOT doc_id <=> first_id").select("node", "doc_id"), "copies")
+    copies = hold(every.where("node != 0").select("node", "doc_id").join(whole, "node").where("NOT doc_id <=> first_id").select("node", "doc_id"), "copies")
 
     # one row for each set: copies stay out, except where the ids themselves repeat
     single = every.where("node != 0").join(sized(copies.withColumnsRenamed({"node": "n2", "doc_id": "d2"})), F.expr("node = n2 AND doc_id <=> d2"), "left_anti")
     in_band = single.select("node", F.explode("bands").alias("bucket"))
     buckets = in_band.groupBy("bucket").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
-    buckets = stage(buckets, "buckets")
-    members = stage(in_band.join(buckets, "bucket").select("bucket", "node", "low", "high"), "members")
+    buckets = hold(buckets, "buckets")
+    members = hold(in_band.join(buckets, "bucket").select("bucket", "node", "low", "high"), "members")
     pairs = members.select("node", F.explode(F.array("low", "high")).alias("other")).where("node != other")
-    pairs = stage(pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct(), "pairs")
-    sigs = stage(single.select("node", "sig").join(sized(stage(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "pair-nodes")), "node", "left_semi").dropDuplicates(["node"]), "sigs")
-    likely = stage(_likely(pairs, sigs, s), "likely")
+    pairs = hold(pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct(), "pairs")
+    sigs = hold(single.select("node", "sig").join(sized(hold(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "pair-nodes")), "node", "left_semi").dropDuplicates(["node"]), "sigs")
+    likely = hold(_likely(pairs, sigs, s), "likely")
 
     def sets_of(nodes: DataFrame) -> DataFrame:
-        ids = stage(nodes.join(named, "node").where("first_id IS NOT NULL").select("first_id").distinct(), "set-ids")
+        ids = hold(nodes.join(named, "node").where("first_id IS NOT NULL").select("first_id").distinct(), "set-ids")
         texts = docs.select("doc_id", "text").join(sized(ids), docs["doc_id"] == ids["first_id"], "left_semi")
         if nodes.join(named, "node").where("first_id IS NULL").limit(1).count():
             texts = texts.unionByName(docs.select("doc_id", "text").where("doc_id IS NULL"))
-        return stage(full_sets(texts, s).dropDuplicates(["node"]), "sets")
+        return hold(_told_apart(full_sets(texts, s), twins).select("node", "items").dropDuplicates(["node"]), "sets")
 
     sets = sets_of(likely.select(F.explode(F.array("a", "b")).alias("node")).distinct())
-    links = stage(_confirmed(likely, sets, s.percent), "links-1")
+    links = hold(_confirmed(likely, sets, s.percent), "links-1")
     labels = components(links)
     labelled = members.where("node != low AND node != high").join(labels, "node", "left")
     labelled = labelled.select("bucket", "node", F.coalesce("label", "node").alias("label"))
-    apart = labelled.groupBy("bucket").agg(F.min("label").alias("l"), F.max("label").alias("h")).where("l < h").select("bucket")
-    crowded = stage(labelled.join(apart, "bucket").select("bucket", "node", "label"), "crowded")
+    labelled = hold(labelled, "labelled")
+    # written first, so that Spark can broadcast it or split a bucket that holds very many rows
+    apart = hold(labelled.groupBy("bucket").agg(F.min("label").alias("l"), F.max("label").alias("h")).where("l < h").select("bucket"), "apart")
+    crowded = hold(labelled.join(sized(apart), "bucket").select("bucket", "node", "label"), "crowded")
     if crowded.limit(1).count():
-        units = stage(_units(crowded), "unit-rows")
+        units = hold(_units(crowded), "unit-rows")
         own_sets = sets_of(units.select("node").distinct())
         more = _links_of_blocks(_blocks(units.join(sigs, "node").join(own_sets, "node"), s), s)
-        links = stage(links.union(more), "links-2")
+        links = hold(links.union(more), "links-2")
         labels = components(links)
 
     # the smallest doc_id of each component, then of each node that is not alone
     joined = labels.join(named.select("node", "first_id"), "node")
-    firsts = stage(joined.groupBy("label").agg(F.min("first_id").alias("component")), "firsts")
+    firsts = hold(joined.groupBy("label").agg(F.min("first_id").alias("component")), "firsts")
     moved = joined.join(firsts, "label").select("node", "component", F.col("label").alias("linked"))
     alone = whole.join(labels, "node", "left_anti").select("node", F.col("first_id").alias("component"), F.col("node").alias("linked"))
     told = stage(moved.union(alone).withColumnRenamed("node", "told_node"), "told")
+    for table in held:  # the result reads ``every`` and ``told`` alone
+        unstage(table)
     out = every.select("doc_id", "fingerprint", "n_shingles", "node").join(sized(told), F.col("node") == F.col("told_node"), "left")
     out = out.select("doc_id", "fingerprint", "n_shingles", F.when(F.col("told_node").isNull(), F.col("doc_id")).otherwise(F.col("component")).alias("component_id"), "linked")
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
