@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+import re
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -12,8 +13,8 @@ _SEPARATORS = "[^0-9A-Za-z\\x{80}-\\x{10FFFF}]+"
 _GAP = "[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
 #: What a grant says before 'under' or 'by'; the name after it need not hold the word license.
 GRANTS = "licensed|licenced|released|distributed|available|published|provided|covered|offered|used|shared"
-#: No rule can match a text that lacks all of these (case ignored).
-GATE = f"(?i)licen[cs]e|copyleft|copyright|public{_GAP}domain|spdx|rights{_GAP}reserved|cc0|cc{_GAP}by|creative{_GAP}commons|gpl|apache|(?:{GRANTS}){_GAP}(?:under|by)|subject{_GAP}to"
+#: Words of which every rule but the bodies needs one (case ignored).
+_COMMON = f"licen[cs]e|copyleft|copyright|public{_GAP}domain|spdx|rights{_GAP}reserved|cc0|cc{_GAP}by|creative{_GAP}commons|gpl|apache|(?:{GRANTS}){_GAP}(?:under|by)|subject{_GAP}to"
 
 #: Phrases whose places are counted, with their labels: fixed values.
 BASE = [("under the mit license", "mit"), ("apache license version 2", "apache-2"), ("cc by nc", "cc-by-nc")]
@@ -80,20 +81,73 @@ FAMILIES = [
     ("afl-3.0", "academic", "academic free licen[cs]e(?: version| v)? ?3(?: 0)?"),
     ("proprietary", "rights", "all rights reserved"),
 ]
+#: Sentences of license texts and notices: label, words that every match holds, sentence as a regex over single-spaced lower-case words.
+BODIES = [
+    ("mit", "permission is hereby granted", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files"),
+    ("mit", "this permission notice shall", "the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software"),
+    ("mit", "to deal in the software", "to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell"),
+    ("bsl-1.0", "permission is hereby granted", "permission is hereby granted free of charge to any person or organization obtaining a copy of the software and accompanying documentation covered by this license"),
+    ("isc", "fee is hereby granted", "permission to use copy modify and(?: or)? distribute this software for any purpose with or without fee is hereby granted provided that"),
+    ("0bsd", "fee is hereby granted", "permission to use copy modify and(?: or)? distribute this software for any purpose with or without fee is hereby granted the software is provided"),
+    ("postgresql", "agreement is hereby granted", "permission to use copy modify and distribute this software and its documentation for any purpose without fee and without a written agreement is hereby granted"),
+    ("bsd", "redistribution and use", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met"),
+    ("bsd", "redistributions of source code", "redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer"),
+    ("bsd-3", "used to endorse or promote", "neither the names? of (?:[^ ]+ ){1,12}may be used to endorse or promote products derived from this software"),
+    ("bsd-4", "advertising materials mentioning", "all advertising materials mentioning features or use of this software must display the following acknowledge?ment"),
+    ("apache-2", "except in compliance with", "you may not use this file except in compliance with the license"),
+    ("apache-2", "required by applicable law", "unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis"),
+    ("apache-2", "apache org licenses", "http www apache org licenses license 2 0"),
+    ("apache-1.1", "includes software developed by", "this product includes software developed by the apache software foundation"),
+    ("openssl", "includes software developed by", "this product includes software developed by the openssl project"),
+    ("gpl-2.0", "free software", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 2"),
+    ("gpl-3.0", "free software", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 3"),
+    ("gpl", "verbatim copies", "everyone is permitted to copy and distribute verbatim copies of this license document but changing it is not allowed"),
+    ("lgpl-2.1", "free software", "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation either version 2 1"),
+    ("lgpl-3.0", "free software", "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation either version 3"),
+    ("agpl-3.0", "free software", "this program is free software you can redistribute it and or modify it under the terms of the gnu affero general public license"),
+    ("gfdl", "free documentation", "permission is granted to copy distribute and or modify this document under the terms of the gnu free documentation license"),
+    ("mpl-2.0", "source code form", "this source code form is subject to the terms of the mozilla public license v 2 0"),
+    ("mpl-2.0", "copy of the mpl", "if a copy of the mpl was not distributed with this file you can obtain one at"),
+    ("mpl-1.1", "contents of this file", "the contents of this file are subject to the mozilla public license version 1 1"),
+    ("cddl-1.0", "contents of this file", "the contents of this file are subject to the terms of the common development and distribution license"),
+    ("epl-1.0", "accompanying materials", "this program and the accompanying materials are made available under the terms of the eclipse public license v(?:ersion)? ?1 0"),
+    ("epl-2.0", "accompanying materials", "this program and the accompanying materials are made available under the terms of the eclipse public license v(?:ersion)? ?2 0"),
+    ("zlib", "arising from the use", "in no event will the authors be held liable for any damages arising from the use of this software"),
+    ("zlib", "altered source versions", "altered source versions must be plainly marked as such and must not be misrepresented as being the original software"),
+    ("unlicense", "free and unencumbered", "this is free and unencumbered software released into the public domain"),
+    ("wtfpl", "do what the fuck", "you just do what the fuck you want to"),
+    ("beerware", "whatever you want", "as long as you retain this notice you can do whatever you want with this stuff"),
+    ("cc0", "neighboring rights", "waived all copyright and related or neighboring rights"),
+    ("cc-by", "creative commons", "this work is licensed under (?:a|the) creative commons attribution(?: [1-4] 0)?(?: international)? license"),
+    ("cc-by-sa", "creative commons", "this work is licensed under (?:a|the) creative commons attribution share ?alike(?: [1-4] 0)?(?: international)? license"),
+    ("cc-by-nc", "creative commons", "this work is licensed under (?:a|the) creative commons attribution non ?commercial(?: [1-4] 0)?(?: international)? license"),
+    ("python-2.0", "psf is making", "psf is making python available to licensee on an as is basis"),
+    ("ofl-1.1", "font software", "this font software is licensed under the sil open font license version 1 1"),
+    ("artistic-1.0", "semblance of artistic control", "the copyright holder maintains some semblance of artistic control over the development of the package"),
+    ("x11", "used in advertising", "shall not be used in advertising or otherwise to promote the sale use or other dealings in this software without prior written authorization"),
+    ("json", "good not evil", "the software shall be used for good not evil"),
+    ("ms-pl", "accompanying software", "this license governs use of the accompanying software if you use the software you accept this license"),
+    ("ftl", "freetype project", "portions of this software are copyright (?:[^ ]+ ){1,4}the freetype project"),
+    ("proprietary", "strictly prohibited", "unauthorized copying of this file via any medium is strictly prohibited"),
+    ("proprietary", "confidential and proprietary", "this software is the confidential and proprietary information of"),
+    ("proprietary", "may be reproduced", "no part of this (?:publication|document|software) may be reproduced (?:[^ ]+ ){0,20}without (?:the )?(?:prior )?written (?:permission|consent)"),
+]
+#: What follows a name and the word license where no license is meant.
+_OTHER = "(?! (?:plates?|numbers?|fees?|holders?|keys?|servers?|renewals?|offices?|exams?|tests?|points)(?= ))"
 #: What stands around a name: kind, priority, confidence, pattern with %s for the name.
 FORMS = [
     ("identifier", 50, 1.0, "spdx licen[cs]e identifier (?:%s)"),
     ("grant", 40, 0.95, f"(?:{GRANTS}) (?:under|by) (?:the )?(?:terms (?:and conditions )?of )?(?:the |an? )?(?:%s)(?: licen[cs]e)?"),
     ("subject", 35, 0.9, "subject to (?:the )?(?:terms (?:and conditions )?of )?(?:the |an? )?(?:%s)(?: licen[cs]e)?"),
     ("under", 30, 0.9, "under (?:the )?(?:terms (?:and conditions )?of )?(?:the |an? )?(?:%s) licen[cs]e"),
-    ("title", 20, 0.8, "(?:%s) (?:licen[cs]e(?: agreement)?|international licen[cs]e)"),
+    ("title", 20, 0.8, "(?:%s) (?:licen[cs]e(?: agreement)?|international licen[cs]e)" + _OTHER),
     ("use", 15, 0.7, "(?:licen[cs]e is|licen[cs]e|licensed as|dual licensed as) (?:the )?(?:%s)"),
 ]
 
 
 def rules() -> list[dict]:
-    """The signature rules in order: every family in every form, then names that stand alone where a name is a license by itself."""
-    out = []
+    """The signature rules in order: sentences of license texts, then every family in every form and names that stand alone where a name is a license by itself."""
+    out = [{"label": label, "keyword": words, "kind": "body", "priority": 60, "confidence": 1.0, "regex": regex} for label, words, regex in BODIES]
     for label, keyword, name in FAMILIES:
         for kind, priority, confidence, form in FORMS:
             out.append({"label": label, "keyword": keyword, "kind": kind, "priority": priority, "confidence": confidence, "regex": form % name})
@@ -102,6 +156,9 @@ def rules() -> list[dict]:
     return [r | {"rule": i, "regex": f"(?<= )(?:{r['regex']})(?= )"} for i, r in enumerate(out)]
 
 
+#: No rule can match a text that lacks all of these: the common words, or what a body holds.
+GATE = "(?i)" + "|".join([_COMMON, *sorted({words.replace(" ", _GAP) for _, words, _ in BODIES if not re.search(_COMMON.replace(_GAP, " "), words)})])
+
 _RULE = "array<struct<label:string,keyword:string,kind:string,priority:int,confidence:double,regex:string,rule:int>>"
 _FOUND = "array<struct<first:int,last:int,priority:int,rule:int,label:string,kind:string,confidence:double>>"
 
