@@ -49,11 +49,9 @@ def texts(docs):
     return {r["doc_id"]: r["text"] for r in docs.collect()}
 
 
-def test_license_rules_are_many_and_all_gated():
+def test_license_rules_are_many():
     rules = license_scan.rules()
-    assert len(rules) >= 200
-    gate = re.compile(license_scan.GATE)
-    assert all(gate.search(r["regex"].replace("[cs]", "s").replace("(?:", "")) for r in rules)
+    assert len(rules) >= 400 and len(license_scan.BODIES) >= 40 and [r["rule"] for r in rules] == list(range(len(rules)))
 
 
 def shortest(regex):
@@ -74,9 +72,11 @@ def shortest(regex):
             case "BRANCH":
                 return [s for branch in given[1] for s in strings(branch)]
             case "MAX_REPEAT":
-                return strings(given[2]) if given[0] else [""]
-            case "ASSERT":
+                return [s * given[0] for s in strings(given[2])] if given[0] else [""]
+            case "ASSERT" | "ASSERT_NOT":
                 return [""]
+            case "NOT_LITERAL":
+                return ["x"]
         raise ValueError(op)
 
     return strings(re._parser.parse(regex))
@@ -111,6 +111,30 @@ def test_license_base_places(spark, sf, texts):
         assert labels <= set(r["labels"].split(",")) | {""} and 0 <= r["score"] <= 1
 
 
+def test_license_detections_equal_a_plain_matcher(spark, sf, texts):
+    """Every rule by Python's own matcher over the whole texts, every pair of detections compared."""
+    extra = {-1: "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal", -2: "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: see the BSD 3-clause license", -3: "ruby license plates; the Ruby license", -4: "MIT license MIT license under the MIT license, GPL v3 or (at your option) the GNU GPL version 2"}
+    given = {**texts, **extra}
+    df = spark.createDataFrame(list(given.items()), "doc_id long, text string")
+    got = {r["doc_id"]: [(f["first"], f["last"], f["rule"]) for f in r["found"]] for r in license_scan.scan(df).collect()}
+    rules = [(r, re.compile(r["regex"])) for r in license_scan.rules()]
+    some = 0
+    for i, text in given.items():
+        norm = " " + " ".join(re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", lower(text or ""))) + " "
+        found = []
+        for r, pattern in rules:
+            if r["keyword"] in norm:
+                for m in pattern.finditer(norm):
+                    first = norm[: m.start()].count(" ") - 1
+                    found.append((first, first + m[0].count(" "), r["priority"], r["rule"]))
+        beats = lambda e, d: e != d and e[0] <= d[0] and e[1] >= d[1] and (e[2] > d[2] or e[2] == d[2] and (e[:2] != d[:2] or e[3] < d[3]))
+        kept = sorted((d[0], d[1], d[3]) for d in found if not any(beats(e, d) for e in found))
+        assert sorted(got[i]) == kept, (i, kept)
+        some += bool(kept)
+    labels = {r["rule"]: r["label"] for r, _ in rules}
+    assert some > 5 and {labels[f[2]] for f in got[-1]} == {"mit"} and {labels[f[2]] for f in got[-2]} == {"bsd", "bsd-3"} and [f[:2] for f in got[-3]] == [(4, 5)]
+
+
 def test_license_suppression(spark, odd, empty):
     rows = [
         (1, "Licensed under the Apache License, Version 2.0; and under the MIT License!"),
@@ -175,6 +199,13 @@ def test_near_duplicates_equal_brute_force(spark, docs, texts, k, percent):
     assert all(r["kept"] == (r["doc_id"] == r["component_id"]) for r in got)
 
 
+def test_near_duplicates_whose_first_names_clash(docs):
+    """Sets are told apart by the second half of their names where the first is the same."""
+    plain = {tuple(r) for r in near_dedup.near_duplicates(docs, near_dedup.Settings(shingle=3, percent=85)).select("doc_id", "n_shingles", "component_id", "kept").collect()}
+    short = near_dedup.near_duplicates(docs, near_dedup.Settings(shingle=3, percent=85, name_bits=5))
+    assert {tuple(r) for r in short.select("doc_id", "n_shingles", "component_id", "kept").collect()} == plain
+
+
 @pytest.mark.parametrize("block", [4, 2048])
 def test_near_duplicates_in_a_crowded_group(spark, block):
     """Copies that drift away from a base step by step: links that no single hub has must be found, with any block size."""
@@ -340,6 +371,73 @@ def test_mixing(odd, empty, docs):
     assert mixing.mix(odd).count() == odd.count() and mixing.mix(empty).count() == 0 and mixing.take(odd).columns == odd.columns
 
 
+def test_mixing_ties(spark):
+    """Rows that are the same in all that the mix looks at are taken only as far as they fit."""
+    rows = [(None, "w " * 10, "a")] * 1000 + [(7, "v " * 10, "c")] * 500 + [(i, "x " * 10, "b") for i in range(1000)] + [(None, None, "a")] * 3 + [(None, f"{i} y", None) for i in range(40)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(5)
+    by = collections.defaultdict(lambda: [0, 0.0])
+    for r in mixing.mix(df).collect():
+        by[r["source"]][0] += r["taken"]
+        by[r["source"]][1] = r["target"]
+    assert all(abs(taken - target) <= 10 for taken, target in by.values())
+    words = collections.Counter()
+    for r in mixing.take(df.withColumn("m_doc", F.lit(1)).withColumn("key", F.lit(2))).collect():
+        words[r["source"]] += len((r["text"] or "").split())
+    assert words == {s: taken for s, (taken, _) in by.items()}
+
+
+def test_numbering_of_copies(spark):
+    from catseries.llm.rows import numbered
+    from catseries.session import stage
+
+    df = stage(spark.range(300).select((F.col("id") % 3).alias("k"), "id").repartition(4).withColumn("row_id", F.monotonically_increasing_id()), "numbered")
+    got = collections.defaultdict(list)
+    for r in numbered(df, ["k"]).collect():
+        got[r["k"]].append(r["nth"])
+    assert all(sorted(x) == list(range(1, 101)) for x in got.values())
+
+
+def test_samples_do_not_vanish(spark, sf):
+    """The bar of a sample stays above zero at any number of rows, and small samples still give whole results."""
+    from catseries.llm.rows import sampled
+
+    rows = spark.range(5000).withColumn("x", F.lit(1))
+    assert 700 < sampled(rows, 5000, 1000, "id").count() < 1300 and sampled(rows, 10, 1000, "id").count() == 5000
+    assert "> 0" not in str((20_000 << 62) // 10**15) and (20_000 << 62) // 10**15 > 0
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    model = lang_id.fit(docs, fit_rows=100)
+    got = lang_id.predict(docs, model, ("doc_id", "lang")).where("lang IS NOT NULL AND lang_pred != 'und'")
+    assert model[0] and got.where("lang = lang_pred").count() > 0.9 * got.count()
+    vectors = spark.read.parquet(f"{sf}/embeddings.parquet")
+    found = ann.search(vectors, vectors.where("vec_id % 50 = 0"), fit_rows=50)
+    assert found.count() == 5 * vectors.where("vec_id % 50 = 0").count()
+
+
+def test_language_posterior_equals_a_loop(spark):
+    """Counts, priors and posteriors of the model again, n-gram by n-gram."""
+    rows = [(i, t, l) for i, (t, l) in enumerate([("abba ab", "x"), ("baba b", "x"), ("cdcd dc a", "y"), ("ddc", "y"), ("a", "y")])]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = lang_id.fit(df)
+    grams = lambda t: [(n, int(next(b for b, _ in [list(lang_id._buckets([t[i : i + n]]))[lang_id.ORDERS.index(n)]])[0])) for n in lang_id.ORDERS for i in range(len(t) - n + 1)]
+    counts = {l: collections.Counter(b for _, t, x in rows if x == l for _, b in grams(t)) for l in "xy"}
+    size = 1 << lang_id.BUCKET_BITS
+    for text in ("abcd", "dd", "zz top", "a"):
+        joint = {l: math.log(sum(x == l for _, _, x in rows)) + sum(math.log((counts[l][b] + lang_id.SMOOTH) / (sum(counts[l].values()) + lang_id.SMOOTH * size)) for _, b in grams(text)) for l in "xy"}
+        most = max(joint.values())
+        want = 1 / sum(math.exp(v - most) for v in joint.values())
+        got = lang_id.predict(spark.createDataFrame([(1, text)], "doc_id long, text string"), model).first()
+        assert got["lang_pred"] == max(joint, key=joint.get) and got["score"] == pytest.approx(want, rel=1e-4)
+
+
+def test_rows_with_clashing_names(spark, odd):
+    """Columns named like those the operators add change nothing."""
+    clash = {c: F.lit(1) for c in ("lost_id", "lost_print", "tied_id", "id", "print", "row", "own_id", "own_print", "size", "key", "place", "node", "label", "n", "cut", "m_plan", "whole", "e0", "copies", "leaf", "query_id", "host")}
+    wide = odd.withColumns(clash)
+    assert exact_dedup.keep_one(wide).count() == exact_dedup.keep_one(odd).count() and exact_dedup.keep_one(wide).columns == wide.columns
+    assert near_dedup.drop_near_duplicates(wide).count() == near_dedup.drop_near_duplicates(odd).count()
+    assert mixing.take(wide).count() == mixing.take(odd).count() and lang_id.keep_known(wide).columns == wide.columns
+
+
 def test_mixing_targets(spark):
     rng = random.Random(9)
     for _ in range(4):
@@ -389,6 +487,15 @@ def test_ann_recall(spark, sf):
     assert all([r["rank"] for r in sorted(v, key=lambda r: (-r["score"], r["vec_id"]))] == [1, 2, 3, 4, 5] for v in by.values())
 
 
+def test_ann_finds_the_few_usable_vectors(spark):
+    rng = random.Random(4)
+    rows = [(i, None if i % 2 else [0.0] * 8) for i in range(4000)] + [(10_000 + 50 * i, [rng.random() for _ in range(8)]) for i in range(6)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumns({c: F.lit(1) for c in ("leaf", "query_id", "part", "vector", "score")})
+    for fit_rows in (20_000, 3):
+        got = ann.search(df, df.where("vec_id % 50 = 0"), fit_rows=fit_rows).collect()
+        assert len(got) == 6 * 5 and all(r["vec_id"] >= 10_000 for r in got)
+
+
 def test_ann_same_vectors_and_odd_ones(spark, sf):
     rows = [(i, [1.0, 2.0, 3.0]) for i in range(300)] + [(500, None), (501, []), (502, [0.0] * 3), (503, [1.0, float("nan"), 0.0]), (504, [1.0, None, 2.0]), (505, [1.0]), (None, [1.0, 1.0, 1.0]), (7, [1.0, 2.0, 3.0])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
