@@ -605,25 +605,54 @@ def test_lm_base_and_held_out(spark, sf, texts):
 
 
 def test_lm_is_a_distribution(spark):
-    """Over a small vocabulary the model's probabilities of the next token sum to one, the unknown one included."""
+    """After any words, the probabilities of all known tokens and of one unknown token for each leaf sum to one."""
+    import pyarrow as pa
+
     rng = random.Random(0)
-    rows = [(i, " ".join(rng.choice(["a b", "b c", "c d a"]) for _ in range(30))) for i in range(40)]
-    df = spark.createDataFrame(rows, "doc_id long, text string")
-    model, counts = lm_score.train(df)
-    nexts = ["a", "b", "c", "d"]
-    tries = spark.createDataFrame([(k, f"a b {w}") for k, w in enumerate([*nexts, "unseen"])] + [(9, "a b")], "doc_id long, text string")
-    score = {r["doc_id"]: r["score"] for r in lm_score.score(tries, model, counts).collect()}
-    # log P(a b w end) - log P(end | b w) is what is wanted; compare through the kernel instead
+    rows = [(i, " ".join(rng.choice(["a b", "b c", "c d a", f"x{rng.randrange(300)}"]) for _ in range(30))) for i in range(60)]
+    model, counts = lm_score.train(spark.createDataFrame(rows, "doc_id long, text string"))
+    known = {r["h"] % (1 << 64): r["n"] for r in counts.collect()}
+    assert len(known) > 200 and all(np.abs(w).sum() > 0 for w in model.weights)
+    unknown = [(leaf << 8) + (1 << 40) for leaf in range(lm_score.LEAVES)]
+    nexts = np.array([*known, *unknown], np.uint64)
+    for before in ("a b", "c", "", "unseen words"):
+        _, given, sizes = next(lm_score.tokens(pa.array([before])))
+        toks = np.insert(np.repeat(given[None, :-1], len(nexts), 0), sizes[0] - 1, nexts, axis=1).ravel()
+        leaves = model.leaf_of(toks, model.find(toks))
+        logs = model.leaf_logs(toks, np.full(len(nexts), sizes[0]), leaves) - model.leaf_log[leaves]
+        own = logs.reshape(len(nexts), -1)[:, -1] + np.log10([known.get(h, 0) + lm_score.ADD for h in nexts.tolist()])
+        assert (10**own).sum() == pytest.approx(1.0, abs=1e-4)
+
+
+def test_lm_scores_equal_a_loop(spark, monkeypatch):
+    """Scores of texts, token by token from the model's tables; tokens beyond a short head come from the joined counts."""
     import pyarrow as pa
 
-    _, toks, sizes = next(lm_score.tokens(pa.array(["a b x"])))
-    logits, _ = model.logits(toks, sizes)
-    p_class = np.exp(logits[2] - logits[2].max())
-    p_class /= p_class.sum()
-    inside = np.bincount(model.classes, 10**model.word_log, lm_score.CLASSES)
-    mass = np.where(inside > 0, inside, 0)
-    mass[lm_score.CLASSES - 1] = 1
-    assert mass[inside > 0] == pytest.approx(1.0) and p_class.sum() == pytest.approx(1.0) and score[0] < 0
+    monkeypatch.setattr(lm_score, "HEAD", 20)
+    rng = random.Random(1)
+    rows = [(i, " ".join(f"w{min(int(rng.expovariate(0.1)), 90)}" for _ in range(40))) for i in range(50)] + [(90, None), (91, "")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    model, counts = lm_score.train(df)
+    known = {r["h"] % (1 << 64): r["n"] for r in counts.collect()}
+    assert len(model.head) == 20 < len(known)
+    got = {r["doc_id"]: r["score"] for r in lm_score.score(df, model, counts).collect()}
+    for i, text in rows:
+        _, toks, sizes = next(lm_score.tokens(pa.array([text or ""])))
+        want = 0.0
+        for k, h in enumerate(toks.tolist()):
+            before = [int(x) for x in toks[max(0, k - 2) : k]]
+            last, skip = (before[-1] if before else int(lm_score._BEGIN)), (before[-2] if len(before) > 1 else int(lm_score._BEGIN))
+            both = int(wordhash.mix(np.array([(last * 0x9E3779B97F4A7C15 + skip) % (1 << 64)], np.uint64))[0])
+            leaf = int(model.leaf_of(toks[k : k + 1], model.find(toks[k : k + 1]))[0])
+            for level, out in ((0, leaf // 16), (1, leaf % 16)):
+                logits = (model.bias[0] if level == 0 else model.bias[1][leaf // 16]).astype(float).copy()
+                for table, x in enumerate((last, skip, both)):
+                    if level:
+                        x = int(wordhash.mix(np.array([x ^ ((leaf // 16 + 1) * 0x9E3779B97F4A7C15 % (1 << 64))], np.uint64))[0])
+                    logits += model.weights[level][(table << model.bits) + (x >> (64 - model.bits))]
+                want += (logits[out] - math.log(np.exp(logits).sum())) / math.log(10)
+            want += math.log10(known.get(h, 0) + 0.1) - model.leaf_log[leaf]
+        assert got[i] == pytest.approx(want, rel=1e-4)
 
 
 def test_lm_odd(odd, empty):
