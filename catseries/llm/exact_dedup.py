@@ -7,8 +7,9 @@ from pyspark.sql import functions as F
 
 from catseries.session import stage
 
-#: Bits of the filter of surviving (length, prefix) groups: 512 KB whatever the corpus, so it may sit on the driver.
-FILTER_BITS = 1 << 22
+#: Bits of the filter of surviving (length, prefix) groups: eight for each of them between these bounds, 4 MB at most,
+#: so it may sit on the driver. Beyond half a million groups more and more rows pass it for nothing but a full hash.
+LEAST_FILTER, MOST_FILTER = 1 << 16, 1 << 25
 PREFIX_CHARS = 64
 
 
@@ -18,18 +19,20 @@ def normalised(text: Column) -> Column:
 
 
 def _survivor_filter(groups: DataFrame) -> bytes:
-    """A bit for every surviving group, at pmod(key, FILTER_BITS). A false hit only costs one more full hash."""
-    bit = F.pmod(F.col("g_key"), F.lit(FILTER_BITS))
+    """A bit for every surviving group, at pmod(key, number of bits). A false hit only costs one more full hash."""
+    groups = stage(groups, "exact-survivors")
+    bits = min(MOST_FILTER, max(LEAST_FILTER, 1 << (8 * groups.count()).bit_length()))
+    bit = F.pmod(F.col("g_key"), F.lit(bits))
     words = groups.select(F.floor(bit / 8).alias("at"), F.call_function("shiftleft", F.lit(1), (bit % 8).cast("int")).alias("mask"))
-    out = bytearray(FILTER_BITS // 8)
-    # at most FILTER_BITS / 8 rows come back, a bound that does not depend on the corpus
+    out = bytearray(bits // 8)
+    # at most MOST_FILTER / 8 rows come back, a bound that does not depend on the corpus
     for row in words.groupBy("at").agg(F.bit_or("mask").alias("mask")).toLocalIterator():
         out[row["at"]] = row["mask"]
     return bytes(out)
 
 
 def _may_survive(key: Column, bits: bytes) -> Column:
-    bit = F.pmod(key, F.lit(FILTER_BITS))
+    bit = F.pmod(key, F.lit(8 * len(bits)))
     byte = F.substring(F.lit(bits), F.floor(bit / 8).cast("int") + 1, F.lit(1))
     return F.bit_get(F.conv(F.hex(byte), 16, 10).cast("int"), (bit % 8).cast("int")) == 1
 

@@ -12,6 +12,7 @@ from catseries.session import table
 
 
 def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each row of documents: places and labels of the base phrases, labels of all rules, and the highest confidence. Null text: no words, empty labels, score 0."""
     both = license_scan.scan(table(spark, sf_dir, "documents"))
     labels = lambda found: F.array_sort(F.array_distinct(F.transform(found, lambda d: d["label"])))
     every = F.array_sort(F.array_union(labels("base"), labels("found")))
@@ -31,11 +32,13 @@ def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each row of documents: size of its set of 3-word shingles, its component at 85 %, and whether it stays. Null or empty text: size 0, a component of its own."""
     found = near_dedup.near_duplicates(table(spark, sf_dir, "documents"), near_dedup.Settings(shingle=3, percent=85))
     return found.select("doc_id", "n_shingles", "component_id", "kept")
 
 
 def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each row of documents: whether it was held out of the fit, predicted language, posterior. No letter or null text: und, score 0."""
     docs = table(spark, sf_dir, "documents")
     held_out = lang_id.fold(F.col("doc_id"), 4) == 2
     model = lang_id.fit(docs.where(~held_out))
@@ -43,6 +46,7 @@ def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each row of documents: number and digest of its token ids, and digest of what they decode to. Null text: no ids."""
     path = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
     back = bpe.encode(table(spark, sf_dir, "documents"), path, _tokenizer_assets.PATTERN, with_decoded=True)
     return back.select(
@@ -54,24 +58,29 @@ def op4_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each row of documents: its words, its source's words and target, and the words that the mix takes of it. Null text: 0 words; null source: a source of its own."""
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
 def op6_tree_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Five rows for each usable vector whose id is divisible by 50 (fewer, if there are fewer others): its nearest others, in order."""
     vectors = table(spark, sf_dir, "embeddings")
     return ann.search(vectors, vectors.where("vec_id % 50 = 0"))
 
 
 def op7_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each row of pages: main text and its length. Null or empty html: empty text."""
     return html_extract.extract(table(spark, sf_dir, "pages")).withColumn("n_chars", F.length("text").cast("long"))
 
 
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each row of documents: the least id with an equal text, size of the group, whether the row stays, digest of the normalised text. Null text counts as empty."""
     found = exact_dedup.refine(table(spark, sf_dir, "documents"), with_digest=True)
     return found.select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
 
 
 def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each conversation and the planted one: turns and loss text read back from the formatted examples. Null text: empty turn."""
     given = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     said = "</s>[INST] ok [/INST]"
     planted = spark.createDataFrame([(-7, 0, "user", said), (-7, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
@@ -88,6 +97,7 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_maxent_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each row of documents: tokens, known tokens, unigram base and the model's score. Null text: one end token."""
     docs = table(spark, sf_dir, "documents")
     held_out = lang_id.fold(F.col("doc_id"), 10) == 0
     model, counts = lm_score.train(docs.where(~held_out))
