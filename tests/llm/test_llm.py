@@ -540,6 +540,31 @@ def test_html_cuts_shared_runs_and_counts_contents(spark):
         assert sorted((r["page_id"], r["text"]) for r in got) == want
 
 
+def test_html_runs_equal_a_plain_count(spark, sf, monkeypatch):
+    """What the suffix arrays cover on the given pages, and on the same pages without article tags, by counting every run of every page."""
+    monkeypatch.setattr(html_extract, "CHUNK_WORDS", 3000)
+    given = spark.read.parquet(f"{sf}/pages.parquet").select("page_id", F.concat(F.lit("http://host"), (F.col("page_id") % 3).cast("string")).alias("url"), "html")
+    bare = given.withColumn("html", F.regexp_replace("html", "</?article>", ""))
+    for pages, some in ((given, 5), (bare, 10)):
+        rows = html_extract.parse(pages.repartition(3)).collect()
+        runs, n = collections.defaultdict(set), html_extract.RUN_WORDS
+        grams = lambda t: [(k, tuple(w[k : k + n])) for w in [lower(t).split(" ")] for k in range(max(1, len(w) - n + 1))]
+        outside = [(r, b, x["text"]) for r in rows for b, x in enumerate(r["blocks"]) if x["kind"] != html_extract.ARTICLE]
+        for r, _, text in outside:
+            for _, g in grams(text):
+                runs[r["host"], g].add(r["content"])
+        want = {(r["page_key"], b): sorted(k for k, g in grams(text) if len(runs[r["host"], g]) >= html_extract.RUN_PAGES) for r, b, text in outside}
+        got = {(r["page_key"], r["block"]): sorted(r["ats"]) for r in html_extract.boilerplate(html_extract.parse(pages.repartition(3))).collect()}
+        assert got == {k: v for k, v in want.items() if v} and len(got) >= some
+
+
+def test_html_odd_tables(spark):
+    rows = [(1, "http://a/x", "<p>one two</p>")] * 3 + [(None, None, None), (2, "http://a/y", "")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").withColumns({c: F.lit(1) for c in ("host", "text", "content", "page_key", "blocks", "gone", "gone_key", "article")})
+    assert sorted((str(r["page_id"]), r["text"]) for r in html_extract.extract(df).collect()) == [("1", "one two")] * 3 + [("2", ""), ("None", "")]
+    assert html_extract.extract(df.limit(0)).count() == 0
+
+
 def test_suffix_classes_equal_prefixes():
     rng = np.random.default_rng(0)
     owner = np.repeat(np.arange(9), rng.integers(1, 30, 9))
@@ -692,6 +717,28 @@ def test_pipeline_stages(spark, sf, tmp_path, texts, tokenizer):
         assert r["ids"] == tokenizer[2].encode_ordinary(texts[r["doc_id"]])
 
 
+def test_pipeline_on_odd_rows_and_none(spark, odd, empty):
+    """Odd rows and an empty table go through every stage; what stays is what a loop over the rows keeps."""
+    pipeline = pytest.importorskip("corpus_pipeline")
+    for docs in (odd, empty):
+        now = docs
+        rows = [(r["doc_id"], r["text"]) for r in docs.collect()]
+        for name, step in pipeline.STAGES:
+            now = step(spark, now, None)
+            left = now.collect()
+            if name == "language_id":
+                rows = [x for x in rows if any(map(str.isalpha, x[1] or ""))]
+            if name == "exact_dedup":
+                first = {}
+                for i, t in sorted(rows, key=lambda x: (x[0] is None, x[0] or 0)):
+                    first.setdefault(re.sub(r"[\x20\x09-\x0D]+", " ", t), (i, t))
+                rows = list(first.values())
+            if name in ("language_id", "exact_dedup"):
+                assert collections.Counter(map(str, ((r["doc_id"], re.sub(r"\s+", " ", r["text"])) for r in left))) == collections.Counter(map(str, ((i, re.sub(r"\s+", " ", t)) for i, t in rows)))
+            assert now.columns == (docs.columns if name != "byte_bpe" else ["doc_id", "ids"])
+        assert bool(left) == bool(rows)
+
+
 @pytest.mark.parametrize("name", ["op2_minhash_near_dedup", "op5_source_mixing", "op8_exact_dedup", "op9_chat_format"])
 def test_sql_says_the_same(spark, sf, name):
     import duckdb
