@@ -47,6 +47,23 @@ def in_nested(segments: DataFrame, codec: FeatureCodec, sketch: Sketch, mode: st
     return scan(alive.select("series_id", F.inline("members")), codec, sketch)
 
 
+#: Most sketches that are held against every frame in one scan.
+MANY = 1000
+
+
+def scan_many(frames: DataFrame, codec: FeatureCodec, sketches: DataFrame) -> DataFrame:
+    """query_id, series_id, t, distance of every match of a table of sketches (query_id, x0.., tol): one scan, the sketches broadcast.
+
+    A table of more than MANY rows is refused: it is to be sent in parts.
+    """
+    if sketches.limit(MANY + 1).count() > MANY:
+        raise ValueError(f"more than {MANY} sketches at once")
+    asked = sketches.select("query_id", *(f"x{i}" for i in range(codec.n_words)), "tol")
+    d = distance.hamming(codec, codec.columns(), [F.col(f"x{i}") for i in range(codec.n_words)])
+    met = frames.crossJoin(F.broadcast(asked)).select("query_id", "series_id", "t", d.alias("distance"), "tol")
+    return met.where("distance <= tol").drop("tol")
+
+
 def dictionary(frames: DataFrame, codec: FeatureCodec) -> DataFrame:
     """Distinct words with ``postings``, the places of each. A word with very many places gets several rows by ``part``."""
     part = F.pmod(F.xxhash64("series_id"), F.lit(64))

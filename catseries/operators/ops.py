@@ -13,7 +13,7 @@ from catseries.functions.predicates import Sketch
 from catseries.operators.sketch import gap_join
 from catseries.session import table as load
 
-__all__ = ["asof", "from_rows", "gap_join", "in_run", "load", "read_clip", "read_sketches", "restrict", "trailing"]
+__all__ = ["asof", "both_sides", "combined", "from_rows", "gap_join", "in_context", "in_run", "load", "profile", "ranks", "read_clip", "read_sketches", "restrict", "sample_series", "trailing"]
 
 
 def from_rows(spark: SparkSession, codec: FeatureCodec, series: dict[int, Sequence[Sequence[int]]]) -> DataFrame:
@@ -69,3 +69,53 @@ def read_sketches(spark: SparkSession, path: str) -> dict[int, list[Sketch]]:
             Sketch(tuple(r["example"]) if r["example"] else None, frozenset(r["subspace"]) if r["subspace"] is not None else None, r["tol"], dict(r["clause"]) if r["clause"] else None)
         )
     return out
+
+
+def combined(a: DataFrame, b: DataFrame, how: str) -> DataFrame:
+    """Places (series_id, t) found by either of two searches, by both, or by the first alone: 'or', 'and', 'minus'."""
+    a, b = (x.select("series_id", "t").distinct() for x in (a, b))
+    if how == "or":
+        return a.unionByName(b).distinct()
+    if how == "and":
+        return a.intersect(b)
+    if how == "minus":
+        return a.exceptAll(b)
+    raise ValueError(how)
+
+
+def both_sides(a: DataFrame, b: DataFrame) -> DataFrame:
+    """series_id with the distances of two rankings, null where a ranking lacks it."""
+    left, right = a.select("series_id", F.col("distance").alias("a_distance")), b.select("series_id", F.col("distance").alias("b_distance"))
+    return left.join(right, "series_id", "full")
+
+
+def ranks(distances: DataFrame, tiles: int = 4) -> DataFrame:
+    """series_id, distance with its ranks among all series: place, rank with gaps, dense rank, share of series before, tile.
+
+    For results of k nearest series or a radius: all ranks are over one order.
+    """
+    order, ties = Window.orderBy("distance", "series_id"), Window.orderBy("distance")
+    return distances.select(
+        "series_id", "distance", F.row_number().over(order).cast("long").alias("place"), F.rank().over(ties).cast("long").alias("rank"), F.dense_rank().over(ties).cast("long").alias("dense"),
+        F.round(F.percent_rank().over(ties), 6).alias("before"), F.ntile(tiles).over(order).cast("long").alias("tile"),
+    )
+
+
+def profile(frames: DataFrame, codec: FeatureCodec) -> DataFrame:
+    """What a set of series looks like: series, frames, distinct frames (exact and sketched), quartiles of series length."""
+    lengths = frames.groupBy("series_id").agg(F.count("*").alias("n"))
+    quartiles = F.percentile("n", F.array(*(F.lit(q) for q in (0.25, 0.5, 0.75))))
+    about = lengths.agg(F.count("*").alias("series"), quartiles.alias("q"))
+    words = frames.agg(F.count("*").alias("frames"), F.count_distinct(*codec.words).alias("distinct"), F.approx_count_distinct(F.struct(*codec.words), 0.02).alias("sketched"))
+    return about.crossJoin(words).select("series", "frames", "distinct", "sketched", *(F.col("q")[i].alias(f"length_{n}") for i, n in enumerate(("low", "middle", "high"))))
+
+
+def in_context(found: DataFrame, dimension: DataFrame, on: str, columns: Sequence[str], strategy: str | None = None) -> DataFrame:
+    """Found places with columns of a dimension (keyed ``on``); ``strategy`` is a join hint: 'broadcast', 'merge', 'shuffle_hash' or none."""
+    side = dimension.select(F.col(on).alias("series_id"), *columns)
+    return found.join(side.hint(strategy) if strategy else side, "series_id")
+
+
+def sample_series(frames: DataFrame, parts: int, salt: str = "sample") -> DataFrame:
+    """Whole series of one hash part in ``parts``: the same ones in every run."""
+    return frames.where(F.pmod(F.xxhash64("series_id", F.lit(salt)), F.lit(parts)) == 0)

@@ -14,12 +14,14 @@ from catseries import oracles as O
 from catseries.functions import distance as dist
 from catseries.functions import sqlfuncs
 from catseries.functions.predicates import Sketch, SketchQuery
-from catseries.operators import clip, envelope, frame_match, knn, measures, rawscan
+from catseries.functions.codec import FeatureCodec, FeatureSpec, band
+from catseries.operators import clip, envelope, frame_match, knn, measures, ops, rawscan
 from catseries.operators import sketch as sketches
 from catseries.plans import planner
 from catseries.sources import layout
 from catseries.sources import series as S
 from catseries.sources.series import SETS
+from catseries.streaming import windows
 from catseries.session import shared_folder, stage, table
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -315,6 +317,57 @@ def identical_groups(spark, sf_dir):
     return frame_match.identical_groups(_frames(spark, sf_dir), ORDERS.codec, MONEY)
 
 
+@query(
+    "match_many",
+    f"WITH f AS MATERIALIZED ({O.order()}), x AS (SELECT row_number() OVER (ORDER BY t) AS query_id, * FROM f WHERE series_id = {CHAIN_SERIES}) SELECT * FROM (SELECT x.query_id, f.series_id, f.t, {O.differs(ORDERS.codec, None, None, 'f', 'x')} AS distance FROM f, x) WHERE distance <= 1",
+)
+def match_many(spark, sf_dir):
+    """Every frame of one series as a sketch, all in one scan."""
+    frames = stage(_frames(spark, sf_dir), "frames")
+    asked = frames.where(F.col("series_id") == CHAIN_SERIES).select(F.col("t").alias("query_id"), F.col("w0").alias("x0"), F.lit(1).alias("tol"))
+    return frame_match.scan_many(frames, ORDERS.codec, asked)
+
+
+_DEAR, _URGENT = {"price": [2]}, {"urgent": [1]}
+
+for _how, _word in (("or", "UNION"), ("and", "INTERSECT"), ("minus", "EXCEPT")):
+
+    @query(f"match_{_how}", f"WITH f AS MATERIALIZED ({O.order()}) SELECT series_id, t FROM f WHERE {O.clause(ORDERS.codec, _DEAR)} {_word} SELECT series_id, t FROM f WHERE {O.clause(ORDERS.codec, _URGENT)}")
+    def _combined(spark, sf_dir, how=_how):
+        frames = _frames(spark, sf_dir)
+        return ops.combined(*(frame_match.scan(frames, ORDERS.codec, Sketch(clause=c)) for c in (_DEAR, _URGENT)), how)
+
+
+for _hint in (None, "broadcast", "merge", "shuffle_hash"):
+
+    @query(f"match_context_{_hint or 'free'}", f"WITH f AS ({O.order()}) SELECT series_id, t, CAST(0 AS BIGINT) AS distance, c_mktsegment FROM f JOIN customer ON c_custkey = series_id WHERE {O.clause(ORDERS.codec, BUSY)}")
+    def _context(spark, sf_dir, hint=_hint):
+        found = frame_match.scan(_frames(spark, sf_dir), ORDERS.codec, Sketch(clause=BUSY))
+        return ops.in_context(found, table(spark, sf_dir, "customer"), "c_custkey", ["c_mktsegment"], hint)
+
+
+@query("series_profile", f"WITH f AS ({O.order()}), w AS (SELECT series_id, {O.words(ORDERS.codec)[0]} FROM f), n AS (SELECT count(*) AS n FROM w GROUP BY series_id) SELECT (SELECT count(*) FROM n) AS series, (SELECT count(*) FROM w) AS frames, (SELECT count(DISTINCT w0) FROM w) AS distinct, (SELECT quantile_cont(n, 0.25) FROM n) AS length_low, (SELECT quantile_cont(n, 0.5) FROM n) AS length_middle, (SELECT quantile_cont(n, 0.75) FROM n) AS length_high".replace("AS distinct", 'AS "distinct"'))
+def series_profile(spark, sf_dir):
+    return ops.profile(_frames(spark, sf_dir), ORDERS.codec).drop("sketched")
+
+
+@query("segment_recursive", f"WITH RECURSIVE {O.runs('order_book', _FLEX)} SELECT {_RUN}, CAST(bit_count(xor(m0, {ORDERS.codec.used[0]})) AS BIGINT) AS flex, p0, m0 FROM runs")
+def segment_recursive(spark, sf_dir):
+    """The greedy runs by a recursive query of Spark's own: a cross-check, a row of every series at a time."""
+    stage(_frames(spark, sf_dir), "frames").createOrReplaceTempView("recursive_frames")
+    (used,) = ORDERS.codec.used
+    grown = f"(s.mask & ~(s.pattern ^ w.w0)) & {used}L"
+    fits = f"bit_count({grown} ^ {used}L) <= {_FLEX}"
+    return spark.sql(f"""
+        WITH RECURSIVE s(series_id, t, seg_id, pattern, mask) AS (
+            SELECT series_id, t, 1L, w0, {used}L FROM recursive_frames WHERE t = 1
+            UNION ALL
+            SELECT w.series_id, w.t, IF({fits}, s.seg_id, s.seg_id + 1L), IF({fits}, s.pattern, w.w0), IF({fits}, {grown}, {used}L)
+            FROM s JOIN recursive_frames w ON w.series_id = s.series_id AND w.t = s.t + 1)
+        SELECT series_id, seg_id, min(t) AS t_from, max(t) AS t_to, count(*) AS n, CAST(bit_count(max_by(mask, t) ^ {used}L) AS BIGINT) AS flex, min_by(pattern, t) AS p0, max_by(mask, t) AS m0
+        FROM s GROUP BY series_id, seg_id""")
+
+
 # --- sketch queries -------------------------------------------------------------------------------
 
 
@@ -383,6 +436,19 @@ def sketch_picks(spark, sf_dir):
     return found.select("series_id", "distance", F.array_join(F.col("picks").cast("array<string>"), ",").alias("picks"))
 
 
+@query("sketch_ranks", _chain_sql("SELECT series_id, distance, row_number() OVER (ORDER BY distance, series_id) AS place, rank() OVER (ORDER BY distance) AS rank, dense_rank() OVER (ORDER BY distance) AS dense, round(percent_rank() OVER (ORDER BY distance), 6) AS before, ntile(4) OVER (ORDER BY distance, series_id) AS tile FROM best"))
+def sketch_ranks(spark, sf_dir):
+    frames = _frames(spark, sf_dir)
+    return ops.ranks(sketches.distances(frames, ORDERS.codec, _chain_query(frames)))
+
+
+@query("sketch_both_sides", f"SELECT series_id, a.distance AS a_distance, b.distance AS b_distance FROM ({_chain_sql(_BEST)}) a FULL JOIN ({_chain_sql(_BEST, max_gap=2)}) b USING (series_id)")
+def sketch_both_sides(spark, sf_dir):
+    """Distances with the usual gap and with a shorter one, side by side."""
+    frames = stage(_frames(spark, sf_dir), "frames")
+    return ops.both_sides(*(sketches.distances(frames, ORDERS.codec, _chain_query(frames, max_gap=g)) for g in (-1, 2)))
+
+
 @query("sketch_within", _chain_sql(_BEST + " WHERE distance <= 8"))
 def sketch_within(spark, sf_dir):
     frames = _frames(spark, sf_dir)
@@ -723,6 +789,33 @@ def passage_places(spark, sf_dir):
     return found.groupBy(F.col("query_id").alias("item_id"), F.col("series_id").alias("doc_id")).agg(F.count("*").alias("places"))
 
 
+# --- live series ----------------------------------------------------------------------------------
+
+EVENTS = FeatureCodec([FeatureSpec("type", 8), FeatureSpec("value", 3)])
+
+
+def _live_events(spark, sf_dir) -> DataFrame:
+    """The events as a stream of frames."""
+    schema = table(spark, sf_dir, "events").schema
+    stream = spark.readStream.schema(schema).parquet(f"{sf_dir}/events.parq*")
+    kind = reduce(lambda c, i: c.when(F.col("event_type") == S.EVENT_TYPES[i], i), range(1, len(S.EVENT_TYPES)), F.when(F.col("event_type") == S.EVENT_TYPES[0], 0))
+    features = stream.select(F.col("user_id").alias("series_id"), F.col("event_id").alias("t"), F.col("ts").cast("timestamp").alias("ts"), kind.alias("f_type"), band(F.col("value"), 20.005, 60.005).alias("f_value"))
+    return EVENTS.pack(features, keep=["series_id", "t", "ts"])
+
+
+def _ran(stream: DataFrame, mode: str) -> DataFrame:
+    """What a stream over all that is there has put out, written as a table of its own."""
+    name = f"live_{uuid.uuid4().hex}"
+    return stage(windows.into_memory(stream, name, mode), name)
+
+
+@query("stream_counts", "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS matches FROM events WHERE event_type = 'purchase' AND value >= 60.005 GROUP BY 1")
+def stream_counts(spark, sf_dir):
+    """Hourly matches of a sketch in the live events."""
+    found = _ran(windows.counts(_live_events(spark, sf_dir), EVENTS, Sketch(clause={"type": [S.EVENT_TYPES.index("purchase")], "value": [2]})), "complete")
+    return found.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "matches")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The 10 series that best follow five key frames of one, itself left out."""
     return sketch_knn(spark, sf_dir)

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import hashlib
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
@@ -52,6 +54,7 @@ def follow(first: DataFrame, second: DataFrame, key: str, max_gap: str, delay: s
 def leaderboard(distances: DataFrame, path: str, k: int = 10, checkpoint: str | None = None) -> StreamingQuery:
     """Keeps the ``k`` series of least distance in a Parquet folder, renewed with every batch; the batch number names the version."""
     spark = distances.sparkSession
+    name = hashlib.sha256(path.encode()).hexdigest()[:16]  # the same after a restart, so the stream goes on where it was
 
     def merge(batch: DataFrame, number: int) -> None:
         best = batch.groupBy("series_id").agg(F.min("distance").alias("distance"))
@@ -59,7 +62,7 @@ def leaderboard(distances: DataFrame, path: str, k: int = 10, checkpoint: str |
             best = best.unionByName(spark.read.parquet(f"{path}/v{number - 1}")).groupBy("series_id").agg(F.min("distance").alias("distance"))
         best.orderBy("distance", "series_id").limit(k).coalesce(1).write.mode("overwrite").parquet(f"{path}/v{number}")
 
-    started = distances.writeStream.foreachBatch(merge).option("checkpointLocation", checkpoint or f"{shared_folder(spark)}/leaderboard-{hash(path) & 0xFFFFFFFF:x}")
+    started = distances.writeStream.foreachBatch(merge).option("checkpointLocation", checkpoint or f"{shared_folder(spark)}/leaderboard-{name}")
     return started.trigger(availableNow=True).start()
 
 
