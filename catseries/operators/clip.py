@@ -199,7 +199,7 @@ def _best_first(codec: FeatureCodec, series: list[tuple[int, Blocks]], query: Bl
     limit = int(warp.INF) if cutoff is None else cutoff
     limit = min(limit, -best[0]) if len(best) == k else limit
     ranked = sorted((warp.wide_bound(codec, b, query, subspace), i) for i, (_, b) in enumerate(series))
-    tested = [len(query[0]) * -(-len(b[0]) // warp.WIDE) for _, b in series]  # cells of the bounds
+    tested = [len(query[0]) * -(-len(b[0]) // warp.WIDE) if len(b[0]) > warp.WIDE else 0 for _, b in series]  # cells of the bounds
     at = 0
     while at < len(ranked) and ranked[at][0] <= limit:
         group = [i for bound, i in ranked[at : at + (GROUP if len(best) == k else k)] if bound <= limit]

@@ -249,7 +249,12 @@ def widened(blocks: tuple[np.ndarray, np.ndarray], size: int = WIDE) -> tuple[np
 
 
 def wide_bound(codec: FeatureCodec, blocks: tuple[np.ndarray, np.ndarray], query: tuple[np.ndarray, np.ndarray], subspace=None) -> int:
-    """At most ``sub``: every query block pays at least its cheapest wide envelope; WIDE times fewer cells than ``cheap_bound``."""
+    """At most ``sub``: every query block pays at least its cheapest wide envelope; WIDE times fewer cells than ``cheap_bound``.
+
+    0 for a series of one wide envelope, whose alignment costs no more than its bound.
+    """
+    if len(blocks[0]) <= WIDE:
+        return 0
     return int(block_costs(codec, widened(blocks), query, subspace).min(0).sum())
 
 
