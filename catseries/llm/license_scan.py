@@ -115,7 +115,7 @@ BODIES = [
     ("zlib", "arising from the use", "in no event will the authors be held liable for any damages arising from the use of this software"),
     ("zlib", "altered source versions", "altered source versions must be plainly marked as such and must not be misrepresented as being the original software"),
     ("unlicense", "free and unencumbered", "this is free and unencumbered software released into the public domain"),
-    ("wtfpl", "do what the fuck", "you just do what the fuck you want to"),
+    ("wtfpl", "the fuck", "you just do what the fuck you want to"),
     ("beerware", "whatever you want", "as long as you retain this notice you can do whatever you want with this stuff"),
     ("cc0", "neighboring rights", "waived all copyright and related or neighboring rights"),
     ("cc-by", "creative commons", "this work is licensed under (?:a|the) creative commons attribution(?: [1-4] 0)?(?: international)? license"),
@@ -125,7 +125,7 @@ BODIES = [
     ("ofl-1.1", "font software", "this font software is licensed under the sil open font license version 1 1"),
     ("artistic-1.0", "semblance of artistic control", "the copyright holder maintains some semblance of artistic control over the development of the package"),
     ("x11", "used in advertising", "shall not be used in advertising or otherwise to promote the sale use or other dealings in this software without prior written authorization"),
-    ("json", "good not evil", "the software shall be used for good not evil"),
+    ("json", "not evil", "the software shall be used for good not evil"),
     ("ms-pl", "accompanying software", "this license governs use of the accompanying software if you use the software you accept this license"),
     ("ftl", "freetype project", "portions of this software are copyright (?:[^ ]+ ){1,4}the freetype project"),
     ("proprietary", "strictly prohibited", "unauthorized copying of this file via any medium is strictly prohibited"),
@@ -156,8 +156,8 @@ def rules() -> list[dict]:
     return [r | {"rule": i, "regex": f"(?<= )(?:{r['regex']})(?= )"} for i, r in enumerate(out)]
 
 
-#: No rule can match a text that lacks all of these: the common words, or what a body holds.
-GATE = "(?i)" + "|".join([_COMMON, *sorted({words.replace(" ", _GAP) for _, words, _ in BODIES if not re.search(_COMMON.replace(_GAP, " "), words)})])
+#: No rule can match a text that lacks all of these: the common words, or the longest word of what a body holds.
+GATE = "(?i)" + "|".join([_COMMON, *sorted({max(words.split(), key=len) for _, words, _ in BODIES if not re.search(_COMMON.replace(_GAP, " "), words)})])
 
 _RULE = "array<struct<label:string,keyword:string,kind:string,priority:int,confidence:double,regex:string,rule:int>>"
 _FOUND = "array<struct<first:int,last:int,priority:int,rule:int,label:string,kind:string,confidence:double>>"
