@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import json
-import re
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -13,9 +13,6 @@ _SEPARATORS = "[^0-9A-Za-z\\x{80}-\\x{10FFFF}]+"
 _GAP = "[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
 #: What a grant says before 'under' or 'by'; the name after it need not hold the word license.
 GRANTS = "licensed|licenced|released|distributed|available|published|provided|covered|offered|used|shared"
-#: Words of which every rule but the bodies needs one (case ignored).
-_COMMON = f"licen[cs]e|copyleft|copyright|public{_GAP}domain|spdx|rights{_GAP}reserved|cc0|cc{_GAP}by|creative{_GAP}commons|gpl|apache|(?:{GRANTS}){_GAP}(?:under|by)|subject{_GAP}to"
-
 #: Phrases whose places are counted, with their labels: fixed values.
 BASE = [("under the mit license", "mit"), ("apache license version 2", "apache-2"), ("cc by nc", "cc-by-nc")]
 
@@ -156,8 +153,23 @@ def rules() -> list[dict]:
     return [r | {"rule": i, "regex": f"(?<= )(?:{r['regex']})(?= )"} for i, r in enumerate(out)]
 
 
-#: No rule can match a text that lacks all of these: the common words, or the longest word of what a body holds.
-GATE = "(?i)" + "|".join([_COMMON, *sorted({max(words.split(), key=len) for _, words, _ in BODIES if not re.search(_COMMON.replace(_GAP, " "), words)})])
+#: No rule can match a text that has none of these words in it (case ignored) and no match of a gate form. The words are parts
+#: of what every name or form needs, and the longest word of what a body holds; the forms need no word so rare.
+_NEEDED = ["licens", "licenc", "copyleft", "copyright", "domain", "spdx", "reserved", "cc0", "commons", "gpl", "apache"]
+_HELD = {*_NEEDED, *(max(words.split(), key=len) for _, words, _ in BODIES if not any(n in words for n in _NEEDED))}
+GATE_WORDS = sorted(w for w in _HELD if not any(v in w for v in _HELD - {w}))
+GATE_FORMS = [(["cc"], f"cc{_GAP}by"), (GRANTS.split("|"), f"(?:{GRANTS}){_GAP}(?:under|by)"), (["subject"], f"subject{_GAP}to")]
+
+
+def gate(text: Column) -> Column:
+    """Whether a text can hold a match. Words are looked for in the text in small letters, made once; a form only where one of its words stands."""
+
+    def passes(low: Column) -> Column:
+        has = lambda words: reduce(lambda a, b: a | b, [F.contains(low, F.lit(w)) for w in words])
+        return reduce(lambda a, b: a | b, [has(GATE_WORDS), *(has(words) & low.rlike(form) for words, form in GATE_FORMS)])
+
+    return F.transform(F.array(F.lower(text)), passes)[0]
+
 
 _RULE = "array<struct<label:string,keyword:string,kind:string,priority:int,confidence:double,regex:string,rule:int>>"
 _FOUND = "array<struct<first:int,last:int,priority:int,rule:int,label:string,kind:string,confidence:double>>"
@@ -206,8 +218,8 @@ def scan(docs: DataFrame) -> DataFrame:
     """Per row of ``docs`` (doc_id, text): n_words, base (places of the BASE phrases) and found (what the rules keep).
 
     Words are maximal runs of digits, letters a-z after A-Z are lowered, and anything
-    beyond ASCII; places are intervals of words, from 0. A text without any GATE word
-    is not looked at further; a rule runs only where its keyword stands. Suppression
+    beyond ASCII; places are intervals of words, from 0. A text that does not pass the
+    gate is not looked at further; a rule runs only where its keyword stands. Suppression
     does not touch base places.
 
     Null or empty text: no words, nothing found. Repeated rows and null ids stay as
@@ -215,7 +227,7 @@ def scan(docs: DataFrame) -> DataFrame:
     """
     text = F.coalesce("text", F.lit(""))
     lower = F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
-    norm = F.when(text.rlike(GATE), F.concat(F.lit(" "), F.regexp_replace(lower, _SEPARATORS, " "), F.lit(" ")))
+    norm = F.when(gate(text), F.concat(F.lit(" "), F.regexp_replace(lower, _SEPARATORS, " "), F.lit(" ")))
     # one space only at either end, also where the text itself begins or ends with separators
     norm = F.regexp_replace(norm, "^ +| +$", " ")
     read = docs.select("doc_id", F.regexp_count(text, F.lit(WORD)).cast("long").alias("n_words"), norm.alias("norm"))

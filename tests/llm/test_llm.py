@@ -82,11 +82,17 @@ def shortest(regex):
     return strings(re._parser.parse(regex))
 
 
-def test_license_gate_passes_what_the_rules_match():
-    gate = re.compile(license_scan.GATE)
+def test_license_gate_passes_what_the_rules_match(spark):
+    """The shortest strings of every rule, in capitals and broken by other characters, pass the gate."""
+    made = []
     for r in license_scan.rules():
         for s in shortest(r["regex"]):
-            assert re.search(r["regex"], f" {s} ") and r["keyword"] in s and gate.search(s.replace(" ", "\n- ").upper()), (r["rule"], s)
+            assert re.search(r["regex"], f" {s} ") and r["keyword"] in s, (r["rule"], s)
+            made.append(s.replace(" ", "\n- ").upper())
+    df = spark.createDataFrame([(s,) for s in made], "text string")
+    assert len(made) > 448 and [r["text"] for r in df.where(~license_scan.gate(F.col("text"))).collect()] == []
+    plain = spark.createDataFrame([("a plain sentence by a subject, available now",), ("accident by the CC",), ("",)], "text string")
+    assert plain.where(license_scan.gate(F.col("text"))).count() == 0
 
 
 def test_license_grants_without_the_word_license(spark):
