@@ -241,17 +241,22 @@ def _links_of_blocks(rows: DataFrame, s: Settings) -> DataFrame:
             return x
 
         apart = len(set(side.tolist())) > 1
-        found, likely = [], []
+        found, likely = [], [np.zeros((3, 0), np.int32)]  # less equal hashes, row, other row
         for i in range(len(nodes)):
             others = np.flatnonzero((side > side[i]) & (labels != labels[i])) if apart else np.arange(i + 1, len(nodes))[labels[i + 1 :] != labels[i]]
             if len(others):
                 others = others[_alike(np.broadcast_to(sigs[i], (len(others), s.hashes)), sigs[others], least)]
                 equal = (sigs[others] == sigs[i]).sum(1)
-                likely += zip((-equal).tolist(), [i] * len(others), others.tolist(), strict=True)
-        for _, i, j in sorted(likely):
-            if root(labels[i]) != root(labels[j]) and _linked(items[i], items[j], s.percent):
-                parent[root(labels[i])] = root(labels[j])
-                found.append((nodes[i], nodes[j]))
+                likely.append(np.stack([-equal, np.full(len(others), i), others]).astype(np.int32))
+        pairs = np.concatenate(likely, axis=1)
+        del likely
+        order = np.lexsort(pairs[::-1])
+        for at in range(0, len(order), 4096):
+            for i, j in pairs[1:, order[at : at + 4096]].T.tolist():
+                a, b = root(labels[i]), root(labels[j])
+                if a != b and _linked(items[i], items[j], s.percent):
+                    parent[a] = b
+                    found.append((nodes[i], nodes[j]))
         return pa.table({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
 
     return rows.groupBy("unit", "pair").applyInArrow(run, "a long, b long")
