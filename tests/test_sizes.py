@@ -1,9 +1,10 @@
 """Queries against their SQL on tables that the given sizes do not show."""
 
 import duckdb
+import numpy as np
 import pytest
-from pyspark.sql import functions as F
 
+from catseries.operators import warp
 from catseries.queries import ORACLES, QUERIES
 from tests.test_entry import plain
 
@@ -39,3 +40,13 @@ def test_chains_without_a_key_frame(spark, few_orders, name):
     rows = agrees(spark, name, few_orders, ("orders", "customer"))
     series = spark.read.parquet(f"{few_orders}/orders.parquet").select("o_custkey").distinct().count()
     assert len(rows) == {"precision_at_10": 1, "separation": 1, "sketch_keep_unmatched": series}.get(name, 0)
+
+
+def test_span_starts_as_early_as_its_distance_allows():
+    """Frames that cost nothing against the first of the query belong to the part."""
+    assert warp.sub_span(np.array([[0, 9], [0, 9], [3, 1], [0, 1]])) == (1, 0, 2)
+    luck = np.random.default_rng(5)
+    for _ in range(300):
+        cost = luck.integers(0, 3, (luck.integers(1, 7), luck.integers(1, 5)))
+        parts = [(int(warp.full(cost[i : j + 1])), i, j) for i in range(len(cost)) for j in range(i, len(cost))]
+        assert warp.sub_span(cost) == min(parts)
