@@ -4,6 +4,7 @@ import duckdb
 import numpy as np
 import pytest
 
+from catseries import session
 from catseries.operators import warp
 from catseries.queries import ORACLES, QUERIES
 from tests.test_entry import plain
@@ -50,3 +51,17 @@ def test_span_starts_as_early_as_its_distance_allows():
         cost = luck.integers(0, 3, (luck.integers(1, 7), luck.integers(1, 5)))
         parts = [(int(warp.full(cost[i : j + 1])), i, j) for i in range(len(cost)) for j in range(i, len(cost))]
         assert warp.sub_span(cost) == min(parts)
+
+
+def test_recursive_runs_of_long_series(spark, tmp_path):
+    """A customer with 130 orders: more levels than Spark's limit. The limit of rows is lifted with it."""
+    con = duckdb.connect()
+    (tmp_path / "orders.parquet").mkdir()
+    con.sql(f"COPY (SELECT i AS o_orderkey, CASE WHEN i < 130 THEN 1 ELSE i END AS o_custkey, 'F' AS o_orderstatus, i * 3000.0 % 400000 AS o_totalprice, TIMESTAMP '2020-01-01' + to_days(CAST(i * 7 AS INTEGER)) AS o_orderdate, '1-URGENT' AS o_orderpriority FROM range(150) r(i)) TO '{tmp_path}/orders.parquet/a.parquet' (FORMAT parquet)")
+    limits = {k: spark.conf.get(k) for k in session._RECURSION}
+    spark.conf.set("spark.sql.cteRecursionRowLimit", 100)
+    try:
+        rows = agrees(spark, "segment_recursive", tmp_path, ("orders",))
+        assert sum(r[4] for r in rows) == 150 and spark.conf.get("spark.sql.cteRecursionRowLimit") == "100"
+    finally:
+        spark.conf.set("spark.sql.cteRecursionRowLimit", limits["spark.sql.cteRecursionRowLimit"])
