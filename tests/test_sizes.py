@@ -5,11 +5,14 @@ import numpy as np
 import pytest
 
 from catseries import session
-from catseries.operators import warp
-from catseries.queries import ORACLES, QUERIES
+from catseries.operators import clip, warp
+from catseries.queries import ORACLES, QUERIES, VECTORS
 from tests.test_entry import plain
 
 
+classify = clip.classify_1nn
+
+
 def agrees(spark, name, folder, tables):
     con = duckdb.connect()
     for t in tables:
@@ -65,3 +68,24 @@ def test_recursive_runs_of_long_series(spark, tmp_path):
         assert sum(r[4] for r in rows) == 150 and spark.conf.get("spark.sql.cteRecursionRowLimit") == "100"
     finally:
         spark.conf.set("spark.sql.cteRecursionRowLimit", limits["spark.sql.cteRecursionRowLimit"])
+
+
+def test_cost_table_is_block_costs():
+    """By one matrix product, with masks that leave bits open, several words, and a subspace."""
+    luck, codec = np.random.default_rng(7), VECTORS.codec
+    used = np.array(codec.used, np.int64)
+    some = lambda n: tuple(luck.integers(0, 1 << 62, (n, codec.n_words)) & used for _ in range(2))
+    a, b = some(30), some(20)
+    for subspace in (None, {"x0", "x40"}):
+        assert (warp.CostTable(codec, b, subspace)(a) == warp.block_costs(codec, a, b, subspace)).all()
+    series, queries = ([tuple(x[i : i + n] for x in side) for i, n in ((0, 1), (3, 7), (9, 4))] for side in (a, b))
+    want = [[warp.sub_scan(warp.block_costs(codec, s, q)) for q in queries] for s in series]
+    assert (warp.sub_cross(codec, series, queries) == np.array(want)).all()
+
+
+def test_one_nn_error_aligns_pairs_together(spark, sf, monkeypatch):
+    """Not one query after the other with a step for each few series."""
+    asked = []
+    monkeypatch.setattr(clip, "classify_1nn", lambda *a, **k: asked.append(k) or classify(*a, **k))
+    QUERIES["one_nn_error"](spark, sf).collect()
+    assert asked == [{"abandon": False}]
