@@ -4,9 +4,9 @@ import duckdb
 import numpy as np
 import pytest
 
-from catseries import session
+from catseries import queries, session
 from catseries.operators import clip, warp
-from catseries.queries import ORACLES, QUERIES, VECTORS
+from catseries.queries import ORACLES, QUERIES, TOKENS, VECTORS
 from tests.test_entry import plain
 
 
@@ -89,3 +89,19 @@ def test_one_nn_error_aligns_pairs_together(spark, sf, monkeypatch):
     monkeypatch.setattr(clip, "classify_1nn", lambda *a, **k: asked.append(k) or classify(*a, **k))
     QUERIES["one_nn_error"](spark, sf).collect()
     assert asked == [{"abandon": False}]
+
+
+def test_passages_that_five_documents_hold_are_not_aligned(spark, sf, monkeypatch, tmp_path):
+    """One item stands in six documents, one in two: only the second is held against every document, with the same result as all pairs."""
+    words = lambda *w: " ".join(w)
+    held, rare = words("Some", "words", "that", "6", "documents", "hold,", "verbatim."), words("others", "are", "rare;", "A", "B2", "x@y", "end")
+    texts = [f"go {held} on" for _ in range(6)] + [rare, f"no {rare}"] + [words(*(f"w{i}{j}" for j in range(9))) for i in range(5)]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(1, held), (2, rare)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    seen, whole = [], clip.nearest_of_each
+    monkeypatch.setattr(clip, "nearest_of_each", lambda db, codec, asked, *a, **k: seen.append({r["query_id"] for r in asked.collect()}) or whole(db, codec, asked, *a, **k))
+    got = {tuple(r) for r in QUERIES["passage_search"](spark, str(tmp_path)).collect()}
+    assert seen == [{2}] and {r for r in got if r[0] == 1} == {(1, d, 0, d + 1) for d in range(5)}
+    db = clip.packed(TOKENS.frames(spark, str(tmp_path)), TOKENS.codec)
+    asked = queries.passages(spark, str(tmp_path)).selectExpr("series_id AS query_id", "CAST(NULL AS long) AS own_id", "pat", "fixed")
+    assert got == {tuple(r) for r in whole(db, TOKENS.codec, asked, 5, leave_one_out=False, abandon=False).collect()}
