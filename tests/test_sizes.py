@@ -46,6 +46,22 @@ def test_chains_without_a_key_frame(spark, few_orders, name):
     assert len(rows) == {"precision_at_10": 1, "separation": 1, "sketch_keep_unmatched": series}.get(name, 0)
 
 
+@pytest.fixture(scope="module")
+def no_customer(spark, sf, tmp_path_factory):
+    """Neither customer 7 nor an order of that customer is there."""
+    folder = tmp_path_factory.mktemp("none")
+    spark.read.parquet(f"{sf}/orders.parquet").where("o_custkey <> 7").write.parquet(f"{folder}/orders.parquet")
+    spark.read.parquet(f"{sf}/customer.parquet").where("c_custkey <> 7").write.parquet(f"{folder}/customer.parquet")
+    return folder
+
+
+@pytest.mark.parametrize("name", CHAINS)
+def test_chains_without_the_customer(spark, no_customer, name):
+    rows = agrees(spark, name, no_customer, ("orders", "customer"))
+    series = spark.read.parquet(f"{no_customer}/orders.parquet").select("o_custkey").distinct().count()
+    assert len(rows) == {"precision_at_10": 1, "separation": 1, "sketch_keep_unmatched": series}.get(name, 0)
+
+
 def test_span_starts_as_early_as_its_distance_allows():
     """Frames that cost nothing against the first of the query belong to the part."""
     assert warp.sub_span(np.array([[0, 9], [0, 9], [3, 1], [0, 1]])) == (1, 0, 2)
