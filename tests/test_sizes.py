@@ -5,12 +5,13 @@ import numpy as np
 import pytest
 
 from catseries import queries, session
-from catseries.operators import clip, warp
-from catseries.queries import ORACLES, QUERIES, TOKENS, VECTORS
+from catseries.operators import clip, rawscan, warp
+from catseries.queries import ORACLES, ORDERS, QUERIES, TOKENS, VECTORS
+from catseries.workloads import WORKLOADS
 from tests.test_entry import plain
 
 
-classify = clip.classify_1nn
+classify, nearest = clip.classify_1nn, clip.nearest
 
 
 def agrees(spark, name, folder, tables):
@@ -99,6 +100,36 @@ def test_cost_table_is_block_costs():
     assert (warp.sub_cross(codec, series, queries) == np.array(want)).all()
 
 
+def test_alignments_by_diagonals_are_exact():
+    """Of series and queries of unlike length, masks that leave bits open, one and several words; bounds of many series too."""
+    luck = np.random.default_rng(11)
+    for codec in (ORDERS.codec, VECTORS.codec):
+        used = np.array(codec.used, np.int64)
+        some = lambda n: (luck.integers(0, 1 << 62, (n, codec.n_words)) & used, (luck.integers(0, 1 << 62, (n, codec.n_words)) | luck.integers(0, 1 << 62, (n, codec.n_words))) & used)
+        series, queries = [some(n) for n in (1, 90, 3, 40, 41, 17)], [some(n) for n in (24, 70, 30, 5)]
+        want = np.array([[warp.sub_scan(warp.block_costs(codec, s, q)) for q in queries] for s in series])
+        assert (warp.sub_each(codec, series, queries) == want).all()
+        for i, q in enumerate(queries):
+            cut = int(np.sort(want[:, i])[3])
+            assert warp.sub_many(codec, series, q, cut)[0].tolist() == [d if d <= cut else warp.INF for d in want[:, i].tolist()]
+            wide = [0 if len(s[0]) <= warp.WIDE else int(warp.block_costs(codec, warp.widened(s), q).min(0).sum()) for s in series]
+            assert warp.wide_bounds(codec, series, q) == wide
+    vectors = [luck.normal(size=(n, 5)) for n in (1, 50, 7, 33)]
+    for m in (1, 6, 40):
+        query = luck.normal(size=(m, 5))
+        assert np.allclose(warp.sub_numbers(vectors, query), [warp.sub(warp.l2_costs(v, query)) for v in vectors], rtol=1e-13)
+
+
+def test_complete_alignment_steps_a_batch_together(spark, sf, monkeypatch):
+    """Queries as long as those of the experiments go through the diagonal kernel, a step for many series."""
+    db = clip.packed(TOKENS.frames(spark, sf).where("series_id < 40"), TOKENS.codec)
+    rows = [(r["series_id"], tuple(np.array(r[c], np.int64).reshape(-1, TOKENS.codec.n_words) for c in ("pat", "fixed"))) for r in db.collect()]
+    long = [b for _, b in rows if warp.LEAST_ROWS <= len(b[0]) <= 400][:3]
+    monkeypatch.setattr(warp, "sub_cross", None)
+    want = [[warp.sub_scan(warp.block_costs(TOKENS.codec, b, q)) for q in long] for _, b in rows]
+    assert len(long) == 3 and clip._all_pairs(TOKENS.codec, rows, long).tolist() == want
+
+
 def test_one_nn_error_aligns_pairs_together(spark, sf, monkeypatch):
     """Not one query after the other with a step for each few series."""
     asked = []
