@@ -130,6 +130,14 @@ def test_complete_alignment_steps_a_batch_together(spark, sf, monkeypatch):
     assert len(long) == 3 and clip._all_pairs(TOKENS.codec, rows, long).tolist() == want
 
 
+def test_abandoning_counts_cells_without_aligning(spark, sf, monkeypatch):
+    """The complete search runs for its times alone, once to warm up and three times."""
+    made = []
+    monkeypatch.setattr(clip, "nearest", lambda *a, **k: made.append((k["abandon"], k["with_cells"])) or nearest(*a, **k))
+    rows = WORKLOADS["w8_abandoning"](spark, sf, ks=(1,), length=20, sets=("supply_line",)).collect()
+    assert made.count((False, True)) == 0 and made.count((False, False)) == 4 and made.count((True, False)) == 3 and len(rows) == 1
+
+
 def test_one_nn_error_aligns_pairs_together(spark, sf, monkeypatch):
     """Not one query after the other with a step for each few series."""
     asked = []
