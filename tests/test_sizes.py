@@ -138,6 +138,19 @@ def test_abandoning_counts_cells_without_aligning(spark, sf, monkeypatch):
     assert made.count((False, True)) == 0 and made.count((False, False)) == 4 and made.count((True, False)) == 3 and len(rows) == 1
 
 
+def test_raw_clip_ranks_what_it_shows(spark, tmp_path):
+    """Two tracks of one distance to four places, the nearer one with the larger id: ranked by id, as by SQL."""
+    base = np.random.default_rng(2).normal(size=(10, 64))
+    rows = []
+    for label, off in ((0, 2e-6), (1, 1e-6), (2, 0.0), (3, 1.0), (4, 2.0)):
+        for i in range(20):
+            v = base[i % 10].copy() if i >= 10 or label != 2 else base[i % 10] + 5
+            v[0] += off + (3 if label != 2 and i < 10 else 0)
+            rows.append((label * 100 + i, label, v.tolist()))
+    spark.createDataFrame(rows, "vec_id long, label int, embedding array<double>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    assert [r[0] for r in agrees(spark, "raw_clip_knn", tmp_path, ("embeddings",))][:3] == [1, 1001, 2001]
+
+
 def test_one_nn_error_aligns_pairs_together(spark, sf, monkeypatch):
     """Not one query after the other with a step for each few series."""
     asked = []
