@@ -63,6 +63,21 @@ def test_chains_without_the_customer(spark, no_customer, name):
     assert len(rows) == {"precision_at_10": 1, "separation": 1, "sketch_keep_unmatched": series}.get(name, 0)
 
 
+@pytest.fixture(scope="module")
+def repeated(spark, sf, tmp_path_factory):
+    """Six copies whose keys lie between each other: customer 7 is a copy of customer 1, who has five orders."""
+    folder, copies = tmp_path_factory.mktemp("six"), spark.range(6)
+    spark.read.parquet(f"{sf}/orders.parquet").crossJoin(copies).selectExpr("o_orderkey * 6 + id AS o_orderkey", "o_custkey * 6 + id AS o_custkey", "o_orderstatus", "o_totalprice", "o_orderdate", "o_orderpriority").write.parquet(f"{folder}/orders.parquet")
+    spark.read.parquet(f"{sf}/customer.parquet").crossJoin(copies).selectExpr("c_custkey * 6 + id AS c_custkey", "c_name", "c_nationkey", "c_acctbal", "c_mktsegment").write.parquet(f"{folder}/customer.parquet")
+    return folder
+
+
+@pytest.mark.parametrize("name", [n for n in CHAINS if n.startswith("sketch_") and n != "sketch_within"])
+def test_chains_on_repeated_tables(spark, repeated, name):
+    assert spark.read.parquet(f"{repeated}/orders.parquet").where("o_custkey = 7").count() == 5
+    agrees(spark, name, repeated, ("orders", "customer"))
+
+
 def test_span_starts_as_early_as_its_distance_allows():
     """Frames that cost nothing against the first of the query belong to the part."""
     assert warp.sub_span(np.array([[0, 9], [0, 9], [3, 1], [0, 1]])) == (1, 0, 2)
