@@ -153,6 +153,23 @@ def test_abandoning_counts_cells_without_aligning(spark, sf, monkeypatch):
     assert made.count((False, True)) == 0 and made.count((False, False)) == 4 and made.count((True, False)) == 3 and len(rows) == 1
 
 
+def test_snapshot_keeps_vectors_in_small_batches(spark, sf, monkeypatch):
+    """In memory alone, in batches of at most 128 KB of numbers; the session's own size of a batch stays."""
+    before, seen = spark.conf.get(rawscan.BATCH_ROWS), []
+    whole = rawscan.range_query
+
+    def watched(raw, point, radius):
+        if raw.storageLevel.useMemory:
+            held = spark._jsparkSession.sharedState().cacheManager().lookupCachedData(raw._jdf).get().cachedRepresentation().cacheBuilder().cachedColumnBuffers()
+            seen.append((raw.storageLevel.useDisk, raw.count() * 8 * len(point) / held.count()))
+        return whole(raw, point, radius)
+
+    monkeypatch.setattr(rawscan, "range_query", watched)
+    rows = WORKLOADS["w1_snapshot"](spark, sf, sets=("usage_grid",)).collect()
+    assert {r["matches"] for r in rows if r["method"].startswith("raw")} == {next(r["matches"] for r in rows if r["method"] == "raw, disk")}
+    assert seen and all(not disk and size <= rawscan.BATCH_BYTES for disk, size in seen) and spark.conf.get(rawscan.BATCH_ROWS) == before
+
+
 def test_raw_clip_ranks_what_it_shows(spark, tmp_path):
     """Two tracks of one distance to four places, the nearer one with the larger id: ranked by id, as by SQL."""
     base = np.random.default_rng(2).normal(size=(10, 64))
