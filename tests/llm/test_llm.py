@@ -564,6 +564,26 @@ def test_html_runs_equal_a_plain_count(spark, sf, monkeypatch):
         assert got == {k: v for k, v in want.items() if v} and len(got) >= some
 
 
+def test_html_cuts_what_most_articles_of_a_host_share(spark):
+    """At the edges of blocks inside articles, for more than half of eight distinct contents; copies and what fewer share stay."""
+    lead, end, short = "Staff report from our newsroom in the old town :", "Share this story with all your friends on every network", "Read more"
+    few, mid = "a sentence that only four of the eight articles hold today", "words that stand in the middle of blocks of all of them"
+    body = lambda h, i: " ".join(f"{h}{i}w{k}" for k in range(40))
+    page = lambda h, i: f"<nav>x</nav><article><h1>t{h}{i}</h1><p>{lead} {body(h, i)} {mid} {body('z', i)}</p>" + (f"<p>{few}</p>" if i < 4 else "") + f"<p>{short}</p><p>{body('y', i)} {end}</p></article>"
+    rows = [(i, f"http://a.example/{i}", page("a", i)) for i in range(8)]
+    rows += [(10 + i, f"http://b.example/{i}", page("b", i)) for i in range(7)] + [(17 + i, "http://b.example/6", page("b", 6)) for i in range(3)]
+    copy = " ".join(f"c{k}" for k in range(90))
+    rows += [(30 + i, f"http://c.example/{i}", f"<article><p>{copy}</p><p>version {i}</p></article>") for i in range(9)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    join = lambda *x: " ".join(t for t in x if t)
+    full = lambda h, i: join(f"t{h}{i}", lead, body(h, i), mid, body("z", i), few if i < 4 else "", short, body("y", i), end)
+    want = {i: join(f"ta{i}", body("a", i), mid, body("z", i), few if i < 4 else "", body("y", i)) for i in range(8)}
+    want |= {10 + i: full("b", min(i, 6)) for i in range(10)} | {30 + i: f"{copy} version {i}" for i in range(9)}
+    for pages in (df.coalesce(1), df.repartition(5)):
+        got = html_extract.extract(pages).collect()
+        assert len(got) == len(rows) and {r["page_id"]: r["text"] for r in got} == want
+
+
 def test_html_odd_tables(spark):
     rows = [(1, "http://a/x", "<p>one two</p>")] * 3 + [(None, None, None), (2, "http://a/y", "")]
     df = spark.createDataFrame(rows, "page_id long, url string, html string").withColumns({c: F.lit(1) for c in ("host", "text", "content", "page_key", "blocks", "gone", "gone_key", "article")})
