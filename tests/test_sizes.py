@@ -78,6 +78,18 @@ def test_chains_on_repeated_tables(spark, repeated, name):
     agrees(spark, name, repeated, ("orders", "customer"))
 
 
+SKETCHES = [n for n in CHAINS if n.startswith("sketch_")]
+
+
+@pytest.mark.parametrize("name", SKETCHES)
+def test_chains_read_their_key_frames_together(spark, few_orders, monkeypatch, name):
+    """One job for all key frames, also where some do not exist, instead of one for each."""
+    asked, whole = [], queries.Sketch.from_frames
+    monkeypatch.setattr(queries.Sketch, "from_frames", staticmethod(lambda *a, **k: asked.append(whole(*a, **k)) or asked[-1]))
+    QUERIES[name](spark, str(few_orders))
+    assert [[s.absent for s in found] for found in asked] == [[False, False, False, True]]
+
+
 def test_span_starts_as_early_as_its_distance_allows():
     """Frames that cost nothing against the first of the query belong to the part."""
     assert warp.sub_span(np.array([[0, 9], [0, 9], [3, 1], [0, 1]])) == (1, 0, 2)
