@@ -182,6 +182,16 @@ def test_snapshot_keeps_vectors_in_small_batches(spark, sf, monkeypatch):
     assert seen and all(not disk and size <= rawscan.BATCH_BYTES for disk, size in seen) and spark.conf.get(rawscan.BATCH_ROWS) == before
 
 
+def test_raw_clip_reads_few_series_at_once(spark, sf, monkeypatch):
+    """Series of 720 frames of 30 numbers by batches of at most 4 MB, however many there are; the session's own size of a batch stays."""
+    before, seen, whole = spark.conf.get(session.READ_ROWS), [], rawscan.clip_nearest
+    monkeypatch.setattr(rawscan, "clip_nearest", lambda raw, *a: seen.append((int(spark.conf.get(session.READ_ROWS)), raw.agg({"n": "max"}).first()[0])) or whole(raw, *a))
+    rows = {r["method"]: r for r in WORKLOADS["w9_raw_clip"](spark, sf).collect()}
+    assert seen and all(rows_read * frames * 30 * 8 <= session.READ_BYTES for rows_read, frames in seen) and spark.conf.get(session.READ_ROWS) == before
+    users = spark.read.parquet(f"{sf}/events.parquet").select("user_id").distinct().count()
+    assert rows["raw"]["cells"] == users * 720 * 100 and rows["raw"]["bytes_per_frame"] == 240
+
+
 def test_raw_clip_ranks_what_it_shows(spark, tmp_path):
     """Two tracks of one distance to four places, the nearer one with the larger id: ranked by id, as by SQL."""
     base = np.random.default_rng(2).normal(size=(10, 64))
