@@ -157,6 +157,26 @@ def test_complete_alignment_steps_a_batch_together(spark, sf, monkeypatch):
     assert len(long) == 3 and clip._all_pairs(TOKENS.codec, rows, long).tolist() == want
 
 
+def test_many_queries_are_aligned_by_strips(monkeypatch):
+    """All queries of a block together, of unlike length; equal frames in succession, masks that leave bits open, several words."""
+    luck = np.random.default_rng(13)
+    monkeypatch.setattr(warp, "sub_each", None)
+    monkeypatch.setattr(warp, "LEAST_QUERIES", 8)
+    for codec in (ORDERS.codec, VECTORS.codec):
+        used = np.array(codec.used, np.int64)
+        bits = lambda n: luck.integers(0, 1 << 62, (n, codec.n_words))
+        some = lambda n: tuple(np.repeat(x, luck.integers(1, 40, n), axis=0)[:n] & used for x in (bits(n), bits(n) | bits(n)))
+        pair = lambda n: tuple(x[: min(map(len, made))] for x in made) if (made := some(n)) else made
+        series, asked = [pair(n) for n in (1, 90, 3, 40, 41, 33, 17, 130)], [pair(n) for n in (24, 70, 30, 33, 96, 64, 32, 25, 31, 65)]
+        want = [[warp.sub_scan(warp.block_costs(codec, s, q)) for q in asked] for s in series]
+        for name, value in (("GRID_BYTES", warp.GRID_BYTES), ("GRID_CELLS", 1), ("UNLIKE", 3), ("GRID_BYTES", 1)):
+            monkeypatch.setattr(warp, name, value)
+            assert clip._all_pairs(codec, list(enumerate(series)), asked).tolist() == want
+        monkeypatch.setattr(warp, "GRID_BYTES", 1 << 26)
+        few = set(codec.names[:2])
+        assert warp.sub_grid(codec, series, asked, few).tolist() == [[warp.sub_scan(warp.block_costs(codec, s, q, few)) for q in asked] for s in series]
+
+
 def test_abandoning_counts_cells_without_aligning(spark, sf, monkeypatch):
     """The complete search runs for its times alone, once to warm up and three times."""
     made = []
